@@ -77,7 +77,7 @@ def licence_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, least:
     best = scored.groupBy("uid").agg(F.max(F.struct("s.dice", "s.rank", (-F.col("unit")).alias("unit"))).alias("b"))
     names = F.array(*map(F.lit, known))
     return rows.select("doc_id", "uid").join(best, "uid", "left").select(
-        "doc_id", F.element_at(names, (1 - F.col("b.rank")).cast("int")).alias("licence"),
+        "doc_id", F.when(F.col("b").isNotNull(), F.get(names, -F.col("b.rank"))).alias("licence"),
         F.round(F.coalesce(F.col("b.dice"), F.lit(0.0)), 6).alias("dice"), (-F.col("b.unit")).cast("int").alias("unit"))
 
 
