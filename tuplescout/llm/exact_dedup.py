@@ -22,7 +22,9 @@ from pyspark.sql import functions as F
 
 from tuplescout.llm.common import cut, rows_of
 
-BUCKET_BYTES = 32 << 20
+BUCKET_BYTES = 4 << 20
+#: Prefix tables of at most this many bytes are broadcast, larger ones joined by shuffle.
+BROADCAST_BYTES = 4 << 20
 BUFFER_BYTES = 24 << 20
 LADDER = (8, 32, 128, 512, 2048, 8192, 32768, 131072, 1 << 20, 1 << 24)
 
@@ -132,9 +134,9 @@ def _heavy_prefixes(rows: DataFrame) -> list[tuple[int, DataFrame]]:
             rows = rows.join(heavy, F.substring("b", 1, before) == heavy[f"p{before}"], "left_semi")
         sums = rows.groupBy(F.substring("b", 1, depth).alias(f"p{depth}")).agg(F.sum(F.length("b")).alias("held"))
         heavy = cut(sums.where(F.col("held") > BUCKET_BYTES).select(f"p{depth}"))
-        if heavy.isEmpty():
+        if not (n := heavy.count()):
             break
-        out.append((depth, heavy))
+        out.append((depth, F.broadcast(heavy) if n * (depth + 16) <= BROADCAST_BYTES else heavy))
     return out
 
 
