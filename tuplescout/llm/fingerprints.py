@@ -21,13 +21,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.llm.arrays import U, mixed
 from tuplescout.llm.common import whole_text
 
-SAMPLES = 128
+SAMPLES = 64
 KNOWN = 60_000
 ROWS_A_RANGE = 1000
 MOST_RANGES = 10_000
@@ -36,17 +37,22 @@ MOST_RANGES = 10_000
 class Sampler:
     def __init__(self, samples: int = SAMPLES):
         self.k = samples
-        self.steps = mixed(np.arange(1, samples * 5 + 1, dtype=U) * U(0x9E3779B97F4A7C15)).reshape(5, samples)
+        self.steps = mixed(np.arange(1, samples * 3 + 1, dtype=U) * U(0x9E3779B97F4A7C15)).reshape(3, samples)
         self.row: dict[tuple[str, int], int] = {}
         self.table = np.zeros((1024, samples), U)
 
     def values(self, terms: list[tuple[str, int]]) -> np.ndarray:
         """For each (term, weight) and sample: the value's bits above, 16 bits that name term and step below."""
-        h = np.frombuffer(b"".join(hashlib.blake2b(t.encode(), digest_size=8).digest() for t, _ in terms), U)
-        u = (mixed(h[:, None, None] ^ self.steps) >> U(11)).astype(np.float64) * 2.0**-53 + 2.0**-54
-        r, ln_c, b = -np.log(u[:, 0] * u[:, 1]), np.log(-np.log(u[:, 2] * u[:, 3])), u[:, 4]
-        t = np.floor(np.log([[w] for _, w in terms]) / r + b)
-        bits = (ln_c - r * (t - b) - r).astype(np.float32).view(np.uint32)
+        h = mixed(np.array([xxhash.xxh64_intdigest(t) for t, _ in terms], U))
+        with np.errstate(over="ignore"):  # three words of 64 bits hold five uniform numbers of 24 bits
+            x = (h[:, None, None] ^ self.steps) * U(0xBF58476D1CE4E5B9)
+            x ^= x >> U(29)
+            x *= U(0x94D049BB133111EB)
+        fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 2] >> U(40))
+        u1, u2, u3, u4, u5 = (((v & U(0xFFFFFF)).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
+        r, ln_c = -np.log(u1 * u2), np.log(-np.log(u3 * u4))
+        t = np.floor(np.log(np.array([[w] for _, w in terms], np.float32)) / r + u5)
+        bits = (ln_c - r * (t - u5) - r).view(np.uint32)
         ordered = np.where(bits >> np.uint32(31), ~bits, bits | np.uint32(1 << 31)).astype(U)  # sorts as the floats do
         with np.errstate(over="ignore"):
             name = mixed(h[:, None] + t.astype(np.int64).view(U) * U(0xD1342543DE82EF95)) >> U(48)

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tuplescout.llm import bpe, chat, exact_dedup, licences, mixing
+from tuplescout.llm import bpe, chat, exact_dedup, fingerprints, licences, mixing
 from tuplescout.llm.common import table
 
 #: The vocabulary of the BPE query, among the public tokenizers' files.
@@ -39,8 +39,12 @@ def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(table(spark, sf_dir, "documents"))
 
 
+def op10_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.fingerprint(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_license_scan, op5_bpe, op7_mix, op8_chat, op9_exact_dedup)}
+    return {f.__name__: f for f in (op4_license_scan, op5_bpe, op7_mix, op8_chat, op9_exact_dedup, op10_fingerprint)}
 
 
 def oracle_sql() -> dict[str, str]:
