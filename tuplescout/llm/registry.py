@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tuplescout.llm import bpe, chat, exact_dedup, fingerprints, licences, mixing
+from tuplescout.llm import bpe, chat, exact_dedup, fingerprints, licences, mixing, quality, toxicity
 from tuplescout.llm.common import table
 
 #: The vocabulary of the BPE query, among the public tokenizers' files.
@@ -19,6 +19,10 @@ def bpe_path() -> str:
     return _tokenizer_assets.path(BPE_FILE)
 
 
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.licence_scan(table(spark, sf_dir, "documents"))
 
@@ -27,6 +31,10 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_digests(table(spark, sf_dir, "documents"), bpe_path())
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op7_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
@@ -44,7 +52,7 @@ def op10_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_license_scan, op5_bpe, op7_mix, op8_chat, op9_exact_dedup, op10_fingerprint)}
+    return {f.__name__: f for f in (op2_toxicity, op4_license_scan, op5_bpe, op6_quality, op7_mix, op8_chat, op9_exact_dedup, op10_fingerprint)}
 
 
 def oracle_sql() -> dict[str, str]:
