@@ -142,6 +142,11 @@ def _heavy_prefixes(rows: DataFrame) -> list[tuple[int, DataFrame]]:
 
 def exact_dedup(docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256 for each row; the largest doc_id of equal texts stays."""
+    return exact_dedup_rows(docs).drop("uid")
+
+
+def exact_dedup_rows(docs: DataFrame) -> DataFrame:
+    """The same with uid, the place of the row."""
     rows = rows_of(docs)
     local = rows.select("uid", "doc_id", F.col("text").cast("binary").alias("b")).mapInArrow(_collapse, LOCAL)
     reps = local.where(F.col("text").isNotNull()).select("rep_uid", "top_id", "n", "text")
@@ -158,7 +163,7 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     mapped = members.mapInArrow(_members, "uid long, doc_id long, rep_uid long, sha string")
     return mapped.join(verdicts, "rep_uid").select(
         "doc_id", "keep_id", "group_size", (F.col("uid") == F.col("keep_uid")).alias("kept"),
-        F.col("sha").alias("text_sha256"))
+        F.col("sha").alias("text_sha256"), "uid")
 
 
 def _members(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -26,7 +26,7 @@ RANGE_DIGITS = 3
 
 def sized(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.col("source").cast("string").alias("source"),
-                       F.regexp_count(whole_text(), F.lit(WORD)).cast("long").alias("size"))
+                       F.regexp_count(whole_text(), F.lit(WORD)).cast("long").alias("size"), F.monotonically_increasing_id().alias("uid"))
 
 
 def targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
@@ -53,6 +53,11 @@ def targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
     """doc_id, size, source_size, target, taken: words of each row that the mix takes, repeats counted."""
+    return mix_rows(docs, weights, share, most).drop("uid")
+
+
+def mix_rows(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
+    """The same with uid, the place of the row."""
     rows = cut(sized(docs).withColumn("key", F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")))))
     rows = rows.withColumn("range", F.substring("key", 1, RANGE_DIGITS))
     want = targets(rows, weights, share, most).withColumnRenamed("source", "want_source")
@@ -60,11 +65,11 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SH
     ranges = ranges.withColumn("offset", F.sum("held").over(Window.partitionBy("source").orderBy("range")) - F.col("held"))
     ranges = ranges.join(F.broadcast(want), F.col("source").eqNullSafe(F.col("want_source"))).select(
         F.col("source").alias("in_source"), F.col("range").alias("in_range"), "offset", "source_size", "target")
-    inside = Window.partitionBy("source", "range").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    inside = Window.partitionBy("source", "range").orderBy("key", "doc_id", "size", "uid").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     placed = rows.withColumn("upto", F.sum("size").over(inside)).join(
         ranges, F.col("source").eqNullSafe(F.col("in_source")) & (F.col("range") == F.col("in_range")))
     return placed.select("doc_id", "size", "source_size", "target",
-                         taken(F.col("size"), F.col("source_size"), F.col("target"), F.col("offset") + F.col("upto") - F.col("size")).alias("taken"))
+                         taken(F.col("size"), F.col("source_size"), F.col("target"), F.col("offset") + F.col("upto") - F.col("size")).alias("taken"), "uid")
 
 
 def taken(size: Column, source_size: Column, target: Column, before: Column) -> Column:
