@@ -29,7 +29,7 @@ from tuplescout.llm.arrays import U, mixed
 from tuplescout.llm.common import whole_text
 
 SAMPLES = 64
-KNOWN = 60_000
+KNOWN = 150_000
 ROWS_A_RANGE = 1000
 MOST_RANGES = 10_000
 
@@ -37,18 +37,18 @@ MOST_RANGES = 10_000
 class Sampler:
     def __init__(self, samples: int = SAMPLES):
         self.k = samples
-        self.steps = mixed(np.arange(1, samples * 3 + 1, dtype=U) * U(0x9E3779B97F4A7C15)).reshape(3, samples)
+        self.steps = mixed(np.arange(1, samples * 2 + 1, dtype=U) * U(0x9E3779B97F4A7C15)).reshape(2, samples)
         self.row: dict[tuple[str, int], int] = {}
         self.table = np.zeros((1024, samples), U)
 
     def values(self, terms: list[tuple[str, int]]) -> np.ndarray:
         """For each (term, weight) and sample: the value's bits above, 16 bits that name term and step below."""
         h = mixed(np.array([xxhash.xxh64_intdigest(t) for t, _ in terms], U))
-        with np.errstate(over="ignore"):  # three words of 64 bits hold five uniform numbers of 24 bits
+        with np.errstate(over="ignore"):  # two words of 64 bits hold five uniform numbers of 24 bits
             x = (h[:, None, None] ^ self.steps) * U(0xBF58476D1CE4E5B9)
             x ^= x >> U(29)
             x *= U(0x94D049BB133111EB)
-        fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 2] >> U(40))
+        fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 0] << U(8) ^ x[:, 1])
         u1, u2, u3, u4, u5 = (((v & U(0xFFFFFF)).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
         r, ln_c = -np.log(u1 * u2), np.log(-np.log(u3 * u4))
         t = np.floor(np.log(np.array([[w] for _, w in terms], np.float32)) / r + u5)
@@ -101,8 +101,18 @@ def edited(text: str, following: str) -> str:
 OUT = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
+_samplers: list[Sampler] = []
+
+
+def shared_sampler() -> Sampler:
+    """One for all tasks of a Python worker, since its table doesn't depend on the documents."""
+    if not _samplers:
+        _samplers.append(Sampler())
+    return _samplers[0]
+
+
 def _stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    sampler = Sampler()
+    sampler = shared_sampler()
     names = [c.split()[0] for c in OUT.split(", ")]
     held = None  # the row that waits for its next one: part, ahead, doc_id, text, codes
 

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from tuplescout.llm import samples
 from tuplescout.llm.arrays import BYTE_CODE, LETTERS, LOWER, Spans, U, groups_of, utf8, words
 from tuplescout.llm.common import whole_text
-from tuplescout.llm.quality import packed, sigmoid
+from tuplescout.llm.quality import sigmoid
 
 POSITIVES, UNLABELLED = 3000, 6000
 BITS = 20
@@ -61,16 +61,17 @@ class Linear:
         return sums[at[1:]] - sums[at[:-1]] + self.bias
 
 
-def train(positive: list[bytes], unlabelled: list[bytes], prior: float) -> Linear:
-    """Adam over all samples at once on the non-negative risk with logistic loss."""
-    f, at = features(*packed([*positive, *unlabelled]))
-    n, n_p = at.size - 1, len(positive)
+def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float) -> Linear:
+    """Adam over all samples at once on the non-negative risk with logistic loss; samples are rows' features."""
+    rows, n_p = [*positive, *unlabelled], len(positive)
+    n = len(rows)
+    f = np.concatenate(rows).astype(np.int32)
     common = np.flatnonzero(np.bincount(f, minlength=1 << BITS) >= LEAST_TEXTS)
-    slot = np.full(1 << BITS, -1)
+    slot = np.full(1 << BITS, -1, np.int32)
     slot[common] = np.arange(common.size)
-    row = np.repeat(np.arange(n), np.diff(at))
-    keep = slot[f] >= 0
-    f, row = slot[f][keep], row[keep]
+    f = slot[f]
+    row = np.repeat(np.arange(n, dtype=np.int32), [r.size for r in rows])[f >= 0]
+    f = f[f >= 0]
     w, bias = np.zeros(common.size), np.log(prior / (1 - prior))
     m, v = np.zeros(common.size + 1), np.zeros(common.size + 1)
     is_p = np.arange(n) < n_p
@@ -104,12 +105,20 @@ def learn(docs: DataFrame, labels: DataFrame) -> Linear | None:
     free = docs.select("doc_id").where(F.col("doc_id").isNotNull() & may).join(known.select("doc_id"), "doc_id", "left_anti").distinct()
     rest = samples.drawn(free, UNLABELLED)
     ids = confirmed.withColumn("p", F.lit(1)).unionByName(rest.withColumn("p", F.lit(0)))
-    rows = sorted(samples.texts_of(docs, ids).collect(), key=lambda r: (-r["p"], r["doc_id"]))  # bounded by the two limits
-    p, u = ([r["text"].encode() for r in rows if r["p"] == k] for k in (1, 0))
+    found = samples.texts_of(docs, ids).mapInArrow(_featured, "doc_id string, p int, features binary")
+    rows = sorted(found.collect(), key=lambda r: (-r["p"], r["doc_id"]))  # bounded by the two limits
+    p, u = ([np.frombuffer(r["features"], np.int32) for r in rows if r["p"] == k] for k in (1, 0))
     prior = min(0.9, n[1] / sum(n.values()))
     return train(p, u or p, prior) if p else None
 
 
+def _featured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        f, at = features(*utf8(batch.column("text")))
+        f = f.astype(np.int32)
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.string()), batch.column("p"), pa.array([f[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary())], names=["doc_id", "p", "features"])
+
+
 def toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score, predicted for each row."""
     shared = docs.sparkSession.sparkContext.broadcast(learn(docs, labels))  # of fixed size
