@@ -48,6 +48,7 @@ class Sampler:
             x = (h[:, None, None] ^ self.steps) * U(0xBF58476D1CE4E5B9)
             x ^= x >> U(29)
             x *= U(0x94D049BB133111EB)
+            x ^= x >> U(32)
         fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 0] << U(8) ^ x[:, 1])
         u1, u2, u3, u4, u5 = (((v & U(0xFFFFFF)).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
         r, ln_c = -np.log(u1 * u2), np.log(-np.log(u3 * u4))

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tuplescout.llm import bpe, chat, exact_dedup, fingerprints, jaccard_join, licences, mixing, quality, toxicity
+from tuplescout.llm import bpe, chat, exact_dedup, fingerprints, jaccard_join, licences, mixing, quality, suffix_dedup, toxicity
 from tuplescout.llm.common import table
 
 #: The vocabulary of the BPE query, among the public tokenizers' files.
@@ -19,6 +19,10 @@ def bpe_path() -> str:
     return _tokenizer_assets.path(BPE_FILE)
 
 
+def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.suffix_dedup(table(spark, sf_dir, "documents"))
+
+
 def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -56,7 +60,7 @@ def op10_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_toxicity, op3_jaccard_join, op4_license_scan, op5_bpe, op6_quality, op7_mix, op8_chat, op9_exact_dedup, op10_fingerprint)}
+    return {f.__name__: f for f in (op1_suffix_dedup, op2_toxicity, op3_jaccard_join, op4_license_scan, op5_bpe, op6_quality, op7_mix, op8_chat, op9_exact_dedup, op10_fingerprint)}
 
 
 def oracle_sql() -> dict[str, str]:
