@@ -37,6 +37,8 @@ N, PERCENT = 4, 85
 BUFFER_BYTES = 16 << 20
 MOST_SETS = 2048
 BUCKETS = 1024
+#: Packed keys of about so many bytes meet in one task; a larger task issues fewer edges more than once.
+MEETING_BYTES = 32 << 20
 
 
 # --- n-gram sets -------------------------------------------------------------------------------------------------
@@ -409,7 +411,9 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
     packed = texts.mapInArrow(_packed_keys(n, percent), "bucket int, keys binary, uids binary")
     spread = F.when(F.col("bucket") < 0, F.xxhash64("uids")).otherwise(F.col("bucket").cast("long"))
-    edges = packed.repartition(spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long")
+    grams = members.agg(F.sum("n")).first()[0] or 0
+    tasks = max(1, min(BUCKETS, grams * 16 // 3 // MEETING_BYTES))  # about a third as many keys as n-grams, 16 bytes each
+    edges = packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long").distinct()
     # from rows to class representatives
     to_rep = members.where("n > 0").join(first, ["name_a", "name_b"]).select("uid", "rep")
     to_rep = cut(to_rep)
