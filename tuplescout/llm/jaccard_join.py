@@ -36,7 +36,7 @@ from tuplescout.llm.components import Forest, connected, roots_of_pairs
 N, PERCENT = 4, 85
 BUFFER_BYTES = 16 << 20
 MOST_SETS = 2048
-BUCKETS = 1024
+BUCKET_BITS = 10  # at least; more where more tasks meet
 #: Packed keys of about so many bytes meet in one task; a larger task issues fewer edges more than once.
 MEETING_BYTES = 32 << 20
 
@@ -140,7 +140,7 @@ def _classes(n: int):
     return run
 
 
-def _packed_keys(n: int, percent: int):
+def _packed_keys(n: int, percent: int, bits: int):
     """Per buffer and bucket: keys (once each) with the smallest uid that has them; and edges between equal keys."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for uids, data, offsets in _buffers(batches):
@@ -160,15 +160,15 @@ def _packed_keys(n: int, percent: int):
             head = own[first][np.cumsum(first) - 1]
             root = roots_of_pairs(own[~first], head[~first], len(uids))
             ids = np.array(uids, np.int64)
-            a = np.flatnonzero(root != np.arange(len(uids)))
+            linked = np.flatnonzero(root != np.arange(len(uids)))
             key, own = key[first], ids[own[first]]
-            bucket = (key >> U(54)).astype(np.int64)
-            at = np.searchsorted(bucket, np.arange(BUCKETS + 1))
-            full = np.flatnonzero(np.diff(at))
+            bucket = (key >> U(64 - bits)).astype(np.int64)
+            full, at = np.unique(bucket, return_index=True)
+            at = np.append(at, bucket.size)
             yield pa.RecordBatch.from_arrays([
-                pa.array([*full.tolist(), *[-1] * bool(a.size)], pa.int32()),
-                pa.array([*[key[at[b] : at[b + 1]].tobytes() for b in full], *[ids[a].tobytes()] * bool(a.size)], pa.binary()),
-                pa.array([*[own[at[b] : at[b + 1]].tobytes() for b in full], *[ids[root[a]].tobytes()] * bool(a.size)], pa.binary()),
+                pa.array([*full.tolist(), *[-1] * bool(linked.size)], pa.int32()),
+                pa.array([*[key[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], *[ids[linked].tobytes()] * bool(linked.size)], pa.binary()),
+                pa.array([*[own[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], *[ids[root[linked]].tobytes()] * bool(linked.size)], pa.binary()),
             ], names=["bucket", "keys", "uids"])
     return run
 
@@ -408,11 +408,11 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     classes = texts.mapInArrow(_classes(n), "uid long, n long, name_a long, name_b long")
     members = cut(rows.select("uid", "doc_id").join(classes, "uid"))
     first = members.where("n > 0").groupBy("name_a", "name_b").agg(F.min("uid").alias("rep"))
+    grams = members.agg(F.sum("n")).first()[0] or 0
+    tasks = max(1, grams * 16 // 3 // MEETING_BYTES)  # about a third as many keys as n-grams, 16 bytes each
     # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
-    packed = texts.mapInArrow(_packed_keys(n, percent), "bucket int, keys binary, uids binary")
+    packed = texts.mapInArrow(_packed_keys(n, percent, max(BUCKET_BITS, tasks.bit_length() + 3)), "bucket int, keys binary, uids binary")
     spread = F.when(F.col("bucket") < 0, F.xxhash64("uids")).otherwise(F.col("bucket").cast("long"))
-    grams = members.agg(F.sum("n")).first()[0] or 0
-    tasks = max(1, min(BUCKETS, grams * 16 // 3 // MEETING_BYTES))  # about a third as many keys as n-grams, 16 bytes each
     edges = packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long").distinct()
     # from rows to class representatives
     to_rep = members.where("n > 0").join(first, ["name_a", "name_b"]).select("uid", "rep")
