@@ -11,7 +11,9 @@
    pivot's n-grams are accumulated from rare columns to frequent ones, and a pair is discarded once its count plus what
    is left stays below the bound from the two sizes. Sets linked with a pivot need no product of their own; two such
    groups are compared row by row only if they are not joined yet and Jaccard distance, a metric, leaves it possible.
-4. Blocks above MOST_SETS are cut into such parts by hash; their pivots meet in further rounds, and sets that are not
+4. Blocks above MOST_SETS (a passage that a third of all texts share chains them up) are divided by rare n-grams:
+   linked sets share one of their first few n-grams in any fixed order, and the order here puts frequent ones last.
+5. What is above MOST_SETS still is cut into such parts by hash; their pivots meet in further rounds, and sets that are not
    in the block's largest component afterwards are multiplied with all of the block, tile by tile. So a third of a table
    that is near one text costs a few linear rounds, and no link is lost.
 
@@ -39,6 +41,7 @@ MOST_SETS = 2048
 BUCKET_BITS = 10  # at least; more where more tasks meet
 #: Packed keys of about so many bytes meet in one task; a larger task issues fewer edges more than once.
 MEETING_BYTES = 32 << 20
+BROADCAST_BYTES = 8 << 20
 
 
 # --- n-gram sets -------------------------------------------------------------------------------------------------
@@ -150,29 +153,34 @@ def _packed_keys(n: int, percent: int, bits: int):
                 if s.size and seen.setdefault(name_of(s), i) == i:  # equal sets are one class anyway
                     keys.append(keys_of(s, percent))
                     owner.append(np.full(keys[-1].size, i))
-            if not keys:
-                continue
-            key, own = np.concatenate(keys), np.concatenate(owner)
-            order = np.lexsort((own, key))
-            key, own = key[order], own[order]
-            first = np.ones(key.size, bool)
-            first[1:] = key[1:] != key[:-1]
-            head = own[first][np.cumsum(first) - 1]
-            root = roots_of_pairs(own[~first], head[~first], len(uids))
-            ids = np.array(uids, np.int64)
-            linked = np.flatnonzero(root != np.arange(len(uids)))
-            key, own = key[first], ids[own[first]]
-            bucket = (key >> U(64 - bits)).astype(np.int64)
-            full, at = np.unique(bucket, return_index=True)
-            at = np.append(at, bucket.size)
-            yield pa.RecordBatch.from_arrays([
-                pa.array([*full.tolist(), *[-1] * bool(linked.size)], pa.int32()),
-                pa.array([*[key[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], *[ids[linked].tobytes()] * bool(linked.size)], pa.binary()),
-                pa.array([*[own[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], *[ids[root[linked]].tobytes()] * bool(linked.size)], pa.binary()),
-            ], names=["bucket", "keys", "uids"])
+            yield from _packed(keys, owner, uids, bits)
     return run
 
 
+def _packed(keys: list[np.ndarray], owner: list[np.ndarray], uids: list[int], bits: int) -> Iterator[pa.RecordBatch]:
+    """Rows (bucket, keys, uids): each key once with its first uid; rows of bucket -1 hold pairs with equal keys."""
+    if not keys:
+        return
+    key, own = np.concatenate(keys), np.concatenate(owner)
+    order = np.lexsort((own, key))
+    key, own = key[order], own[order]
+    first = np.ones(key.size, bool)
+    first[1:] = key[1:] != key[:-1]
+    head = own[first][np.cumsum(first) - 1]
+    root = roots_of_pairs(own[~first], head[~first], len(uids))
+    ids = np.array(uids, np.int64)
+    linked = np.flatnonzero(root != np.arange(len(uids)))
+    key, own = key[first], ids[own[first]]
+    bucket = (key >> U(64 - bits)).astype(np.int64)
+    full, at = np.unique(bucket, return_index=True)
+    at = np.append(at, bucket.size)
+    yield pa.RecordBatch.from_arrays([
+        pa.array([*full.tolist(), *[-1] * bool(linked.size)], pa.int32()),
+        pa.array([*[key[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], *[ids[linked].tobytes()] * bool(linked.size)], pa.binary()),
+        pa.array([*[own[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], *[ids[root[linked]].tobytes()] * bool(linked.size)], pa.binary()),
+    ], names=["bucket", "keys", "uids"])
+
+
 def _forest(a: np.ndarray, b: np.ndarray) -> Iterator[pa.RecordBatch]:
     """A spanning forest of the pairs, as edges to the smallest uid."""
     if a.size:
@@ -412,30 +420,91 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     tasks = max(1, grams * 16 // 3 // MEETING_BYTES)  # about a third as many keys as n-grams, 16 bytes each
     # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
     packed = texts.mapInArrow(_packed_keys(n, percent, max(BUCKET_BITS, tasks.bit_length() + 3)), "bucket int, keys binary, uids binary")
-    spread = F.when(F.col("bucket") < 0, F.xxhash64("uids")).otherwise(F.col("bucket").cast("long"))
-    edges = packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long").distinct()
+    edges = _met(packed, tasks)
     # from rows to class representatives
     to_rep = members.where("n > 0").join(first, ["name_a", "name_b"]).select("uid", "rep")
     to_rep = cut(to_rep)
     edges = edges.join(to_rep.select(F.col("uid").alias("a"), F.col("rep").alias("ra")), "a").join(
         to_rep.select(F.col("uid").alias("b"), F.col("rep").alias("rb")), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
     blocks = cut(connected(edges).select(F.col("node").alias("uid"), F.col("root").alias("block")))
-    sizes = blocks.groupBy("block").agg(F.count(F.lit(1)).alias("m"))
-    wanted = blocks.join(sizes, "block")
-    small = _with_sets(texts, wanted.where(F.col("m") <= MOST_SETS).select("block", "uid"), n)
-    solved = small.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
-        _per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"]), "block long, uid long, root long, pivot long")
-    component = solved.select("uid", "root")
-    large = wanted.where(F.col("m") > MOST_SETS).select("block", "uid")
-    if not large.isEmpty():
-        found = connected(_oversized(cut(_with_sets(texts, large, n)), percent))
-        component = component.unionByName(found.select(F.col("node").alias("uid"), "root"))
+    wanted = cut(blocks.join(blocks.groupBy("block").agg(F.count(F.lit(1)).alias("m")), "block"))
+    n_wanted, n_large = wanted.agg(F.count(F.lit(1)), F.count_if(F.col("m") > MOST_SETS)).first()
+    wanted = F.broadcast(wanted) if n_wanted * 32 <= BROADCAST_BYTES else wanted
+    component = _solved(_with_sets(texts, wanted.where(F.col("m") <= MOST_SETS).select("block", "uid"), n), percent)
+    if n_large:  # smaller blocks by rare n-grams first; what is still large is cut and tiled
+        sets = cut(_with_sets(texts, wanted.where(F.col("m") > MOST_SETS).select("block", "uid"), n))
+        finer = cut(connected(_by_rare_grams(sets, percent)).select(F.col("node").alias("uid"), F.col("root").alias("finer")))
+        finer = finer.join(finer.groupBy("finer").agg(F.count(F.lit(1)).alias("m")), "finer")
+        sets = sets.join(finer, "uid").select(F.col("finer").alias("block"), "uid", "grams", "m")
+        component = component.unionByName(_solved(sets.where(F.col("m") <= MOST_SETS).drop("m"), percent))
+        large = cut(sets.where(F.col("m") > MOST_SETS).drop("m"))
+        if not large.isEmpty():
+            found = connected(_oversized(large, percent))
+            component = component.unionByName(found.select(F.col("node").alias("uid"), "root"))
     rooted = to_rep.join(component.withColumnRenamed("uid", "rep"), "rep", "left").select("uid", F.coalesce("root", "rep").alias("root"))
     rooted = cut(members.select("uid", "doc_id", "n").join(rooted, "uid", "left").select("uid", "doc_id", "n", F.coalesce("root", "uid").alias("root")))
     heads = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "uid"))["uid"].alias("head"))
     return rooted.join(heads, "root").select("doc_id", F.col("n").alias("n_shingles"), "component_id", (F.col("uid") == F.col("head")).alias("first"), "uid")
 
 
+def _solved(sets: DataFrame, percent: int) -> DataFrame:
+    """(uid, root) for blocks that fit into one task."""
+    return sets.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
+        _per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"]), "block long, uid long, root long, pivot long").select("uid", "root")
+
+
+SLOT_BITS = 20
+
+
+def _slot_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """How many n-grams of the task's sets fall into each of a fixed number of slots, in 16 pieces."""
+    counts = np.zeros(1 << SLOT_BITS, np.int64)
+    for batch in batches:
+        for g in batch.column("grams"):
+            counts += np.bincount((np.frombuffer(g.as_py(), U) >> U(64 - SLOT_BITS)).astype(np.int64), minlength=counts.size)
+    yield pa.RecordBatch.from_arrays([pa.array(range(16), pa.int32()), pa.array([c.tobytes() for c in np.split(counts, 16)], pa.binary())], names=["piece", "counts"])
+
+
+def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    sums: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for piece, counts in zip(batch.column("piece").to_pylist(), batch.column("counts").to_pylist()):
+            sums[piece] = sums.get(piece, 0) + np.frombuffer(counts, np.int64)
+    if sums:
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([c.tobytes() for c in sums.values()], pa.binary())], names=["piece", "counts"])
+
+
+def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
+    """Edges between sets of blocks that share an n-gram among their rarest.
+
+    Linked sets of n and more share one of the first n - ceil(t n) + 1 n-grams of each in any fixed order. The order is
+    by how full an n-gram's slot is (a table of fixed size), so what thousands of sets have in common comes last."""
+    pieces = sets.mapInArrow(_slot_counts, "piece int, counts binary").repartition(16, "piece").mapInArrow(_summed, "piece int, counts binary").collect()
+    full = np.concatenate([np.frombuffer(r["counts"], np.int64) for r in sorted(pieces, key=lambda r: r["piece"])])
+    level = sets.sparkSession.sparkContext.broadcast(np.log2(full + 1).astype(np.uint8))  # a byte a slot
+    tasks = max(1, int(full.sum()) * 16 // 5 // MEETING_BYTES)
+    bits = max(BUCKET_BITS, tasks.bit_length() + 3)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys, owner = [], []
+            for i, (block, g) in enumerate(zip(batch.column("block").to_pylist(), batch.column("grams"))):
+                g = np.frombuffer(g.as_py(), U)
+                order = np.lexsort((g, level.value[(g >> U(64 - SLOT_BITS)).astype(np.int64)]))
+                head = g[order[: g.size - -(-percent * g.size // 100) + 1]]
+                keys.append(mixed(head ^ mixed(np.array([block], np.int64).view(U))))
+                owner.append(np.full(head.size, i))
+            yield from _packed(keys, owner, batch.column("uid").to_pylist(), bits)
+
+    packed = sets.mapInArrow(run, "bucket int, keys binary, uids binary")
+    return _met(packed, tasks)
+
+
+def _met(packed: DataFrame, tasks: int) -> DataFrame:
+    spread = F.when(F.col("bucket") < 0, F.xxhash64("uids")).otherwise(F.col("bucket").cast("long"))
+    return packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long").distinct()
+
+
 def _with_sets(texts: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
     return texts.join(wanted, "uid").select("block", "uid", "text").mapInArrow(_grams(n), "block long, uid long, grams binary")
 
