@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tuplescout.functions import ids
+from tuplescout.session import shared_path
 from tuplescout.sources.catalogue import CATALOGUE, Property
 
 
@@ -125,11 +126,36 @@ def read_property(spark: SparkSession, name: str, prop: str, by: str = "subj") -
 
 
 def stored_graph(graph: DataGraph, path: str) -> DataGraph:
-    """The same graph, read from Parquet that is partitioned by label (one write, then only touched labels are read)."""
-    graph.triples().repartition("prop", F.pmod(F.xxhash64("subj"), F.lit(8))).write.mode("overwrite").partitionBy("prop").parquet(f"{path}/triples")
-    graph.names.write.mode("overwrite").parquet(f"{path}/names")
-    t = graph.spark.read.parquet(f"{path}/triples")
-    parts = {p: t.where(F.col("prop") == p).select("subj", "obj") for p in graph.props}
-    out = DataGraph(graph.spark, parts, graph.spark.read.parquet(f"{path}/names"), graph.kinds)
-    out.triples = lambda props=None: (t.where(F.col("prop").isin(props)) if props else t).select("subj", F.col("prop").cast("string").alias("prop"), "obj")
-    return out
+    """The same graph, read from Parquet that is partitioned by label (one write, then only touched labels are read).
+
+    The rebalance hint splits large labels over several files and keeps small ones in one."""
+    graph.triples().hint("rebalance", "prop").write.mode("overwrite").partitionBy("prop").parquet(f"{path}/triples")
+    graph.names.coalesce(1).write.mode("overwrite").parquet(f"{path}/names")  # one row a value of a categorical column
+    return open_graph(graph.spark, path, graph.kinds)
+
+
+class StoredGraph(DataGraph):
+    """A graph in one table that is partitioned by label."""
+
+    def __init__(self, spark: SparkSession, table: DataFrame, names: DataFrame, kinds: dict[str, tuple[str, str]]):
+        self.table = table
+        super().__init__(spark, {p: table.where(F.col("prop") == p).select("subj", "obj") for p in kinds}, names, kinds)
+
+    def triples(self, props: list[str] | None = None) -> DataFrame:
+        return (self.table.where(F.col("prop").isin(props)) if props else self.table).select("subj", "prop", "obj")
+
+
+def open_graph(spark: SparkSession, path: str, kinds: dict[str, tuple[str, str]]) -> StoredGraph:
+    table = spark.read.schema("subj long, obj long, prop string").parquet(f"{path}/triples")
+    return StoredGraph(spark, table, spark.read.schema("node long, name string").parquet(f"{path}/names"), kinds)
+
+
+_opened: dict[tuple[str, str], StoredGraph] = {}
+
+
+def graph_of(spark: SparkSession, sf_dir: str) -> StoredGraph:
+    """The tables' graph, stored once a session in the shared folder."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _opened:
+        _opened[key] = stored_graph(DataGraph.from_tables(spark, sf_dir), shared_path(spark, "graph"))
+    return _opened[key]
