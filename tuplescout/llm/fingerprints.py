@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from tuplescout.llm.arrays import U, mixed
 from tuplescout.llm.common import whole_text
 
-SAMPLES = 64
+SAMPLES = 48
 KNOWN = 150_000
 ROWS_A_RANGE = 1000
 MOST_RANGES = 10_000
@@ -52,7 +52,8 @@ class Sampler:
         fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 0] << U(8) ^ x[:, 1])
         u1, u2, u3, u4, u5 = (((v & U(0xFFFFFF)).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
         r, ln_c = -np.log(u1 * u2), np.log(-np.log(u3 * u4))
-        t = np.floor(np.log(np.array([[w] for _, w in terms], np.float32)) / r + u5)
+        ln_w = np.log(np.fromiter((w for _, w in terms), np.float32, len(terms)))[:, None]
+        t = np.floor(ln_w / r + u5)
         bits = (ln_c - r * (t - u5) - r).view(np.uint32)
         ordered = np.where(bits >> np.uint32(31), ~bits, bits | np.uint32(1 << 31)).astype(U)  # sorts as the floats do
         with np.errstate(over="ignore"):
@@ -75,9 +76,11 @@ class Sampler:
         if len(self.row) > KNOWN:
             self.row, self.table = {}, np.zeros((1024, self.k), U)
         items = list(terms.items())
-        if fresh := [x for x in items if x not in self.row]:
-            self.learn(fresh)
-        at = np.fromiter(map(self.row.__getitem__, items), np.int64, len(items))
+        found = list(map(self.row.get, items))
+        if None in found:
+            self.learn([x for x, r in zip(items, found) if r is None])
+            found = list(map(self.row.get, items))
+        at = np.array(found)
         best = self.table[at[:512]].min(0)
         for a in range(512, at.size, 512):
             np.minimum(best, self.table[at[a : a + 512]].min(0), out=best)
