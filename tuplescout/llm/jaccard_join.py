@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from tuplescout.llm.arrays import BYTE_CODE, LOWER, NOT_SPACE, Spans, U, groups_of, mixed, utf8, words
 from tuplescout.llm.common import cut, rows_of
-from tuplescout.llm.components import Forest, connected, roots_of_pairs
+from tuplescout.llm.components import Forest, connected, forest_of, roots_of_pairs
 
 N, PERCENT = 4, 85
 BUFFER_BYTES = 16 << 20
@@ -181,15 +181,6 @@ def _packed(keys: list[np.ndarray], owner: list[np.ndarray], uids: list[int], bi
     ], names=["bucket", "keys", "uids"])
 
 
-def _forest(a: np.ndarray, b: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """A spanning forest of the pairs, as edges to the smallest uid."""
-    if a.size:
-        ids, where = np.unique(np.concatenate([a, b]), return_inverse=True)
-        root = roots_of_pairs(where[: a.size], where[a.size :], ids.size)
-        k = np.flatnonzero(root != np.arange(ids.size))
-        yield pa.RecordBatch.from_arrays([pa.array(ids[k]), pa.array(ids[root[k]])], names=["a", "b"])
-
-
 def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows come sorted by bucket: equal keys of a bucket become edges; edges are thinned to a forest now and then."""
     pairs_a, pairs_b, held = [], [], 0
@@ -224,11 +215,11 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             keys.append(k)
             uids.append(u)
             if held > 1 << 21:
-                yield from _forest(np.concatenate(pairs_a), np.concatenate(pairs_b))
+                yield from forest_of(np.concatenate(pairs_a), np.concatenate(pairs_b))
                 pairs_a, pairs_b, held = [], [], 0
     close()
     if pairs_a:
-        yield from _forest(np.concatenate(pairs_a), np.concatenate(pairs_b))
+        yield from forest_of(np.concatenate(pairs_a), np.concatenate(pairs_b))
 
 
 # --- products ----------------------------------------------------------------------------------------------------
