@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tuplescout.workloads import keys_graph
+from tuplescout.workloads import keys_graph, keys_relational
 
-MODULES = (keys_graph,)
+MODULES = (keys_graph, keys_relational)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
