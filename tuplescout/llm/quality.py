@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from tuplescout.llm import samples
 from tuplescout.llm.arrays import groups_of, utf8
-from tuplescout.llm.common import whole_text
+from tuplescout.llm.common import unused, whole_text
 
 CHUNK, OVERLAP, STEP = 512, 64, 4
 DIMS, FILTERS = 4, 16
@@ -167,22 +167,23 @@ def learn(docs: DataFrame, labels: DataFrame) -> Network | float:
     return train([r["text"].encode() for r in rows], y, weight / weight.mean())
 
 
-def score_column(docs: DataFrame, model: Network | float, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """The kept columns of docs and a score for each row's whole text."""
-    base = docs.select(*keep, whole_text().alias("__whole"))
+def score_column(docs: DataFrame, model: Network | float, keep: tuple[str, ...] = ("doc_id",), name: str = "score") -> DataFrame:
+    """The kept columns of docs and a score, under a name that none of them has, for each row's whole text."""
+    whole = unused(docs, "whole")
+    base = docs.select(*keep, whole_text().alias(whole))
     kinds = [base.schema[c] for c in keep]
     shared = docs.sparkSession.sparkContext.broadcast(model)  # of fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            data, offsets = utf8(batch.column("__whole"))
+            data, offsets = utf8(batch.column(whole))
             if isinstance(shared.value, float):
                 scores = np.full(batch.num_rows, shared.value)
             else:
                 scores = np.concatenate([shared.value.probabilities(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a]) for a, b in groups_of(offsets, 1 << 20)] or [np.zeros(0)])
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(scores, pa.float64())], names=[*keep, "score"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(scores, pa.float64())], names=[*keep, name])
 
-    schema = ", ".join(f"`{k.name}` {k.dataType.simpleString()}" for k in kinds) + ", score double"
+    schema = ", ".join(f"`{k.name}` {k.dataType.simpleString()}" for k in kinds) + f", `{name}` double"
     return base.mapInArrow(run, schema)
 
 
