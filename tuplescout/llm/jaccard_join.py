@@ -448,19 +448,23 @@ SLOT_BITS = 20
 
 
 def _slot_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """How many n-grams of the task's sets fall into each of a fixed number of slots, in 16 pieces."""
+    """How many n-grams of the task's sets fall into each of a fixed number of slots, in 16 pieces, filled slots only."""
     counts = np.zeros(1 << SLOT_BITS, np.int64)
     for batch in batches:
         for g in batch.column("grams"):
             counts += np.bincount((np.frombuffer(g.as_py(), U) >> U(64 - SLOT_BITS)).astype(np.int64), minlength=counts.size)
-    yield pa.RecordBatch.from_arrays([pa.array(range(16), pa.int32()), pa.array([c.tobytes() for c in np.split(counts, 16)], pa.binary())], names=["piece", "counts"])
+    slots = np.flatnonzero(counts)
+    at = np.searchsorted(slots, np.arange(17) << (SLOT_BITS - 4))
+    yield pa.RecordBatch.from_arrays([pa.array(range(16), pa.int32()), pa.array([slots[a:b].astype(np.int32).tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary()),
+                                      pa.array([counts[slots[a:b]].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary())], names=["piece", "slots", "counts"])
 
 
 def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     sums: dict[int, np.ndarray] = {}
     for batch in batches:
-        for piece, counts in zip(batch.column("piece").to_pylist(), batch.column("counts").to_pylist()):
-            sums[piece] = sums.get(piece, 0) + np.frombuffer(counts, np.int64)
+        for piece, slots, counts in zip(*(batch.column(c).to_pylist() for c in ("piece", "slots", "counts"))):
+            here = sums.setdefault(piece, np.zeros(1 << (SLOT_BITS - 4), np.int64))
+            here[np.frombuffer(slots, np.int32) - (piece << (SLOT_BITS - 4))] += np.frombuffer(counts, np.int64)
     if sums:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([c.tobytes() for c in sums.values()], pa.binary())], names=["piece", "counts"])
 
@@ -470,7 +474,7 @@ def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
 
     Linked sets of n and more share one of the first n - ceil(t n) + 1 n-grams of each in any fixed order. The order is
     by how full an n-gram's slot is (a table of fixed size), so what thousands of sets have in common comes last."""
-    pieces = sets.mapInArrow(_slot_counts, "piece int, counts binary").repartition(16, "piece").mapInArrow(_summed, "piece int, counts binary").collect()
+    pieces = sets.mapInArrow(_slot_counts, "piece int, slots binary, counts binary").repartition(16, "piece").mapInArrow(_summed, "piece int, counts binary").collect()
     full = np.concatenate([np.frombuffer(r["counts"], np.int64) for r in sorted(pieces, key=lambda r: r["piece"])])
     level = sets.sparkSession.sparkContext.broadcast(np.log2(full + 1).astype(np.uint8))  # a byte a slot
     tasks = max(1, int(full.sum()) * 16 // 5 // MEETING_BYTES)
