@@ -11,7 +11,6 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
 
-@F.arrow_udf("double")
 def cosine(a: pa.Array, b: pa.Array) -> pa.Array:
     """Cosine of two columns of equally long vectors; null where either is null or zero."""
     out = []
@@ -25,7 +24,6 @@ def cosine(a: pa.Array, b: pa.Array) -> pa.Array:
     return pa.array(out, pa.float64())
 
 
-@F.pandas_udf("double")
 def ndcg(rank: pd.Series, gain: pd.Series) -> float:
     """nDCG of one ranking's rows against the best order of their own gains."""
     discount = 1 / np.log2(rank.to_numpy() + 1)
@@ -33,7 +31,6 @@ def ndcg(rank: pd.Series, gain: pd.Series) -> float:
     return float(gain.to_numpy() @ discount / ideal) if ideal else 0.0
 
 
-@F.udtf(returnType="mask bigint, size int")
 class PatternSupers:
     """All masks of m bits that hold a mask, with their sizes."""
 
@@ -45,9 +42,9 @@ class PatternSupers:
 
 
 def register(spark: SparkSession) -> None:
-    spark.udf.register("cosine", cosine)
-    spark.udf.register("ndcg", ndcg)
-    spark.udtf.register("pattern_supers", PatternSupers)
+    spark.udf.register("cosine", F.arrow_udf(cosine, "double"))
+    spark.udf.register("ndcg", F.pandas_udf(ndcg, "double"))
+    spark.udtf.register("pattern_supers", F.udtf(PatternSupers, returnType="mask bigint, size int"))
 
 
 def register_search(name: str, workspace, k: int = 20, **options):
