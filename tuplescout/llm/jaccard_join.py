@@ -406,7 +406,8 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     texts = rows.select("uid", "text")
     classes = texts.mapInArrow(_classes(n), "uid long, n long, name_a long, name_b long")
     members = cut(rows.select("uid", "doc_id").join(classes, "uid"))
-    first = members.where("n > 0").groupBy("name_a", "name_b").agg(F.min("uid").alias("rep"))
+    # aggregates are written before they are joined back, so that a crowded key's rows can be split over tasks
+    first = cut(members.where("n > 0").groupBy("name_a", "name_b").agg(F.min("uid").alias("rep")))
     grams = members.agg(F.sum("n")).first()[0] or 0
     tasks = max(1, grams * 16 // 3 // MEETING_BYTES)  # about a third as many keys as n-grams, 16 bytes each
     # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
@@ -418,7 +419,7 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     edges = edges.join(to_rep.select(F.col("uid").alias("a"), F.col("rep").alias("ra")), "a").join(
         to_rep.select(F.col("uid").alias("b"), F.col("rep").alias("rb")), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
     blocks = cut(connected(edges).select(F.col("node").alias("uid"), F.col("root").alias("block")))
-    wanted = cut(blocks.join(blocks.groupBy("block").agg(F.count(F.lit(1)).alias("m")), "block"))
+    wanted = cut(blocks.join(cut(blocks.groupBy("block").agg(F.count(F.lit(1)).alias("m"))), "block"))
     n_wanted, n_large = wanted.agg(F.count(F.lit(1)), F.count_if(F.col("m") > MOST_SETS)).first()
     wanted = F.broadcast(wanted) if n_wanted * 32 <= BROADCAST_BYTES else wanted
     component = _solved(_with_sets(texts, wanted.where(F.col("m") <= MOST_SETS).select("block", "uid"), n), percent)
@@ -434,7 +435,7 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
             component = component.unionByName(found.select(F.col("node").alias("uid"), "root"))
     rooted = to_rep.join(component.withColumnRenamed("uid", "rep"), "rep", "left").select("uid", F.coalesce("root", "rep").alias("root"))
     rooted = cut(members.select("uid", "doc_id", "n").join(rooted, "uid", "left").select("uid", "doc_id", "n", F.coalesce("root", "uid").alias("root")))
-    heads = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "uid"))["uid"].alias("head"))
+    heads = cut(rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "uid"))["uid"].alias("head")))
     return rooted.join(heads, "root").select("doc_id", F.col("n").alias("n_shingles"), "component_id", (F.col("uid") == F.col("head")).alias("first"), "uid")
 
 

@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 
 from tuplescout.llm.arrays import BYTE_CODE, Spans, U, groups_of, utf8
 from tuplescout.llm.common import cut, rows_of
+from tuplescout.session import stored
 
 LENGTH, GRAM = 200, 64
 SHALLOW = 32
@@ -300,7 +301,9 @@ def suffix_dedup(docs: DataFrame, keep_text: bool = False) -> DataFrame:
     scanned = texts.select("uid", "text")
     counts = scanned.mapInArrow(_anchor_counts, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n"))
     strips = scanned.mapInArrow(_strip_rows, "uid long, start long, windows int, place int, anchor long, strip long")
-    strips = cut(strips.join(counts.where("n > 1").select("anchor"), "anchor"))
+    # written first, so that the join has two plain exchanges and a crowded anchor's rows can be split over tasks
+    repeated, _ = stored(counts.where("n > 1").select("anchor"), "anchors")
+    strips = cut(strips.join(repeated, "anchor"))
     kinds = strips.groupBy("anchor", "strip").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("uid", "start", "windows", "place")).alias("rep"))
     kinds = cut(kinds)
     crowd = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"))
