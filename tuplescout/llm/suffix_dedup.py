@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.llm.arrays import BYTE_CODE, Spans, U, groups_of, utf8
-from tuplescout.llm.common import cut, rows_of
+from tuplescout.llm.common import rows_of
 from tuplescout.session import stored
 
 LENGTH, GRAM = 200, 64
@@ -303,14 +303,15 @@ def suffix_dedup(docs: DataFrame, keep_text: bool = False) -> DataFrame:
     strips = scanned.mapInArrow(_strip_rows, "uid long, start long, windows int, place int, anchor long, strip long")
     # written first, so that the join has two plain exchanges and a crowded anchor's rows can be split over tasks
     repeated, _ = stored(counts.where("n > 1").select("anchor"), "anchors")
-    strips = cut(strips.join(repeated, "anchor"))
+    strips, _ = stored(strips.join(repeated, "anchor"), "strips")
     kinds = strips.groupBy("anchor", "strip").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("uid", "start", "windows", "place")).alias("rep"))
-    kinds = cut(kinds)
+    kinds, _ = stored(kinds, "kinds")
     crowd = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"))
     several = kinds.join(crowd.where("kinds > 1"), "anchor").select(
         F.col("rep.uid").alias("uid"), F.struct("anchor", "strip", "n", "rep.start", "rep.windows", "rep.place", (F.col("kinds") > MOST_STRIPS).alias("crowded")).alias("w"))
     wanted = several.groupBy("uid").agg(F.collect_list("w").alias("wanted"))
-    fetched = texts.join(wanted, "uid").select("text", "wanted").mapInArrow(_fetch, FETCHED)
+    # doc_id is not needed there, but with it both joins shuffle the same columns of texts, once
+    fetched = texts.join(wanted, "uid").select("doc_id", "text", "wanted").mapInArrow(_fetch, FETCHED)
     decided = fetched.repartition("anchor", "part").sortWithinPartitions("anchor", "part").mapInArrow(_sorted_strips, "anchor long, strip long, runs binary")
     # an anchor with strips of one kind needs no order: all its windows occur as often as the strip
     alone = kinds.where("n > 1").join(crowd.where("kinds = 1"), "anchor").select("anchor", "strip", _whole_run(F.col("rep.windows")).alias("runs"))
