@@ -167,3 +167,22 @@ def test_readers(spark, tmp_path):
     assert sorted(map(tuple, spark.read.format("triples").load(f"{tmp_path}/x.nt").collect())) == rows
     readers.write_ranking(df, f"{tmp_path}/out", "json")
     assert spark.read.json(f"{tmp_path}/out").count() == 2
+
+
+def test_adjacency_buckets_are_pruned_and_agree(spark, sf, tmp_path):
+    from tuplescout.sources.graph import with_adjacency
+
+    g = graph_of(spark, sf)
+    a = with_adjacency(g, str(tmp_path), 16)
+    ids = [g.node_id("customer:0"), g.node_id("nation:2")]
+    assert sorted(map(tuple, hops(a, ids, 2).collect())) == sorted(map(tuple, hops(g, ids, 2).collect()))
+    assert a.adjacency(direction="in").count() == a.adjacency(direction="out").count() == g.triples().count()
+    frontier = spark.createDataFrame([(ids[0],)], "node long")
+    plan = a.adjacent(frontier, 1)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [node_bucket" in plan or "node_bucket#" in plan.split("PartitionFilters")[1][:80]
+
+
+def test_plan_facts(spark, sf):
+    g = graph_of(spark, sf)
+    facts = measures.plan_facts(g.edges("placed_by").groupBy("obj").count())
+    assert facts["exchanges"] == 1 and facts["python"] == facts["nested_loop"] == 0

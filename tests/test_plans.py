@@ -149,12 +149,12 @@ def test_exploration_equals_brute_force(toy, injective):
     graph, rows = toy
     want = brute(rows, INTENT, injective)
     want.pop(("n0", "n1"))
-    want = sorted(((a, s) for a, s in want.items()), key=lambda r: (-r[1], r[0]))[:5]
+    want = sorted(((a, s) for a, s in want.items()), key=lambda r: (-r[1], r[0]))[:12]
     close = lambda r: [(a, pytest.approx(s)) for a, s, _ in r.rows]
-    assert want == close(exhaustive(graph, INTENT, 5, injective=injective))
-    assert want == close(breadth_first(graph, INTENT, 5, injective=injective))
-    for options in ({}, {"bound": "literal"}, {"tie": "shallow"}, {"batch": 3}, {"rewrites": ()}, {"rewrites": ("live",)}, {"reuse": False}, {"probe_choice": "first"}):
-        r = best_first(graph, INTENT, 5, injective=injective, **options)
+    assert want == close(exhaustive(graph, INTENT, 12, injective=injective))
+    assert want == close(breadth_first(graph, INTENT, 12, injective=injective))
+    for options in ({}, {"bound": "literal"}, {"tie": "shallow"}, {"batch": 3}, {"rewrites": ()}, {"rewrites": ("live",)}, {"reuse": False}, {"probe_choice": "first"}, {"materialize": "checkpoint"}, {"materialize": "persist"}):
+        r = best_first(graph, INTENT, 12, injective=injective, **options)
         assert want == close(r) and r.exact, options
 
 
@@ -196,3 +196,14 @@ def test_pinned_node(toy):
     want = {(a, b) for a in {s for s, _, _ in rows} for b in {s for s, _, _ in rows} if (a, "p", b) in have and (a, "q", "n2") in have and (b, "r", "n2") in have
             and any(s == b and p == "q" and o not in (a, b, "n2") for s, p, o in rows) and len({a, b, "n2"}) == 3}
     assert got == want
+
+
+def test_twins_cost_few_patterns_and_change_nothing(spark):
+    rng = random.Random(5)
+    rows = sorted({(f"n{rng.randrange(6)}", "p", f"n{rng.randrange(6)}") for _ in range(12)} | {(f"n{rng.randrange(6)}", "q", f"m{rng.randrange(5)}") for _ in range(14)} | {("n0", "p", "n1"), ("n0", "q", "m1"), ("n0", "q", "m2"), ("n0", "q", "m3")})
+    rows = [r for r in rows if r[0] != r[2]]
+    graph = DataGraph.from_triples(spark.createDataFrame(rows, "subj string, prop string, obj string"))
+    intent = as_intent([("n0", "p", "n1", 1.0), ("n0", "q", "m1", 0.3), ("n0", "q", "m2", 0.2), ("n0", "q", "m3", 0.1)], ["n0", "n1"])
+    assert len(RelaxationLattice(intent).patterns()) == 8 and len(RelaxationLattice(intent, True).patterns()) == 4, intent.nodes
+    a, b = (best_first(graph, intent, 6, twins=t) for t in ("canonical", "raw"))
+    assert [(x, pytest.approx(s)) for x, s, _ in a.rows] == [(x, s) for x, s, _ in b.rows]

@@ -54,3 +54,17 @@ def jaccard(a: DataFrame, b: DataFrame) -> float:
     both = a.intersect(b).count()
     union = a.union(b).distinct().count()
     return both / union if union else 1.0
+
+
+def pearson(ranking: DataFrame, score: str, grade: str) -> DataFrame:
+    return ranking.agg(F.corr(score, grade).alias("r"))
+
+
+def plan_facts(df: DataFrame) -> dict[str, int]:
+    """What the physical plan has: exchanges, broadcasts, joins by kind, code-generated stages, Python nodes."""
+    import re
+
+    text = df._jdf.queryExecution().executedPlan().toString()
+    count = lambda pattern: len(re.findall(pattern, text))
+    return {"exchanges": count(r"(?<!Broadcast)Exchange (?:hash|range|Single|Round)"), "broadcasts": count(r"BroadcastExchange"), "sort_merge": count(r"SortMergeJoin"),
+            "shuffled_hash": count(r"ShuffledHashJoin"), "broadcast_hash": count(r"BroadcastHashJoin"), "nested_loop": count(r"NestedLoopJoin|CartesianProduct"), "python": count(r"Python|Pandas|Arrow")}

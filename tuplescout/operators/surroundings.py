@@ -24,15 +24,14 @@ def hops(graph: DataGraph, entities: list[int], d: int, *, direction: str = "bot
     through which it was reached, so the crowd at a hub is never read."""
     if d < 1:
         raise ValueError("d must be at least 1")
-    adjacency = graph.adjacency(labels, direction)
     near = graph.spark.createDataFrame([(q, n) for q, n in enumerate(entities)], "q int, node long").withColumn("hops", F.lit(0))
     seen, rows = near, len(entities)
     frontier = near.select("q", "node", *([F.lit("").alias("by"), F.lit(True).alias("by_out")] if fused else []))
     for k in range(1, d + 1):
         if hub_cap is not None:
-            degree = adjacency.join(small(frontier.select("node").distinct(), rows), "node", "left_semi").groupBy("node").count()
+            degree = graph.adjacent(frontier.select("node").distinct(), rows, labels, direction).groupBy("node").count()
             frontier = frontier.join(degree.where(F.col("count") <= hub_cap).select("node"), "node", "left_semi")
-        step = adjacency.join(small(frontier, rows), "node")
+        step = graph.adjacent(frontier, rows, labels, direction)
         if fused:
             step = step.where((F.col("prop") != F.col("by")) | (F.col("out") != F.col("by_out")))
         found = step.select("q", F.col("other").alias("node"), *([F.col("prop").alias("by"), (~F.col("out")).alias("by_out")] if fused else [])).distinct()

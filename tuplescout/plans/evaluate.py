@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.plans.intent import IntentGraph
-from tuplescout.session import BROADCAST_BYTES, stored
+from tuplescout.session import BROADCAST_BYTES, materialized
 from tuplescout.sources.graph import DataGraph
 
 REWRITES = ("live", "semi")
@@ -34,16 +34,22 @@ class Evaluator:
     reuse: bool = True
     probe_choice: str = "smallest"
     pin: dict[int, int] = field(default_factory=dict)
+    materialize: str = "parquet"
     held: dict[int, tuple[DataFrame, int]] = field(default_factory=dict)
     stats: dict[str, int] = field(default_factory=lambda: {"patterns": 0, "rows": 0})
 
     def __post_init__(self):
         ends = [v for e in self.intent.edges for v in (e.subj, e.obj)]
+        self._kinds = {v: self.graph.kinds[e.prop][side] for e in self.intent.edges if e.prop in self.graph.kinds for side, v in ((0, e.subj), (1, e.obj))}
         self.leaves = {v for v in set(ends) if ends.count(v) == 1 and v >= self.intent.arity}
 
+    def kind(self, var: int) -> str:
+        """Kind of the nodes that a variable can bind, from the labels at it."""
+        return self._kinds.get(var) or self.intent.kind(var)
+
     def private(self, var: int) -> bool:
         """No other variable is of the same kind."""
-        return sum(self.intent.kind(v) == self.intent.kind(var) for v in range(len(self.intent.nodes))) == 1
+        return sum(self.kind(v) == self.kind(var) for v in range(len(self.intent.nodes))) == 1
 
     def vars_of(self, mask: int) -> list[int]:
         return sorted({v for i, e in enumerate(self.intent.edges) if mask >> i & 1 for v in (e.subj, e.obj)})
@@ -64,7 +70,7 @@ class Evaluator:
         if "live" not in self.rewrites:
             return kept
         same = lambda v: self.injective and any(  # noqa: E731  a variable still to come must differ from it
-            self.intent.kind(w) == self.intent.kind(v) for w in outside if w not in self.vars_of(mask))
+            self.kind(w) == self.kind(v) for w in outside if w not in self.vars_of(mask))
         return [v for v in kept if v < self.intent.arity or v in outside or same(v)]
 
     def _edge(self, i: int) -> DataFrame:
@@ -82,7 +88,7 @@ class Evaluator:
         if not self.injective:
             return df
         have = [int(c[1:]) for c in df.columns]
-        clashes = [F.col(column(a)) != F.col(column(b)) for a in new for b in have if a != b and self.intent.kind(a) == self.intent.kind(b) and not (b in new and b < a)]
+        clashes = [F.col(column(a)) != F.col(column(b)) for a in new for b in have if a != b and self.kind(a) == self.kind(b) and not (b in new and b < a)]
         return df.where(reduce(lambda a, b: a & b, clashes)) if clashes else df
 
     def step(self, probe: DataFrame | None, i: int) -> DataFrame:
@@ -128,7 +134,7 @@ class Evaluator:
 
     def evaluate(self, mask: int) -> int:
         """Stores the pattern's rows; returns how many there are."""
-        df, rows = stored(self.plan(mask), f"mask{mask}")
+        df, rows = materialized(self.plan(mask), f"mask{mask}", self.materialize)
         self.held[mask] = (df, rows)
         self.stats["patterns"] += 1
         self.stats["rows"] += rows

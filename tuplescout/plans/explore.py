@@ -55,13 +55,13 @@ def _checked(k: int) -> None:
 
 
 def best_first(graph: DataGraph, intent: IntentGraph, k: int = 20, *, bound: str = "open", tie: str = "deep", batch: int = 1, budget: dict | None = None,
-               ties: str = "cut", keep_examples: bool = False, **options) -> Ranking:
+               ties: str = "cut", keep_examples: bool = False, twins: str = "canonical", **options) -> Ranking:
     """The k best answers, evaluating patterns upwards from the cores in order of their bounds.
 
     Stops once k answers score above every bound that is left. batch evaluates that many of the best candidates at
     once. budget (jobs, rows or seconds) stops early and marks the ranking as not exact."""
     _checked(k)
-    lattice, evaluator, began = RelaxationLattice(intent), Evaluator(graph, intent, **options), perf_counter()
+    lattice, evaluator, began = RelaxationLattice(intent, twins == "canonical"), Evaluator(graph, intent, **options), perf_counter()
     bounds = Bounds(lattice, literal=bound == "literal")
     candidates, held, trace, cores = set(lattice.cores()), {}, [], lattice.cores()
     examples = [] if keep_examples else [tuple(x) for x in intent.examples]
@@ -224,6 +224,6 @@ def _all(df: DataFrame, intent: IntentGraph, i: int) -> list[str]:
 def _distinct_nodes(df: DataFrame, evaluator: Evaluator, columns: list[str]) -> DataFrame:
     if not evaluator.injective:
         return df
-    kind = evaluator.intent.kind
+    kind = evaluator.kind
     tests = [F.col(a) != F.col(b) for i, a in enumerate(columns) for b in columns[i + 1 :] if kind(int(a[1:])) == kind(int(b[1:]))]
     return df.where(reduce(lambda x, y: x & y, tests)) if tests else df

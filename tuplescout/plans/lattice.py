@@ -11,14 +11,29 @@ from tuplescout.plans.intent import IntentGraph
 
 
 class RelaxationLattice:
-    """Connected sub-graphs of the intent that hold all example entities."""
+    """Connected sub-graphs of the intent that hold all example entities.
 
-    def __init__(self, intent: IntentGraph):
+    canonical: of interchangeable pendant leaves (one anchor, label and direction) a pattern uses the heaviest ones; the
+    others would have the same answers and no higher score, so r twins cost r + 1 patterns and not 2 ** r."""
+
+    def __init__(self, intent: IntentGraph, canonical: bool = False):
         self.intent, self.m = intent, len(intent.edges)
+        self.twins = self._twins() if canonical else []
         self.valid = cache(self._valid)
         self.score = cache(intent.score)
 
+    def _twins(self) -> list[list[int]]:
+        ends = [v for e in self.intent.edges for v in (e.subj, e.obj)]
+        groups: dict[tuple, list[int]] = {}
+        for i, e in enumerate(self.intent.edges):  # heaviest first, as the intent's edges are
+            for leaf, anchor, side in ((e.subj, e.obj, 0), (e.obj, e.subj, 1)):
+                if ends.count(leaf) == 1 and leaf >= self.intent.arity:
+                    groups.setdefault((anchor, e.prop, side), []).append(i)
+        return [g for g in groups.values() if len(g) > 1]
+
     def _valid(self, mask: int) -> bool:
+        if any(mask >> b & 1 and not mask >> a & 1 for g in self.twins for a, b in zip(g, g[1:])):
+            return False
         edges = [e for i, e in enumerate(self.intent.edges) if mask >> i & 1]
         if not edges:
             return False

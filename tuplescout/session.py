@@ -36,6 +36,21 @@ def stored(df: DataFrame, name: str) -> tuple[DataFrame, int]:
     return df.sparkSession.read.schema(df.schema).parquet(path), seen.get["rows"]
 
 
+def materialized(df: DataFrame, name: str, mode: str = "parquet") -> tuple[DataFrame, int]:
+    """Rows kept for later joins, and how many: as files (survive lost executors, compressed), a checkpoint (likewise,
+    not compressed) or persisted (fastest; lost parts are computed again)."""
+    if mode == "parquet":
+        return stored(df, name)
+    if mode == "checkpoint":
+        shared_folder(df.sparkSession)
+        df = df.checkpoint()
+    elif mode == "persist":
+        df = df.persist()
+    else:
+        raise ValueError(mode)
+    return df, df.count()
+
+
 def small(df: DataFrame, rows: int, width: int = 32) -> DataFrame:
     """df with a broadcast hint if its size, rows times width, is within BROADCAST_BYTES."""
     return F.broadcast(df) if rows * width <= BROADCAST_BYTES else df

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tuplescout.functions import ids
-from tuplescout.session import shared_path
+from tuplescout.session import shared_path, small
 from tuplescout.sources.catalogue import CATALOGUE, Property
 
 
@@ -43,6 +43,10 @@ class DataGraph:
         back = t.select(F.col("obj").alias("node"), "prop", F.lit(False).alias("out"), F.col("subj").alias("other"))
         return {"both": forth.unionByName(back), "out": forth, "in": back}[direction]
 
+    def adjacent(self, nodes: DataFrame, rows: int, labels: list[str] | None = None, direction: str = "both") -> DataFrame:
+        """Adjacency rows joined with a frame that has a column `node`, of about so many rows."""
+        return self.adjacency(labels, direction).join(small(nodes, rows), "node")
+
     # statistics ---------------------------------------------------------------------------------------------------
     def prop_stats(self) -> DataFrame:
         """prop, n_edges, n_subj, n_obj, rarity = ln(all edges / edges of the label)."""
@@ -145,6 +149,42 @@ class StoredGraph(DataGraph):
         return (self.table.where(F.col("prop").isin(props)) if props else self.table).select("subj", "prop", "obj")
 
 
+class AdjacencyGraph(StoredGraph):
+    """A stored graph with its adjacency in node buckets: a small frontier reads only the buckets of its nodes."""
+
+    #: Frontiers up to so many nodes come to the driver to name their buckets.
+    NAMED_NODES = 1000
+
+    def __init__(self, spark: SparkSession, table: DataFrame, names: DataFrame, kinds: dict[str, tuple[str, str]], buckets: DataFrame, n: int):
+        super().__init__(spark, table, names, kinds)
+        self.buckets, self.n = buckets, n
+
+    def adjacency(self, props: list[str] | None = None, direction: str = "both") -> DataFrame:
+        rows = self.buckets.where(F.col("prop").isin(props)) if props else self.buckets
+        rows = rows if direction == "both" else rows.where(F.col("out") == (direction == "out"))
+        return rows.select("node", "prop", "out", "other")
+
+    def adjacent(self, nodes: DataFrame, rows: int, labels: list[str] | None = None, direction: str = "both") -> DataFrame:
+        near = self.buckets
+        if rows <= self.NAMED_NODES:
+            wanted = [r[0] for r in nodes.select(_bucket("node", self.n).alias("b")).distinct().collect()]  # at most NAMED_NODES
+            near = near.where(F.col("node_bucket").isin(wanted))
+        kept = AdjacencyGraph(self.spark, self.table, self.names, self.kinds, near, self.n)
+        return kept.adjacency(labels, direction).join(small(nodes, rows), "node")
+
+
+def _bucket(node: str, n: int):
+    return F.pmod(F.xxhash64(node), F.lit(n)).cast("int")
+
+
+def with_adjacency(graph: StoredGraph, path: str, n: int = 64) -> AdjacencyGraph:
+    """Writes the adjacency once, partitioned by node bucket and sorted by node within."""
+    rows = graph.adjacency().withColumn("node_bucket", _bucket("node", n))
+    rows.repartition("node_bucket").sortWithinPartitions("node_bucket", "node").write.mode("overwrite").partitionBy("node_bucket").parquet(f"{path}/adjacency")
+    read = graph.spark.read.schema("node long, prop string, out boolean, other long, node_bucket int").parquet(f"{path}/adjacency")
+    return AdjacencyGraph(graph.spark, graph.table, graph.names, graph.kinds, read, n)
+
+
 def open_graph(spark: SparkSession, path: str, kinds: dict[str, tuple[str, str]]) -> StoredGraph:
     table = spark.read.schema("subj long, obj long, prop string").parquet(f"{path}/triples")
     return StoredGraph(spark, table, spark.read.schema("node long, name string").parquet(f"{path}/names"), kinds)
