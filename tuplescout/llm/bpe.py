@@ -27,7 +27,7 @@ from tuplescout.llm.common import whole_text
 #: Fixed value: how the vocabulary's format splits texts into words.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: A word table holds at most this many words; then it starts anew.
-KNOWN_WORDS = 300_000
+KNOWN_WORDS = 250_000
 
 
 def printable_bytes() -> dict[int, str]:
@@ -155,6 +155,7 @@ class Encoder:
                    hashlib.sha256(decoded.encode()).hexdigest())
 
 
+_encoders: dict[str, Encoder] = {}
 #: Texts are taken in groups of about so many characters.
 GROUP_CHARS = 4 << 20
 
@@ -164,7 +165,10 @@ def encode_digests(docs: DataFrame, vocabulary_path: str) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(vocabulary_path))  # a file of fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(shared.value)
+        # one for all tasks of a Python worker: its table of words doesn't depend on the documents
+        if vocabulary_path not in _encoders:
+            _encoders[vocabulary_path] = Encoder(shared.value)
+        encoder = _encoders[vocabulary_path]
 
         def out(ids: list, texts: list[str]) -> pa.RecordBatch:
             n, a, b = zip(*encoder.digests(texts))
