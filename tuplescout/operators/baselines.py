@@ -54,8 +54,9 @@ def match(graph: DataGraph, pattern: PatternSpec, injective: bool = True) -> Dat
     """Distinct bindings of the pattern's answer variables, by name."""
     intent = pattern.intent(graph)
     df = Evaluator(graph, intent, injective=injective, reuse=False).answers(intent.full)
-    df = df.withColumnsRenamed({f"a{i}": n for i, n in enumerate(pattern.names[: pattern.arity])})
-    return graph.named(df, *pattern.names[: pattern.arity])
+    answer = pattern.names[: pattern.arity]
+    df = df.withColumnsRenamed({f"a{i}": n for i, n in enumerate(answer)})
+    return graph.named(df, *answer, kinds=dict(zip(answer, intent.kinds)))
 
 
 def neighbour_jaccard(graph: DataGraph, node: str, props: list[str], k: int = 10) -> DataFrame:

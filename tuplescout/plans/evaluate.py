@@ -47,6 +47,9 @@ class Evaluator:
         """Kind of the nodes that a variable can bind, from the labels at it."""
         return self._kinds.get(var) or self.intent.kind(var)
 
+    def answer_kinds(self) -> dict[str, str]:
+        return {f"a{v}": self.kind(v) for v in range(self.intent.arity)}
+
     def private(self, var: int) -> bool:
         """No other variable is of the same kind."""
         return sum(self.kind(v) == self.kind(var) for v in range(len(self.intent.nodes))) == 1

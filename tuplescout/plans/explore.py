@@ -121,7 +121,7 @@ def _fetch(graph: DataGraph, evaluator: Evaluator, mask: int, k: int, held: dict
     That is enough: an answer left out has k others with its score or more, and an earlier name, ahead of it."""
     arity = evaluator.intent.arity
     columns = [f"a{i}" for i in range(arity)]
-    answers = graph.named(evaluator.answers(mask), *columns)
+    answers = graph.named(evaluator.answers(mask), *columns, kinds=evaluator.answer_kinds())
     best = sorted(held, key=lambda a: (-held[a][0], a))[:k]
     ahead = answers.limit(0)
     if best:
@@ -138,7 +138,7 @@ def exhaustive_answers(graph: DataGraph, intent: IntentGraph, **options) -> Data
     parts = [evaluator.answers(m).withColumns({"score": F.lit(float(lattice.score(m))), "mask": F.lit(m).cast("long")}) for m in lattice.patterns()]
     columns = [f"a{i}" for i in range(intent.arity)]
     best = reduce(DataFrame.unionByName, parts).groupBy(*columns).agg(F.max(F.struct("score", "mask")).alias("b"))
-    return graph.named(best.select(*columns, "b.score", "b.mask"), *columns)
+    return graph.named(best.select(*columns, "b.score", "b.mask"), *columns, kinds=evaluator.answer_kinds())
 
 
 def exhaustive(graph: DataGraph, intent: IntentGraph, k: int = 20, keep_examples: bool = False, **options) -> Ranking:
@@ -178,7 +178,8 @@ def breadth_first(graph: DataGraph, intent: IntentGraph, k: int = 20, **options)
 def exact_match(graph: DataGraph, intent: IntentGraph, **options) -> DataFrame:
     """Baseline: the structured query a user would write, i.e. only the whole intent."""
     columns = [f"a{i}" for i in range(intent.arity)]
-    return graph.named(Evaluator(graph, intent, reuse=False, **options).answers(intent.full), *columns)
+    evaluator = Evaluator(graph, intent, reuse=False, **options)
+    return graph.named(evaluator.answers(intent.full), *columns, kinds=evaluator.answer_kinds())
 
 
 def witnesses(ranking: Ranking, ranks: list[int] | None = None, every: bool = False, **options) -> DataFrame:
@@ -202,7 +203,7 @@ def witnesses(ranking: Ranking, ranks: list[int] | None = None, every: bool = Fa
             df = df.join(evaluator._edge(i), shared).select("rank", *_all(df, intent, i))
             bound |= {intent.edges[i].subj, intent.edges[i].obj}
         df = _distinct_nodes(df, evaluator, vars_)
-        df = graph.named(df.select("rank", *vars_), *vars_)
+        df = graph.named(df.select("rank", *vars_), *vars_, kinds={v: evaluator.kind(int(v[1:])) for v in vars_})
         first = df.groupBy("rank").agg(F.min(F.struct(*vars_)).alias("b")).select("rank", F.lit(1).alias("no"), "b.*") if not every else df.select("rank", F.row_number().over(_by(vars_)).alias("no"), *vars_)
         edges = [F.struct(F.col(f"v{e.subj}").alias("subj"), F.lit(e.prop).alias("prop"), F.col(f"v{e.obj}").alias("obj"), F.lit(float(e.weight)).alias("weight")) for i, e in enumerate(intent.edges) if mask >> i & 1]
         parts.append(first.select("rank", "no", F.inline(F.array(*edges))))

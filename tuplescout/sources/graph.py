@@ -74,9 +74,12 @@ class DataGraph:
         return self.adjacency().groupBy("node").agg(F.count_if(~F.col("out")).alias("n_in"), F.count_if(F.col("out")).alias("n_out"))
 
     # names --------------------------------------------------------------------------------------------------------
-    def named(self, df: DataFrame, *columns: str) -> DataFrame:
-        """Replaces id columns by names, with a join only where an id of a text kind may stand."""
+    def named(self, df: DataFrame, *columns: str, kinds: dict[str, str] | None = None) -> DataFrame:
+        """Replaces id columns by names. A column that is known to hold a kind with numeric keys needs no join."""
         for c in columns:
+            if (kinds or {}).get(c) in ids.NUMERIC:
+                df = df.withColumn(c, ids.name_of(F.col(c), F.lit(None).cast("string")))
+                continue
             d = self.names.select(F.col("node").alias("__n"), F.col("name").alias("__t"))
             df = df.join(d, (F.col(c) == F.col("__n")) & (ids.code_of(F.col(c)) > len(ids.NUMERIC)), "left")
             df = df.withColumn(c, ids.name_of(F.col(c), F.col("__t"))).drop("__n", "__t")
