@@ -4,6 +4,7 @@ from pyspark.sql import functions as F
 from tuplescout.functions import udfs
 from tuplescout.operators import assist, measures
 from tuplescout.operators.surroundings import around, discover, drop_bystanders, hops, keep_connected, weigh
+from tuplescout.plans.explore import witnesses
 from tuplescout.sources import readers
 from tuplescout.sources.graph import DataGraph, graph_of, read_property, write_vertical
 from tuplescout.workloads.intents import discovered, example, fixed, scenario, search, viewing
@@ -186,3 +187,11 @@ def test_plan_facts(spark, sf):
     g = graph_of(spark, sf)
     facts = measures.plan_facts(g.edges("placed_by").groupBy("obj").count())
     assert facts["exchanges"] == 1 and facts["python"] == facts["nested_loop"] == 0
+
+
+def test_witness_shows_the_weights_of_its_own_edges(spark, sf):
+    r = fixed("W-KEY", spark, sf, 3, keep_examples=True)
+    at = 1 + [a for a, _, _ in r.rows].index(tuple(example(sf, "W-KEY"))) if tuple(example(sf, "W-KEY")) in [a for a, _, _ in r.rows] else None
+    rows = witnesses(r, own=True).collect()
+    assert all(x.own_weight > 0 for x in rows)
+    assert all(x.own_weight == pytest.approx(x.weight) for x in rows if x.rank == at)

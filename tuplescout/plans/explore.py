@@ -5,6 +5,7 @@ from __future__ import annotations
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 from functools import reduce
+from math import log
 from time import perf_counter
 
 from pyspark.sql import DataFrame
@@ -182,10 +183,11 @@ def exact_match(graph: DataGraph, intent: IntentGraph, **options) -> DataFrame:
     return graph.named(evaluator.answers(intent.full), *columns, kinds=evaluator.answer_kinds())
 
 
-def witnesses(ranking: Ranking, ranks: list[int] | None = None, every: bool = False, **options) -> DataFrame:
-    """rank, subj, prop, obj, weight: the matching sub-graph of each answer.
+def witnesses(ranking: Ranking, ranks: list[int] | None = None, every: bool = False, own: bool = False, **options) -> DataFrame:
+    """rank, subj, prop, obj, weight: the matching sub-graph of each answer, with the intent's weights.
 
-    Of several bindings of its best pattern the first by names is shown, or with every=True all, numbered."""
+    Of several bindings of its best pattern the first by names is shown, or with every=True all, numbered. own adds the
+    weight that each matching edge has itself, with its depth in the pattern."""
     graph, intent = ranking.graph, ranking.intent
     wanted = [(r, a, m) for r, (a, _, m) in enumerate(ranking.rows, 1) if ranks is None or r in ranks]
     parts = []
@@ -203,14 +205,43 @@ def witnesses(ranking: Ranking, ranks: list[int] | None = None, every: bool = Fa
             df = df.join(evaluator._edge(i), shared).select("rank", *_all(df, intent, i))
             bound |= {intent.edges[i].subj, intent.edges[i].obj}
         df = _distinct_nodes(df, evaluator, vars_)
-        df = graph.named(df.select("rank", *vars_), *vars_, kinds={v: evaluator.kind(int(v[1:])) for v in vars_})
-        first = df.groupBy("rank").agg(F.min(F.struct(*vars_)).alias("b")).select("rank", F.lit(1).alias("no"), "b.*") if not every else df.select("rank", F.row_number().over(_by(vars_)).alias("no"), *vars_)
-        edges = [F.struct(F.col(f"v{e.subj}").alias("subj"), F.lit(e.prop).alias("prop"), F.col(f"v{e.obj}").alias("obj"), F.lit(float(e.weight)).alias("weight")) for i, e in enumerate(intent.edges) if mask >> i & 1]
+        names = [f"n{v}" for v in vars_]
+        df = graph.named(df.select("rank", *vars_, *[F.col(v).alias(n) for v, n in zip(vars_, names)]), *names, kinds={f"n{v}": evaluator.kind(int(v[1:])) for v in vars_})
+        first = df.groupBy("rank").agg(F.min(F.struct(*names, *vars_)).alias("b")).select("rank", F.lit(1).alias("no"), "b.*") if not every else df.withColumn("no", F.row_number().over(_by(names)))
+        near = _depths(intent, mask)
+        edges = [F.struct(F.col(f"nv{e.subj}").alias("subj"), F.lit(e.prop).alias("prop"), F.col(f"nv{e.obj}").alias("obj"), F.lit(float(e.weight)).alias("weight"),
+                          F.col(f"v{e.subj}").alias("s"), F.col(f"v{e.obj}").alias("o"), F.lit(near[i]).alias("depth")) for i, e in enumerate(intent.edges) if mask >> i & 1]
         parts.append(first.select("rank", "no", F.inline(F.array(*edges))))
     out = reduce(DataFrame.unionByName, parts)
+    if own:
+        out = _own_weights(graph, out)
+    out = out.drop("s", "o", "depth")
     return out if every else out.drop("no")
 
 
+def _depths(intent: IntentGraph, mask: int) -> dict[int, int]:
+    """1 + hops to the nearest entity, for each edge of the pattern."""
+    hops = {v: 0 for v in range(intent.arity)}
+    used = [i for i in range(len(intent.edges)) if mask >> i & 1]
+    for _ in used:
+        for i in used:
+            e = intent.edges[i]
+            for a, b in ((e.subj, e.obj), (e.obj, e.subj)):
+                if a in hops and hops[a] + 1 < hops.get(b, 1 << 20):
+                    hops[b] = hops[a] + 1
+    return {i: 1 + min(hops[intent.edges[i].subj], hops[intent.edges[i].obj]) for i in used}
+
+
+def _own_weights(graph: DataGraph, edges: DataFrame) -> DataFrame:
+    counts = graph.counts()
+    total = sum(counts.values())
+    rarity = graph.spark.createDataFrame([(p, log(total / n)) for p, n in counts.items() if n], "prop string, rarity double")
+    outs = graph.out_counts(edges.select("prop", F.col("s").alias("subj")).distinct()).toDF("prop", "s", "n_out")
+    ins = graph.in_counts(edges.select("prop", F.col("o").alias("obj")).distinct()).toDF("prop", "o", "n_in")
+    e = edges.join(F.broadcast(rarity), "prop").join(outs, ["prop", "s"]).join(ins, ["prop", "o"])
+    return e.withColumn("own_weight", F.col("rarity") / ((F.col("n_out") + F.col("n_in") - 1) * F.col("depth") * F.col("depth"))).drop("rarity", "n_out", "n_in")
+
+
 def _by(columns: list[str]):
     from pyspark.sql import Window
 
