@@ -34,7 +34,7 @@ class Spans:
         n = codes.size
         if Spans.up.size < n + 1:
             with np.errstate(over="ignore"):
-                size = max(1 << 20, n + 1)
+                size = max(1 << 20, 1 << (n + 1).bit_length())
                 Spans.up = np.cumprod(np.concatenate([np.ones(1, U), np.full(size, BASE, U)]), dtype=U)
                 Spans.down = np.cumprod(np.concatenate([np.ones(1, U), np.full(size, BASE_INVERSE, U)]), dtype=U)
         self.sums = np.zeros(n + 1, U)

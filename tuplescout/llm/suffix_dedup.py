@@ -35,8 +35,8 @@ LENGTH, GRAM = 200, 64
 SHALLOW = 32
 MOST_STRIPS, BLOCK = 2048, 16
 #: Suffixes sorted at once.
-SORTED = 1 << 20
-SEGMENT = 4 << 20
+SORTED = 1 << 19
+SEGMENT = 1 << 20
 
 
 # --- anchors and strips ------------------------------------------------------------------------------------------
