@@ -46,7 +46,7 @@ def main() -> None:
     for mode in ("exact", "fused"):
         facts[f"hub_{mode}"] = timed(f"hub_{mode}", lambda mode=mode: hub(spark, sf_dir, mode))
     total = sum(times.values())
-    print(json.dumps({"metric": "headline searches", "value": round(total, 3), "unit": "sec", "queries": times, "sf": os.path.basename(sf_dir.rstrip("/")).removeprefix("sf"), "facts": facts}))
+    print(json.dumps({"metric": "headline searches", "value": round(total, 3), "unit": "sec", "queries": times, "sf": float(name) if (name := os.path.basename(sf_dir.rstrip("/")).removeprefix("sf")).replace(".", "").isdigit() else name, "facts": facts}))
 
 
 if __name__ == "__main__":

@@ -10,11 +10,11 @@ from pyspark.sql import functions as F
 from tuplescout.operators import assist, baselines, measures
 from tuplescout.operators.surroundings import around, drop_bystanders, flagged, weigh
 from tuplescout.plans.evaluate import Evaluator
-from tuplescout.plans.explore import exact_match, exhaustive_answers, witnesses
+from tuplescout.plans.explore import best_first, exact_match, exhaustive_answers, witnesses
 from tuplescout.plans.lattice import RelaxationLattice
 from tuplescout.sources.graph import graph_of
 from tuplescout.workloads import oracles as O
-from tuplescout.workloads.intents import EXAMPLES, SHAPES, discovered, example, fixed, fixed_intent, scenario, viewing
+from tuplescout.workloads.intents import EXAMPLES, SHAPES, discovered, example, fixed, fixed_intent, hub, scenario, viewing
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -384,3 +384,23 @@ def stored_rows_key(spark: SparkSession, sf_dir: str) -> DataFrame:
     lattice = RelaxationLattice(fixed_intent(g, example(sf_dir, "W-KEY"), "W-KEY"))
     e = Evaluator(g, lattice.intent)
     return spark.createDataFrame([(m, e.evaluate(m)) for m in lattice.patterns()], "mask long, n_rows long")
+
+
+@query()
+def hub_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges around W-PS at two hops before and after removal, for each way of removing."""
+    return spark.createDataFrame([(mode, *hub(spark, sf_dir, mode)) for mode in ("exact", "fused", "none")], "mode string, before long, after long")
+
+
+@query()
+def search_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Patterns of each fixed intent's lattice, and how many a search for ten answers evaluates with each bound and tie rule."""
+    rows = []
+    g = graph_of(spark, sf_dir)
+    for w in ("W-TRADE", "W-KEY"):
+        intent = fixed_intent(g, example(sf_dir, w), w)
+        for bound in ("open", "literal"):
+            for tie in ("deep", "shallow"):
+                r = best_first(g, intent, 10, bound=bound, tie=tie)
+                rows.append((w, bound, tie, len(RelaxationLattice(intent).patterns()), r.stats["evaluated"], r.stats["rows_stored"]))
+    return spark.createDataFrame(rows, "workload string, bound string, tie string, patterns long, evaluated long, rows_stored long")
