@@ -12,12 +12,14 @@ The vocabulary file is a parameter: its content is read where the job starts and
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import heapq
 import json
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -41,74 +43,93 @@ def printable_bytes() -> dict[int, str]:
 
 @dataclass
 class Vocabulary:
-    """ids of single bytes, merges by pair of ids as (rank, id), bytes of each id, and special strings."""
+    """ids of single bytes, the merge of each rank as (left, right, made), bytes of each id, and special strings.
 
-    single: list[int]
-    merges: dict[tuple[int, int], tuple[int, int]]
+    A pair of ids is one number: left << 16 | right."""
+
+    single: np.ndarray
+    merges: list[tuple[int, int, int]]
     spelled: dict[int, bytes]
     special: dict[str, int] = field(default_factory=dict)
 
+    def __post_init__(self):
+        self.rank_of = {a << 16 | b: r for r, (a, b, _) in enumerate(self.merges)}
+        self.pairs = np.array(sorted(self.rank_of), np.int64)
+        self.ranks = np.array([self.rank_of[p] for p in self.pairs.tolist()], np.int64)
+        self.written = {i: str(i) for i in self.spelled}
+
     @classmethod
     def load(cls, path: str) -> Vocabulary:
         with open(path, encoding="utf-8") as f:
             file = json.load(f)
         ids, as_char = file["model"]["vocab"], printable_bytes()
+        if max(ids.values()) >= 1 << 16:
+            raise ValueError("ids must fit into 16 bits")
         as_byte = {c: b for b, c in as_char.items()}
         pairs = [m.split(" ") if isinstance(m, str) else m for m in file["model"]["merges"]]
         special = {t["content"]: t["id"] for t in file.get("added_tokens", [])}
         spelled = {i: bytes(as_byte[c] for c in t) for t, i in ids.items() if t not in special}
         spelled |= {i: t.encode() for t, i in special.items()}
-        return cls([ids[as_char[b]] for b in range(256)], {(ids[a], ids[b]): (r, ids[a + b]) for r, (a, b) in enumerate(pairs)}, spelled, special)
+        return cls(np.array([ids[as_char[b]] for b in range(256)], np.int64), [(ids[a], ids[b], ids[a + b]) for a, b in pairs], spelled, special)
+
+    def _index(self, symbols: np.ndarray, last: np.ndarray) -> dict[int, list[int]]:
+        """Positions of each pair that has a merge, by rank; `last` are the words' last symbols."""
+        code = symbols[:-1] << 16 | symbols[1:]
+        at = np.minimum(np.searchsorted(self.pairs, code), self.pairs.size - 1)
+        hit = self.pairs[at] == code
+        hit[last[last < code.size]] = False
+        place = np.flatnonzero(hit)
+        rank = self.ranks[at[place]]
+        order = np.argsort(rank, kind="stable")
+        found, first = np.unique(rank[order], return_index=True)
+        places, edges = place[order].tolist(), [*first.tolist(), place.size]
+        return {r: places[x:y] for r, x, y in zip(found.tolist(), edges, edges[1:])}
 
     def encode_words(self, words: list[bytes]) -> list[list[int]]:
         """Ids of each word, all words merged together over one pair occurrence index."""
-        symbol: list[int] = []
-        ends: list[int] = []
-        for w in words:
-            symbol.extend(map(self.single.__getitem__, w))
-            ends.append(len(symbol))
-        n = len(symbol)
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        at = 0
-        for end in ends:  # a word's first and last symbols have no neighbour beyond
-            if end > at:
-                before[at], after[end - 1] = -1, -1
-            at = end
-        where: dict[tuple[int, int], list[int]] = {}
-        for i in range(n):
-            if after[i] >= 0 and (pair := (symbol[i], symbol[i + 1])) in self.merges:
-                where.setdefault(pair, []).append(i)
-        active = [(self.merges[p][0], p) for p in where]
-        heapq.heapify(active)
+        lens = np.fromiter(map(len, words), np.int64, len(words))
+        ends = np.cumsum(lens)
+        symbols = self.single[np.frombuffer(b"".join(words), np.uint8)]
+        n = symbols.size
+        if not n:
+            return [[] for _ in words]
+        last, first = ends[lens > 0] - 1, (ends - lens)[lens > 0]
+        after, before = np.arange(1, n + 1), np.arange(-1, n - 1)
+        after[last], before[first] = -1, -1  # no neighbour beyond a word
+        where = self._index(symbols, last)
+        symbol, after, before = symbols.tolist(), after.tolist(), before.tolist()
+        active = sorted(where)  # a sorted list is a heap
+        rank_of = self.rank_of.get
         while active:
-            pair = heapq.heappop(active)[1]
-            a, b = pair
-            made = self.merges[pair][1]
-            touched: dict[tuple[int, int], list[int]] = {}
-            for i in sorted(where.pop(pair)):
+            rank = heapq.heappop(active)
+            a, b, made = self.merges[rank]
+            places = where.pop(rank)
+            places.sort()
+            for i in places:
                 j = after[i]
-                if symbol[i] != a or j < 0 or symbol[j] != b:
+                if j < 0 or symbol[i] != a or symbol[j] != b:
                     continue  # a merge has changed this place
                 symbol[i], symbol[j] = made, -1
-                k, h = after[j], before[i]
-                after[i] = k
+                k = after[i] = after[j]
                 if k >= 0:
                     before[k] = i
-                    if (p := (made, symbol[k])) in self.merges:
-                        touched.setdefault(p, []).append(i)
-                if h >= 0 and (p := (symbol[h], made)) in self.merges:
-                    touched.setdefault(p, []).append(h)
-            for p, places in touched.items():
-                if p in where:
-                    where[p] += places
-                else:
-                    where[p] = places
-                    heapq.heappush(active, (self.merges[p][0], p))
-        out, at = [], 0
-        for end in ends:
-            out.append([s for s in symbol[at:end] if s >= 0])
-            at = end
-        return out
+                    if (r := rank_of(made << 16 | symbol[k])) is not None:
+                        if r in where:
+                            where[r].append(i)
+                        else:
+                            where[r] = [i]
+                            heapq.heappush(active, r)
+                if (h := before[i]) >= 0 and (r := rank_of(symbol[h] << 16 | made)) is not None:
+                    if r in where:
+                        where[r].append(h)
+                    else:
+                        where[r] = [h]
+                        heapq.heappush(active, r)
+        left = np.array(symbol)
+        kept = left >= 0
+        upto = np.concatenate([[0], np.cumsum(kept)])
+        ids = left[kept].tolist()
+        return [ids[x:y] for x, y in zip(upto[ends - lens].tolist(), upto[ends].tolist())]
 
     def decode(self, ids: list[int]) -> str:
         return b"".join(map(self.spelled.__getitem__, ids)).decode("utf-8", "replace")
@@ -128,10 +149,11 @@ class Encoder:
         return self.words(text)
 
     def learn(self, words: list[str]) -> None:
+        written, spelled = self.v.written.__getitem__, self.v.spelled.__getitem__
         special = {w: [self.v.special[w]] for w in words if w in self.v.special}
         plain = [w for w in words if w not in special]
         for w, ids in [*special.items(), *zip(plain, self.v.encode_words([w.encode() for w in plain]))]:
-            self.known[w] = (",".join(map(str, ids)), len(ids), b"".join(map(self.v.spelled.__getitem__, ids)))
+            self.known[w] = (",".join(map(written, ids)), len(ids), b"".join(map(spelled, ids)))
 
     def encode(self, text: str) -> list[int]:
         words = self.split(text)
@@ -175,17 +197,21 @@ def encode_digests(docs: DataFrame, vocabulary_path: str) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(a), pa.array(b)],
                                               names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-        ids, texts, held = [], [], 0
-        for batch in batches:
-            for i, t in zip(batch.column("doc_id"), batch.column("text")):
-                ids.append(i.as_py())
-                texts.append(t.as_py())
-                held += len(texts[-1])
-                if held > GROUP_CHARS:
-                    yield out(ids, texts)
-                    ids, texts, held = [], [], 0
-        if ids:
-            yield out(ids, texts)
+        gc.disable()  # words and ids make many small objects and no cycles
+        try:
+            ids, texts, held = [], [], 0
+            for batch in batches:
+                for i, t in zip(batch.column("doc_id"), batch.column("text")):
+                    ids.append(i.as_py())
+                    texts.append(t.as_py())
+                    held += len(texts[-1])
+                    if held > GROUP_CHARS:
+                        yield out(ids, texts)
+                        ids, texts, held = [], [], 0
+            if ids:
+                yield out(ids, texts)
+        finally:
+            gc.enable()
 
     return docs.select("doc_id", whole_text().alias("text")).mapInArrow(
         run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
