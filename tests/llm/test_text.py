@@ -150,6 +150,22 @@ def test_fingerprints(spark):
     assert fingerprints.fingerprint(frame(spark, rows[:1])).first().near_next == 1.0
 
 
+def test_fingerprints_have_all_samples(spark):
+    rows = fingerprints.fingerprint(frame(spark)).collect()
+    prints = [p for r in rows for p in (r.fingerprint, r.edited_fingerprint) if p != "-"]
+    assert prints and {len(p) for p in prints} == {4 * 64}
+    assert all((r.near_edited * 64).is_integer() and (r.near_next * 64).is_integer() for r in rows)
+
+
+def test_shared_terms_are_looked_at_once():
+    s, alone = fingerprints.Sampler(), fingerprints.Sampler()
+    texts = ["", "a b a c", "a b c", "d e", *(" ".join(f"t{x % 7}" for x in range(n)) for n in (5, 90, 700))]
+    for a in texts:
+        for b in texts:
+            got = [fingerprints.written(c) for c in s.both(a, b)]
+            assert got == [fingerprints.written(alone.codes(x)) for x in (a, b)]
+
+
 def test_sampler_is_unbiased():
     rng = np.random.default_rng(7)
     s = fingerprints.Sampler(256)

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from tuplescout.llm.arrays import U, mixed
 from tuplescout.llm.common import whole_text
 
-SAMPLES = 48
+SAMPLES = 64
 KNOWN = 150_000
 ROWS_A_RANGE = 1000
 MOST_RANGES = 10_000
@@ -38,7 +38,7 @@ class Sampler:
     def __init__(self, samples: int = SAMPLES):
         self.k = samples
         self.steps = mixed(np.arange(1, samples * 2 + 1, dtype=U) * U(0x9E3779B97F4A7C15)).reshape(2, samples)
-        self.row: dict[tuple[str, int], int] = {}
+        self.row: dict[str | tuple[str, int], int] = {}
         self.table = np.zeros((1024, samples), U)
 
     def values(self, terms: list[tuple[str, int]]) -> np.ndarray:
@@ -50,7 +50,7 @@ class Sampler:
             x *= U(0x94D049BB133111EB)
             x ^= x >> U(32)
         fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 0] << U(8) ^ x[:, 1])
-        u1, u2, u3, u4, u5 = (((v & U(0xFFFFFF)).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
+        u1, u2, u3, u4, u5 = (((v.astype(np.uint32) & np.uint32(0xFFFFFF)).view(np.int32).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
         r, ln_c = -np.log(u1 * u2), np.log(-np.log(u3 * u4))
         ln_w = np.log(np.fromiter((w for _, w in terms), np.float32, len(terms)))[:, None]
         t = np.floor(ln_w / r + u5)
@@ -60,31 +60,47 @@ class Sampler:
             name = mixed(h[:, None] + t.astype(np.int64).view(U) * U(0xD1342543DE82EF95)) >> U(48)
         return ordered << U(16) | name
 
-    def learn(self, terms: list[tuple[str, int]]) -> None:
-        for a in range(0, len(terms), 512):
-            part = terms[a : a + 512]
+    def learn(self, keys: list[str | tuple[str, int]]) -> None:
+        for a in range(0, len(keys), 512):
+            part = keys[a : a + 512]
             n = len(self.row)
             while n + len(part) > len(self.table):
                 self.table = np.concatenate([self.table, np.zeros_like(self.table)])
-            self.table[n : n + len(part)] = self.values(part)
+            self.table[n : n + len(part)] = self.values([(x, 1) if isinstance(x, str) else x for x in part])
             self.row.update(zip(part, range(n, n + len(part))))
 
-    def codes(self, text: str) -> np.ndarray | None:
-        terms = Counter(text.split())
-        if not terms:
-            return None
+    def rows_of(self, *texts: str) -> list[set[int]]:
+        """For each text the table's rows of its terms; one call's rows belong to one state of the table."""
         if len(self.row) > KNOWN:
             self.row, self.table = {}, np.zeros((1024, self.k), U)
-        items = list(terms.items())
-        found = list(map(self.row.get, items))
-        if None in found:
-            self.learn([x for x, r in zip(items, found) if r is None])
-            found = list(map(self.row.get, items))
-        at = np.array(found)
-        best = self.table[at[:512]].min(0)
-        for a in range(512, at.size, 512):
-            np.minimum(best, self.table[at[a : a + 512]].min(0), out=best)
-        return best.astype(np.uint16)
+        out = []
+        for text in texts:
+            # a term that occurs once is its own key: no tuple to make and to hash
+            keys = [t if w == 1 else (t, w) for t, w in Counter(text.split()).items()]
+            found = list(map(self.row.get, keys))
+            if None in found:
+                self.learn([x for x, r in zip(keys, found) if r is None])
+                found = list(map(self.row.get, keys))
+            out.append(set(found))
+        return out
+
+    def least(self, rows: set[int]) -> np.ndarray:
+        """Per sample the smallest value of the rows; above all values where there are none."""
+        at, best = np.fromiter(rows, np.intp, len(rows)), np.full(self.k, U(2**64 - 1))
+        for a in range(0, at.size, 256):
+            np.minimum(best, self.table.take(at[a : a + 256], 0).min(0), out=best)
+        return best
+
+    def codes(self, text: str) -> np.ndarray | None:
+        rows, = self.rows_of(text)
+        return self.least(rows).astype(np.uint16) if rows else None
+
+    def both(self, text: str, other: str) -> tuple[np.ndarray | None, np.ndarray | None]:
+        """codes of two texts; the terms that they share with equal weights are looked at once."""
+        a, b = self.rows_of(text, other)
+        shared = self.least(a & b)
+        x, y = (np.minimum(shared, self.least(rows)).astype(np.uint16) for rows in (a - b, b - a))
+        return x if a else None, y if b else None
 
 
 def written(codes: np.ndarray | None) -> str:
@@ -118,23 +134,28 @@ def shared_sampler() -> Sampler:
 def _stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     sampler = shared_sampler()
     names = [c.split()[0] for c in OUT.split(", ")]
-    held = None  # the row that waits for its next one: part, ahead, doc_id, text, codes
+    held = None  # the row that waits for its next one: part, ahead, doc_id, text
+    waits = None  # the result before held's, which lacks near_next, and its codes
 
     def rows() -> Iterator[tuple]:
-        nonlocal held
+        nonlocal held, waits
         for batch in batches:
             for part, ahead, doc_id, text in zip(*(batch.column(c) for c in ("part", "ahead", "doc_id", "text"))):
                 part, ahead = part.as_py(), ahead.as_py()
                 if ahead and (held is None or held[0] != part or held[1]):
                     continue  # only the first row at a bound is the next one of the range before
                 text = text.as_py()
-                codes = sampler.codes(text)
                 if held is not None and held[0] == part and not held[1]:
-                    _, _, i, t, c = held
+                    _, _, i, t = held
                     e = edited(t, text)
-                    x = sampler.codes(e)
-                    yield i, len(t), hashlib.sha256(e.encode()).hexdigest(), written(c), written(x), likeness(c, x), likeness(c, codes)
-                held = (part, ahead, doc_id.as_py(), text, codes)
+                    c, x = sampler.both(t, e)
+                    if waits is not None:
+                        yield *waits[0], likeness(waits[1], c)
+                    waits = (i, len(t), hashlib.sha256(e.encode()).hexdigest(), written(c), written(x), likeness(c, x)), c
+                    if ahead:  # ends each range
+                        yield *waits[0], likeness(c, sampler.codes(text))
+                        waits = None
+                held = (part, ahead, doc_id.as_py(), text)
 
     out = []
     for row in rows():
