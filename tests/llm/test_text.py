@@ -127,6 +127,28 @@ def test_licences(spark):
         assert len(set(lacking)) < licences.LEAST / (2 - licences.LEAST) * len(grams)
 
 
+def test_licences_by_sets_of_bigrams(spark):
+    names = sorted(licences.TEMPLATES)
+    whole = licences.TEMPLATES["apache-2.0-notice"]
+    words = whole.split(" ")
+    for i in (10, 24, 38, 52, 66):
+        words[i] = f"changed{i}"
+    edited = " ".join(words)
+    a, b = (licences.bigrams_of(t) for t in (edited, whole))
+    common = len(set(a) & set(b))
+    dice = 2 * common / (len(set(a)) + len(set(b)))
+    assert dice >= licences.LEAST > 2 * common / (len(a) + len(b))
+    rows = [*enumerate(licences.TEMPLATES[n] for n in names), (100, edited), (101, " ".join([licences.TEMPLATES["mpl-2.0"]] * 30))]
+    got = {r.doc_id: (r.licence, r.dice) for r in licences.licence_scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [got[k] for k in range(len(names))] == [(n, 1.0) for n in names]
+    assert got[100] == ("apache-2.0-notice", round(dice, 6))
+    assert got[101][0] == "mpl-2.0" and got[101][1] > 0.95
+    con = duckdb.connect()
+    con.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR)")
+    con.executemany("INSERT INTO documents VALUES (?, ?)", rows)
+    assert got == {r[0]: r[1:3] for r in con.sql(licences.oracle()).fetchall()}
+
+
 def generalised_jaccard(a, b):
     a, b = Counter(a.split()), Counter(b.split())
     union = sum((a | b).values())

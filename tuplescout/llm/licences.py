@@ -1,11 +1,12 @@
 """Licence scan: normalised text against licence templates by the Dice coefficient of word bigrams.
 
 Units are the whole text of a document and each of its lines. A unit is lower-cased and everything but ASCII letters
-and digits separates words. With a and b bigrams (repeats counted) in unit and template, of which c distinct ones are
-in both, Dice is 2 c / (a + b). Size bounds prune first: c is at most min(a, b), so a template is compared only if b
-lies between a T / (2 - T) and a (2 - T) / T; and since c must reach b T / (2 - T), a unit must hold one of a few
-telling words that cover more of each template's bigrams than may be missing. Most units end at that test and are
-never split into words. DataFrame functions only; the templates are literals of the plan.
+and digits separates words. With a and b distinct bigrams in unit and template, c of them in both, Dice is
+2 c / (a + b). Size bounds prune first: c is at most min(a, b), so a template is compared only if b lies between
+a T / (2 - T) and a (2 - T) / T; and since c must reach b T / (2 - T), a unit must hold one of a few telling words that
+cover more of each template's distinct bigrams than may be missing. Most units end at that test and are never split
+into words. Repeats make a unit longer but not its set, so there is no upper bound by words. DataFrame functions only;
+the templates are literals of the plan.
 
 Null and empty texts match nothing; every row gives a result row; repeated rows give one each; of equal scores the
 template first by name wins, then the whole text before lines and earlier lines before later ones; an empty table gives
@@ -57,10 +58,10 @@ def telling_words(templates: dict[str, str], least: float) -> list[str]:
     """Words, long ones first, so that each template has more bigrams with one of them than a match may lack."""
     chosen: list[str] = []
     for text in templates.values():
-        grams = bigrams_of(text)
+        grams = set(bigrams_of(text))
         for w in sorted(set(words_of(text)), key=lambda w: (w not in chosen, w in COMMON, -len(w), w)):
             covered = {g for g in grams if set(g.split(" ")) & set(chosen)}
-            if len(set(grams)) - len(covered) < least / (2 - least) * len(grams) - 1e-9:
+            if len(grams) - len(covered) < least / (2 - least) * len(grams) - 1e-9:
                 break
             chosen += [w] * (w not in chosen)
     return sorted(set(chosen))
@@ -73,7 +74,7 @@ def _words(c: Column) -> Column:
 
 def licence_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, least: float = LEAST) -> DataFrame:
     """doc_id, licence (null: none), dice (of the best unit, 0.0 if none reaches `least`), unit (0: whole text, k: line k)."""
-    known = {n: bigrams_of(t) for n, t in sorted(templates.items())}
+    known = {n: list(dict.fromkeys(bigrams_of(t))) for n, t in sorted(templates.items())}
     rows = docs.select("doc_id", whole_text().alias("text"), F.monotonically_increasing_id().alias("uid"))
     lines = F.split("text", "\n")
     units = F.when(F.size(lines) > 1, F.concat(F.array("text"), lines)).otherwise(F.array("text"))
@@ -81,11 +82,11 @@ def licence_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, least:
     split = rows.where(F.col("text").rlike(telling)).select("uid", F.posexplode(units).alias("unit", "part")).where(F.col("part").rlike(telling))
     split = split.select("uid", "unit", _words(F.col("part")).alias("words"))
     n = F.greatest(F.size("words") - 1, F.lit(0))
-    fits = lambda k: (n * least <= k * (2 - least)) & (k * least <= n * (2 - least))
-    split = split.where(n.between(min(map(len, known.values())) * least / (2 - least) - 1, max(map(len, known.values())) * (2 - least) / least + 1))
+    split = split.where(n * (2 - least) >= min(map(len, known.values())) * least)
     pairs = F.array_distinct(F.zip_with(F.slice("words", 1, n), F.slice("words", 2, n), lambda a, b: F.concat_ws(" ", a, b)))
-    split = split.select("uid", "unit", n.alias("n"), pairs.alias("grams"))
+    split = split.select("uid", "unit", pairs.alias("grams")).select("uid", "unit", "grams", F.size("grams").alias("n"))
     n = F.col("n")
+    fits = lambda k: (n * least <= k * (2 - least)) & (k * least <= n * (2 - least))
     scores = [F.when(fits(len(b)), F.struct((F.lit(2.0) * F.size(F.array_intersect("grams", F.array(*map(F.lit, b)))) / (n + len(b))).alias("dice"), F.lit(-k).alias("rank")))
               for k, b in enumerate(known.values())]
     scored = split.select("uid", "unit", F.greatest(*scores).alias("s")).where(F.col("s.dice") >= least)
@@ -102,12 +103,12 @@ def oracle(templates: dict[str, str] = TEMPLATES, least: float = LEAST) -> str:
     words = "list_filter(string_split_regex(translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^a-z0-9]+'), lambda x: x <> '')"
     grams = "list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]))"
     return f"""
-WITH t AS (SELECT name, k, {grams} AS g, len(w) - 1 AS n FROM (SELECT name, k, {words.format('body')} AS w FROM (VALUES {values}) v(name, k, body))),
+WITH t AS (SELECT name, k, {grams} AS g FROM (SELECT name, k, {words.format('body')} AS w FROM (VALUES {values}) v(name, k, body))),
 u AS (SELECT doc_id, 0 AS unit, coalesce(text, '') AS part FROM documents UNION ALL
       SELECT doc_id, unnest(range(1, len(l) + 1)), unnest(l) FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS l FROM documents) WHERE len(l) > 1),
-g AS (SELECT doc_id, unit, {grams} AS g, len(w) - 1 AS n FROM (SELECT doc_id, unit, {words.format('part')} AS w FROM u) WHERE len(w) >= 2),
-x AS (SELECT doc_id, unit, t.name, t.k, 2.0::DOUBLE * len(list_intersect(g.g, t.g)) / (g.n + t.n) AS dice FROM g, t
-      WHERE g.n * {least} <= t.n * {2 - least} AND t.n * {least} <= g.n * {2 - least}),
+g AS (SELECT doc_id, unit, {grams} AS g FROM (SELECT doc_id, unit, {words.format('part')} AS w FROM u) WHERE len(w) >= 2),
+x AS (SELECT doc_id, unit, t.name, t.k, 2.0::DOUBLE * len(list_intersect(g.g, t.g)) / (len(g.g) + len(t.g)) AS dice FROM g, t
+      WHERE len(g.g) * {least} <= len(t.g) * {2 - least} AND len(t.g) * {least} <= len(g.g) * {2 - least}),
 b AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY dice DESC, k, unit) AS r FROM x WHERE dice >= {least})
 SELECT d.doc_id, b.name AS licence, round(coalesce(b.dice, 0), 6) AS dice, CAST(b.unit AS INTEGER) AS unit
 FROM documents d LEFT JOIN b ON b.doc_id = d.doc_id AND b.r = 1"""
