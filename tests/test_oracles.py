@@ -31,6 +31,18 @@ def test_query_equals_sql(spark, con, key):
     assert canonical(got.columns, got.collect()) == canonical(want.columns, want.fetchall())
 
 
+def test_explode_tokens_keeps_all_tokens(spark, tmp_path):
+    texts = ["one two three four five six seven", " ".join(f"w{i}" for i in range(20_000)), "a  b ", "", None]
+    rows = list(enumerate(texts))
+    c = duckdb.connect()
+    c.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR)")
+    c.executemany("INSERT INTO documents VALUES (?, ?)", rows)
+    c.sql(f"COPY documents TO '{tmp_path}/documents.parquet' (FORMAT parquet)")
+    got = sorted(tuple(r) for r in registry.queries()["explode_tokens"](spark, str(tmp_path)).collect())
+    assert got == sorted((i, k, w) for i, x in rows if x is not None for k, w in enumerate(x.split(" ")))
+    assert got == sorted(c.sql(registry.oracle_sql()["explode_tokens"]).fetchall())
+
+
 def test_entry_and_imports(spark):
     import __spark_entry__ as entry
 

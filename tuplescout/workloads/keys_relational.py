@@ -256,9 +256,9 @@ def ship_delay(spark, sf_dir):
     return line.join(o, "o_orderkey").groupBy(F.datediff("l_shipdate", "o_orderdate").alias("days")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT doc_id, CAST(i - 1 AS INTEGER) AS pos, w[i] AS token FROM (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents)) WHERE i <= 5")
+@query("SELECT doc_id, CAST(i - 1 AS INTEGER) AS pos, w[i] AS token FROM (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents))")
 def explode_tokens(spark, sf_dir):
-    return t(spark, sf_dir, "documents").select("doc_id", F.posexplode(F.slice(F.split("text", " "), 1, 5)).alias("pos", "token"))
+    return t(spark, sf_dir, "documents").select("doc_id", F.posexplode(F.split("text", " ")).alias("pos", "token"))
 
 
 @query("SELECT p_partkey, p_brand AS brand, CAST(p_size AS VARCHAR) AS size, 3 AS n FROM part")
