@@ -188,6 +188,34 @@ def test_limits_of_a_search(toy):
     assert exact_match(graph, INTENT).count() >= 1
 
 
+def test_explain_tells_a_cut_search(toy):
+    graph, _ = toy
+    cut = best_first(graph, INTENT, 3, budget={"jobs": 1})
+    rows = cut.explain().collect()
+    assert rows and all(r.exact is False and r.open_bound == cut.stats["open_bound"] > 0 for r in rows)
+    whole = best_first(graph, INTENT, 3)
+    assert all(r.exact and r.open_bound < whole.rows[-1][1] for r in whole.explain().collect())
+
+
+def test_scenario_queries_have_no_budget(monkeypatch):
+    from tuplescout.workloads import keys_graph
+
+    asked = []
+
+    class Asked:
+        def explain(self):
+            return None
+
+    def scenario(name, spark, sf_dir, **options):
+        asked.append((name, options))
+        return Asked()
+
+    monkeypatch.setattr(keys_graph, "scenario", scenario)
+    for k in "abcd":
+        keys_graph.QUERIES["scenario_" + k](None, "")
+    assert asked == [(f"W-{k}", {"m": 6, "k": 10}) for k in "ABCD"]
+
+
 def test_pinned_node(toy):
     graph, rows = toy
     e = Evaluator(graph, INTENT, reuse=False, pin={INTENT.nodes.index("n2"): graph.node_id("n2")})

@@ -34,12 +34,15 @@ class Ranking:
         return self.graph.spark.createDataFrame(rows, "rank long, " + ", ".join(f"`{n}` string" for n in names) + ", score double, mask long")
 
     def explain(self) -> DataFrame:
-        """Scores with their share of the intent's total, and the edges that each answer lacks."""
+        """Scores with their share of the intent's total, and the edges that each answer lacks.
+
+        exact is false if a budget stopped the search; open_bound is the best score that an unevaluated pattern can have
+        (-1: none is left; null: the search has no bounds)."""
         total = self.intent.score(self.intent.full)
         label = lambda e: f"{self.intent.nodes[e.subj]} {e.prop} {self.intent.nodes[e.obj]}"
-        rows = [(r, list(a), float(s), float(s / total if total else 0.0), [label(e) for i, e in enumerate(self.intent.edges) if mask >> i & 1], [label(e) for i, e in enumerate(self.intent.edges) if not mask >> i & 1])
+        rows = [(r, list(a), float(s), float(s / total if total else 0.0), [label(e) for i, e in enumerate(self.intent.edges) if mask >> i & 1], [label(e) for i, e in enumerate(self.intent.edges) if not mask >> i & 1], self.exact, self.stats.get("open_bound"))
                 for r, (a, s, mask) in enumerate(self.rows, 1)]
-        return self.graph.spark.createDataFrame(rows, "rank long, answer array<string>, score double, share double, matched array<string>, missing array<string>")
+        return self.graph.spark.createDataFrame(rows, "rank long, answer array<string>, score double, share double, matched array<string>, missing array<string>, exact boolean, open_bound double")
 
     def bound_trace(self) -> DataFrame:
         return self.graph.spark.createDataFrame([(i, m, float(s), float(b), n) for i, (m, s, b, n) in enumerate(self.trace)], "step long, mask long, score double, bound double, answers long")
@@ -112,7 +115,7 @@ def best_first(graph: DataGraph, intent: IntentGraph, k: int = 20, *, bound: str
     else:
         ranked = ranked[:k]
     left = max([bounds.bound(c) for c in candidates], default=-1.0)
-    stats = {"evaluated": len(trace), "empty": empties, "cores": len(cores), "rows_stored": evaluator.stats["rows"], "seconds": perf_counter() - began, "open_bound": left}
+    stats = {"evaluated": len(trace), "empty": empties, "cores": len(cores), "rows_stored": evaluator.stats["rows"], "seconds": perf_counter() - began, "open_bound": float(left)}
     return Ranking(graph, intent, ranked, stats, trace, exact)
 
 

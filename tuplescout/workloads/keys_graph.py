@@ -354,7 +354,7 @@ def vector_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _scenario(name: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return scenario(name, spark, sf_dir, m=6, k=10, budget={"jobs": 12}).explain()
+        return scenario(name, spark, sf_dir, m=6, k=10).explain()
     return run
 
 
