@@ -95,16 +95,22 @@ def test_chat_reads_back_what_went_in(spark):
     assert sorted((tuple(r) for r in got.values()), key=key) == sorted(want, key=key)
 
 
-def test_chat_windows_keep_budget_system_and_mask(spark):
+def test_chat_whole_windows_keep_budget_system_and_mask(spark):
     rows = [r for r in conversations() if r[0] is not None and r[0] < 12]
+    rows += [(100, t, "system" if t == 0 else ["assistant", "user"][t % 2], "w " * (200 if t == 0 else 86), "x", "y") for t in range(14)]
+    rows += [(101, t, "system" if t == 0 else ["assistant", "user"][t % 2], "w " * (600 if t == 0 else 30), "x", "y") for t in range(5)]
+    rows += [(102, t, ["assistant", "user"][t % 2], "w " * (450 if t == 3 else 60), "x", "y") for t in range(8)]
+    repeats = Counter()
     for w in chat.windows(spark.createDataFrame(rows, CONV)).collect():
         lines = w.formatted.split(chat.CLOSE)[:-1]
         own = lines[w.n_repeated :]
-        size = [len(split_words(x.split(": ", 1)[1])) + chat.TURN_COST for x in own]
-        assert sum(size) <= chat.BUDGET - chat.HISTORY or len(own) == 1
-        if w.conv_id % 3 == 0:
-            assert lines[0].startswith("### system: ") or any(x.startswith("### system: ") for x in own)
+        size = [len(split_words(x.split(": ", 1)[1])) + chat.TURN_COST for x in lines]
+        assert sum(size) <= chat.BUDGET or (len(own) == 1 and w.n_repeated <= 1)
+        repeats[w.conv_id] += w.n_repeated
+        if w.conv_id % 3 == 0 and w.conv_id < 12 or w.conv_id in (100, 101):
+            assert lines[0].startswith("### system: ")
         assert len(w.loss_spans) == sum(x.startswith("### assistant: ") for x in own)
+    assert repeats[100] and repeats[102]
     assert chat.windows(spark.createDataFrame([], CONV)).count() == 0
 
 

@@ -1,9 +1,10 @@
 """Chat formatting in budgeted, turn-aligned windows, with a loss mask; DataFrame functions only.
 
 Sizes are words plus TURN_COST for the marks. Prefix sums of sizes over a conversation deal its turns into cells of
-`budget - history` tokens by where a turn starts; the turn that crosses the end of its cell is a window of its own, so
-a window's own turns fit into a cell unless one turn alone is larger. Each window starts with the conversation's first
-system turn, then repeats the turns that start at most `history` tokens before it, then has its own turns. The
+`budget - history` tokens less the system turn's size, by where a turn starts; the turn that crosses the end of its cell
+is a window of its own. Each window starts with the conversation's first system turn, then repeats the turns that start
+at most `history` tokens before it, as far as the budget allows, then has its own turns. So a whole window, repeats
+included, keeps the budget unless it is one own turn that together with the system turn exceeds it. The
 template is
 
     ### role: text </turn>
@@ -52,24 +53,28 @@ def windows(conversations: DataFrame, budget: int = BUDGET, history: int = HISTO
         "conv_id", "turn", F.coalesce(F.col("role").cast("string"), F.lit("")).alias("role"),
         F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     turns = turns.withColumn("size", F.regexp_count("text", F.lit(WORD)).cast("long") + TURN_COST)
-    cell = budget - history
     in_order = Window.partitionBy("conv_id").orderBy("turn", "role", "text").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     turns = turns.withColumns({"no": F.row_number().over(Window.partitionBy("conv_id").orderBy("turn", "role", "text")),
                                "start": F.sum("size").over(in_order) - F.col("size")})
     by_start = Window.partitionBy("conv_id").orderBy("start")
-    turns = turns.withColumn("slot", F.floor(F.col("start") / cell) * 2
-                             + (F.col("start") + F.col("size") > (F.floor(F.col("start") / cell) + 1) * cell).cast("int"))
+    whole = by_start.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    system = F.first(F.when(F.col("role") == "system", F.struct("no", "role", "text", "size")), ignorenulls=True).over(whole)
+    turns = turns.withColumn("system", system).withColumn("is_system", F.coalesce(F.col("system.no") == F.col("no"), F.lit(False)))
+    cell = F.greatest(F.lit(budget - history) - F.coalesce(F.col("system.size"), F.lit(0)), F.lit(1))
+    no_of_cell = F.floor(F.col("start") / cell)
+    turns = turns.withColumn("slot", no_of_cell * 2 + (F.col("start") + F.col("size") > (no_of_cell + 1) * cell).cast("int"))
+    # what is left of the budget for a window's history
+    mine = Window.partitionBy("conv_id", "slot")
+    repeats = F.when(F.max("is_system").over(mine), 0).otherwise(F.coalesce(F.col("system.size"), F.lit(0)))
+    turns = turns.withColumn("room", F.least(F.lit(history), F.lit(budget) - F.sum("size").over(mine) - repeats))
     # the start of each window goes to the turns up to `history` tokens before it; starts differ, so the frame is bounded
     turns = turns.withColumn("opens", F.coalesce(F.lag("slot").over(by_start) != F.col("slot"), F.lit(True)))
     ahead = by_start.rangeBetween(1, history)
-    turns = turns.withColumn("later", F.collect_list(F.when(F.col("opens"), F.col("slot"))).over(ahead))
-    whole = Window.partitionBy("conv_id").orderBy("start").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    system = F.first(F.when(F.col("role") == "system", F.struct("no", "role", "text")), ignorenulls=True).over(whole)
-    turns = turns.withColumn("system", system)
-    is_system = F.coalesce(F.col("system.no") == F.col("no"), F.lit(False))
+    turns = turns.withColumn("later", F.collect_list(F.when(F.col("opens"), F.struct("slot", (F.col("start") - F.col("room")).alias("since")))).over(ahead))
     own = F.struct(F.col("slot").alias("slot"), F.lit(True).alias("own"))
-    used = F.when(is_system, F.array(own)).otherwise(
-        F.concat(F.array(own), F.transform("later", lambda s: F.struct(s.alias("slot"), F.lit(False).alias("own")))))
+    near = F.filter("later", lambda s: s["since"] <= F.col("start"))
+    used = F.when(F.col("is_system"), F.array(own)).otherwise(
+        F.concat(F.array(own), F.transform(near, lambda s: F.struct(s["slot"].alias("slot"), F.lit(False).alias("own")))))
     placed = turns.select("conv_id", "no", "role", "text", F.when(F.col("opens"), F.col("system")).alias("system"), F.explode(used).alias("u"))
     line = F.concat(F.lit(OPEN), escape(F.col("role"), True), F.lit(": "), escape(F.col("text")), F.lit(CLOSE))
     piece = F.struct(F.col("no"), F.col("u.own").alias("own"), line.alias("line"),
@@ -132,14 +137,17 @@ z AS (SELECT *, row_number() OVER w AS no, len(regexp_extract_all(text, '[^\x20\
                - length(replace(replace(replace(text, '\', ''), '#', ''), '<', '')) AS chars
       FROM c
       WINDOW w AS (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role, text)),
-p AS (SELECT *, sum(size) OVER (PARTITION BY conv_id ORDER BY no) - size AS start FROM z),
-s AS (SELECT *, (start // 384) * 2 + CASE WHEN start + size > (start // 384 + 1) * 384 THEN 1 ELSE 0 END AS slot FROM p),
-w AS (SELECT conv_id, slot, min(start) AS start, min(no) AS first_no FROM s GROUP BY ALL),
-y AS (SELECT conv_id, min(no) AS no, min_by(chars, no) AS chars FROM s WHERE role = 'system' GROUP BY conv_id),
-h AS (SELECT w.conv_id, sum(s.chars) AS chars FROM w JOIN s ON s.conv_id IS NOT DISTINCT FROM w.conv_id AND s.start < w.start AND w.start - s.start <= 128
-      LEFT JOIN y ON y.conv_id IS NOT DISTINCT FROM s.conv_id WHERE y.no IS NULL OR s.no <> y.no GROUP BY w.conv_id),
-r AS (SELECT w.conv_id, sum(y.chars) AS chars FROM w JOIN y ON y.conv_id IS NOT DISTINCT FROM w.conv_id
-      JOIN s ON s.conv_id IS NOT DISTINCT FROM y.conv_id AND s.no = y.no WHERE s.slot <> w.slot GROUP BY w.conv_id),
+y AS (SELECT conv_id, min(no) AS no, min_by(chars, no) AS chars, min_by(size, no) AS size FROM z WHERE role = 'system' GROUP BY conv_id),
+p AS (SELECT z.*, sum(z.size) OVER (PARTITION BY z.conv_id ORDER BY z.no) - z.size AS start, greatest(384 - coalesce(y.size, 0), 1) AS cell, coalesce(y.no = z.no, false) AS is_system
+      FROM z LEFT JOIN y ON y.conv_id IS NOT DISTINCT FROM z.conv_id),
+s AS (SELECT *, (start // cell) * 2 + CASE WHEN start + size > (start // cell + 1) * cell THEN 1 ELSE 0 END AS slot FROM p),
+-- each window: where it starts, its own tokens, and the system turn in front of it unless that is its own
+w AS (SELECT s.conv_id, s.slot, min(s.start) AS start, sum(s.size) AS own, any_value(CASE WHEN y.no IS NOT NULL AND g.slot <> s.slot THEN y.chars END) AS front_chars,
+             any_value(CASE WHEN y.no IS NOT NULL AND g.slot <> s.slot THEN y.size END) AS front
+      FROM s LEFT JOIN y ON y.conv_id IS NOT DISTINCT FROM s.conv_id LEFT JOIN s g ON g.conv_id IS NOT DISTINCT FROM y.conv_id AND g.no = y.no GROUP BY s.conv_id, s.slot),
+h AS (SELECT w.conv_id, sum(s.chars) AS chars FROM w JOIN s ON s.conv_id IS NOT DISTINCT FROM w.conv_id AND s.start < w.start
+        AND w.start - s.start <= least(128, 512 - w.own - coalesce(w.front, 0)) AND NOT s.is_system GROUP BY w.conv_id),
+r AS (SELECT conv_id, sum(front_chars) AS chars FROM w GROUP BY conv_id),
 a AS (SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY no)) AS turns_sha256,
              coalesce(sum(length(text)) FILTER (role = 'assistant'), 0) AS loss_chars,
              sha256(coalesce(string_agg(text, '' ORDER BY no) FILTER (role = 'assistant'), '')) AS loss_sha256, sum(chars) AS chars FROM s GROUP BY conv_id)
