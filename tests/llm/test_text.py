@@ -238,9 +238,23 @@ def test_classifiers_held_out(spark, run, column, modulus, held):
 
 
 def test_network_gradient_learns_and_covers_whole_text():
-    codes, row = quality.chunks_of(np.arange(1200, dtype=np.int64).astype(np.uint8), np.array([0, 0, 512, 1200]))
-    assert row.tolist() == [0, 1, 2, 2] and codes.shape == (4, quality.CHUNK) and (codes[0] == quality.PAD).all()
-    assert codes[3][0] == (512 + 448) % 256
+    chunks = quality.Chunks.of(np.arange(1200, dtype=np.int64).astype(np.uint8), np.array([0, 0, 512, 1200]))
+    codes = chunks.codes(slice(None))
+    assert chunks.row.tolist() == [0, 1, 2, 2] and codes.shape == (4, quality.CHUNK) and (codes[0] == quality.PAD).all()
+    assert codes[3][0] == (512 + 448) % 256 and (codes[3][1200 - 960 :] == quality.PAD).all()
+
+
+def test_network_trains_on_all_chunks():
+    # what tells the labels apart stands in one chunk of 24 only
+    rng = np.random.default_rng(3)
+    y = (np.arange(300) % 2).astype(float)
+    texts = [bytearray(rng.integers(97, 107, 24 * 448, dtype=np.uint8).tobytes()) for _ in y]
+    for t, good in zip(texts, y):
+        if good:
+            t[13 * 448 : 13 * 448 + 300] = b"QZ! " * 75
+    net = quality.train([bytes(t) for t in texts], y, np.ones(300))
+    p = net.probabilities(*quality.packed([bytes(t) for t in texts]))
+    assert ((p >= 0.5) == y).mean() > 0.75
 
 
 def test_pipeline_small(spark, tmp_path):

@@ -6,7 +6,7 @@ maximum over the chunk for each filter; a linear layer gives the chunk's logit.
 scaled by two numbers fitted on documents kept out of the gradient steps, is its one probability.
 
 Training: at most TRAIN_DOCS labelled documents (half of each label where there are enough; weights restore the true
-shares), CHUNKS_A_DOC evenly spread chunks of each. Scoring covers whole texts. Null texts count as empty; an empty
+shares), all chunks of each, so that a document's chunks share its weight. Scoring covers whole texts. Null texts count as empty; an empty
 text is one chunk of padding; without labels of both kinds every score is the share of 1 among the labels (0.5 without
 labels); repeated rows are scored each; an empty table gives an empty result; other columns are ignored.
 """
@@ -27,30 +27,37 @@ from tuplescout.llm.common import unused, whole_text
 
 CHUNK, OVERLAP, STEP = 512, 64, 4
 DIMS, FILTERS = 4, 16
-TRAIN_DOCS, CHUNKS_A_DOC = 4000, 4
+TRAIN_DOCS = 4000
 EPOCHS, BATCH, RATE = 12, 256, 0.01
 THRESHOLD = 0.3
 MODULUS = 5
 PAD = 256
 
 
-def chunk_starts(length: int) -> np.ndarray:
-    stride = CHUNK - OVERLAP
-    return np.arange(0, max(1, -(-(length - OVERLAP) // stride)), dtype=np.int64) * stride
-
-
-def chunks_of(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """All chunks of all rows as a matrix of byte codes, and each chunk's row."""
-    lens = np.diff(offsets)
-    n = np.maximum(1, -(-(lens - OVERLAP) // (CHUNK - OVERLAP)))
-    row = np.repeat(np.arange(lens.size), n)
-    k = np.arange(row.size) - np.repeat(np.cumsum(n) - n, n)
-    start = offsets[:-1][row] + k * (CHUNK - OVERLAP)
-    padded = np.concatenate([data, np.zeros(CHUNK, np.uint8)])
-    codes = np.lib.stride_tricks.sliding_window_view(padded, CHUNK)[start].astype(np.int16)
-    short = np.flatnonzero(start + CHUNK > offsets[1:][row])
-    codes[short] = np.where(np.arange(CHUNK) < (offsets[1:][row] - start)[short, None], codes[short], PAD)
-    return codes, row
+@dataclass
+class Chunks:
+    """Where the chunks of rows of bytes begin and end, and each chunk's row."""
+
+    padded: np.ndarray
+    start: np.ndarray
+    end: np.ndarray
+    row: np.ndarray
+
+    @classmethod
+    def of(cls, data: np.ndarray, offsets: np.ndarray) -> Chunks:
+        lens = np.diff(offsets)
+        n = np.maximum(1, -(-(lens - OVERLAP) // (CHUNK - OVERLAP)))
+        row = np.repeat(np.arange(lens.size), n)
+        start = offsets[:-1][row] + (np.arange(row.size) - np.repeat(np.cumsum(n) - n, n)) * (CHUNK - OVERLAP)
+        return cls(np.concatenate([data, np.zeros(CHUNK, np.uint8)]), start, np.minimum(start + CHUNK, offsets[1:][row]), row)
+
+    def codes(self, which) -> np.ndarray:
+        """Byte codes of some chunks, one a row, padded where the text ends."""
+        start, end = self.start[which], self.end[which]
+        codes = np.lib.stride_tricks.sliding_window_view(self.padded, CHUNK)[start].astype(np.int16)
+        short = np.flatnonzero(end - start < CHUNK)
+        codes[short] = np.where(np.arange(CHUNK) < (end - start)[short, None], codes[short], PAD)
+        return codes
 
 
 @dataclass
@@ -79,9 +86,9 @@ class Network:
         return np.maximum(seen.max(1) + self.bias, 0) @ self.out[:-1] + self.out[-1]
 
     def means(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        codes, row = chunks_of(data, offsets)
-        z = np.concatenate([self.logits(codes[a : a + 256]) for a in range(0, len(codes), 256)]) if len(codes) else np.zeros(0)
-        return np.bincount(row, z, offsets.size - 1) / np.maximum(1, np.bincount(row, minlength=offsets.size - 1))
+        chunks = Chunks.of(data, offsets)
+        z = np.concatenate([self.logits(chunks.codes(slice(a, a + 256))) for a in range(0, chunks.row.size, 256)] or [np.zeros(0)])
+        return np.bincount(chunks.row, z, offsets.size - 1) / np.maximum(1, np.bincount(chunks.row, minlength=offsets.size - 1))
 
     def probabilities(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         return sigmoid(self.scale[0] * self.means(data, offsets) + self.scale[1])
@@ -100,14 +107,9 @@ def train(texts: list[bytes], y: np.ndarray, weight: np.ndarray, seed: int = 1)
     rng = np.random.default_rng(seed)
     order = rng.permutation(len(texts))
     held, used = order[: len(order) // 6], order[len(order) // 6 :]
-    codes, labels, weights = [], [], []
-    for i in used:
-        c, _ = chunks_of(*packed([texts[i]]))
-        pick = np.unique(np.linspace(0, len(c) - 1, min(len(c), CHUNKS_A_DOC)).astype(int))
-        codes.append(c[pick])
-        labels += [y[i]] * pick.size
-        weights += [weight[i] / pick.size] * pick.size
-    codes, labels, weights = np.concatenate(codes), np.array(labels, np.float32), np.array(weights, np.float32)
+    chunks = Chunks.of(*packed([texts[i] for i in used]))
+    labels = y[used][chunks.row].astype(np.float32)
+    weights = (weight[used] / np.bincount(chunks.row, minlength=used.size))[chunks.row].astype(np.float32)
     weights /= weights.mean()
     f32 = lambda *shape, by=1.0: (rng.standard_normal(shape) * by).astype(np.float32)
     net = Network(f32(257, DIMS, by=0.5), f32(2 * STEP * DIMS, FILTERS, by=0.25), np.zeros(FILTERS, np.float32), np.concatenate([f32(FILTERS, by=0.3), np.zeros(1, np.float32)]), np.array([1.0, 0.0]))
@@ -115,8 +117,8 @@ def train(texts: list[bytes], y: np.ndarray, weight: np.ndarray, seed: int = 1)
     first, second, step = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params], 0
     span = np.arange(2 * STEP)
     for epoch in range(EPOCHS):
-        for batch in np.array_split(rng.permutation(len(codes)), max(1, len(codes) // BATCH)):
-            c = codes[batch]
+        for batch in np.array_split(rng.permutation(labels.size), max(1, labels.size // BATCH)):
+            c = chunks.codes(batch)
             top, at = net.pooled(c)
             h = np.maximum(top + net.bias, 0)
             g = (sigmoid(h @ net.out[:-1] + net.out[-1]) - labels[batch]) * weights[batch] / len(batch)
