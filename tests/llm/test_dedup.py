@@ -84,6 +84,21 @@ def test_jaccard_brute_force(spark, monkeypatch, n, percent, most):
     assert kept == len(set(roots))
 
 
+def test_words_that_collide_under_polynomials_modulo_2_64(spark):
+    bits = [bin(k).count("1") % 2 for k in range(1024)]
+    a, b = ("".join("ab"[x ^ flip] for x in bits) for flip in (0, 1))
+    rows = [(i, f"{w} is a word", "s", "u", "0", "b", "r") for i, w in enumerate((a, b, a))]
+    got = {r.doc_id: r.component_id for r in jaccard_join.jaccard_join(frame(spark, rows)).collect()}
+    assert got == {0: 0, 1: 1, 2: 0}
+    sets = jaccard_join.ngram_sets(*texts_as_bytes([a, b, "", " x ", "x", "x\0", "abcdefgh", "abcdefghi", "abcdefgh\0", "Abcdefgh"]))
+    assert len({s.tobytes() for s in sets}) == 8  # "x" and " x " are one, and so are the two cases of a letter
+
+
+def texts_as_bytes(texts):
+    b = [t.encode() for t in texts]
+    return np.frombuffer(b"".join(b), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in b])]).astype(np.int64)
+
+
 def test_keys_lose_no_link():
     rng = np.random.default_rng(2)
     for percent in (80, 85):

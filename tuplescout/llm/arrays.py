@@ -94,3 +94,21 @@ def words(data: np.ndarray, offsets: np.ndarray, member: np.ndarray) -> tuple[np
     last[edges - 1] = inside[edges - 1]
     starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
     return starts, ends, np.searchsorted(starts, offsets)
+
+
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A hash of each span of bytes: its 8-byte digits, each mixed with a key of its place, are added up.
+
+    Unlike a polynomial modulo 2^64 this has no short pairs of texts that collide whatever the base is."""
+    if not starts.size:
+        return np.zeros(0, U)
+    view = np.ndarray((data.size,), "<u8", np.concatenate([data, np.zeros(8, np.uint8)]), strides=(1,))
+    lens = ends - starts
+    n = (lens + 7) >> 3
+    first = np.cumsum(n) - n
+    place = np.arange(first[-1] + n[-1]) - np.repeat(first, n)
+    left = np.minimum(np.repeat(lens, n) - 8 * place, 8).astype(U)
+    with np.errstate(over="ignore"):
+        digit = view[np.repeat(starts, n) + 8 * place] & (U(0xFFFFFFFFFFFFFFFF) >> (U(64) - U(8) * left))
+        keyed = mixed(digit ^ mixed((place.astype(U) + U(1)) * BASE))
+        return mixed(np.add.reduceat(keyed, first) + lens.astype(U) * U(0xD6E8FEB86659FD93))

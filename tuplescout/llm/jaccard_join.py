@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tuplescout.llm.arrays import BYTE_CODE, LOWER, NOT_SPACE, Spans, U, groups_of, mixed, utf8, words
+from tuplescout.llm.arrays import LOWER, NOT_SPACE, U, groups_of, mixed, utf8, word_hashes, words
 from tuplescout.llm.common import cut, rows_of
 from tuplescout.llm.components import Forest, connected, forest_of, roots_of_pairs
 
@@ -48,28 +48,31 @@ BROADCAST_BYTES = 8 << 20
 
 def ngram_sets(data: np.ndarray, offsets: np.ndarray, n: int = N) -> list[np.ndarray]:
     """For each row its sorted distinct n-gram hashes; words in lower case."""
-    spans = Spans(BYTE_CODE[LOWER[data]])
+    lowered = LOWER[data]
     starts, ends, at = words(data, offsets, NOT_SPACE)
-    h = spans.hash(starts, ends)
+    h = word_hashes(lowered, starts, ends)
     out = []
-    with np.errstate(over="ignore"):
-        whole = np.zeros(max(0, h.size - n + 1), U)
-        for k in range(n):
-            whole = whole * U(0x9FB21C651E98DF25) + h[k : k + whole.size]
-        whole = mixed(whole)
-        for a, b in zip(at[:-1].tolist(), at[1:].tolist()):
-            if b - a >= n:
-                out.append(np.unique(whole[a : b - n + 1]))
-            elif b > a:
-                x = U(b - a)
-                for w in h[a:b]:
-                    x = x * U(0x9FB21C651E98DF25) + w
-                out.append(mixed(np.array([x], U)))
-            else:
-                out.append(np.zeros(0, U))
+    whole = np.zeros(max(0, h.size - n + 1), U)
+    for k in range(n):
+        whole = _chained(whole, h[k : k + whole.size])
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist()):
+        if b - a >= n:
+            out.append(np.unique(whole[a : b - n + 1]))
+        elif b > a:
+            x = np.array([b - a], U)
+            for w in h[a:b]:
+                x = _chained(x, w)
+            out.append(x)
+        else:
+            out.append(np.zeros(0, U))
     return out
 
 
+def _chained(x: np.ndarray, h: np.ndarray) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return mixed(x * U(0x9FB21C651E98DF25) + h)
+
+
 def name_of(s: np.ndarray) -> tuple[int, int]:
     """128 bits that name a set."""
     with np.errstate(over="ignore"):
