@@ -67,9 +67,10 @@ def brute_components(sets, percent):
     return [root(i) for i in range(len(sets))]
 
 
-@pytest.mark.parametrize("n,percent,most", [(4, 85, 2048), (4, 85, 3), (5, 80, 2048), (2, 50, 4)])
-def test_jaccard_brute_force(spark, monkeypatch, n, percent, most):
+@pytest.mark.parametrize("n,percent,most,grams", [(4, 85, 2048, 1 << 22), (4, 85, 3, 1 << 22), (5, 80, 2048, 200), (2, 50, 4, 300)])
+def test_jaccard_brute_force(spark, monkeypatch, n, percent, most, grams):
     monkeypatch.setattr(jaccard_join, "MOST_SETS", most)
+    monkeypatch.setattr(jaccard_join, "MOST_GRAMS", grams)
     rows = documents()
     sets = sets_of(rows, n)
     roots = brute_components(sets, percent)

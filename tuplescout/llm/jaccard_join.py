@@ -11,9 +11,9 @@
    pivot's n-grams are accumulated from rare columns to frequent ones, and a pair is discarded once its count plus what
    is left stays below the bound from the two sizes. Sets linked with a pivot need no product of their own; two such
    groups are compared row by row only if they are not joined yet and Jaccard distance, a metric, leaves it possible.
-4. Blocks above MOST_SETS (a passage that a third of all texts share chains them up) are divided by rare n-grams:
+4. Blocks above MOST_SETS sets or MOST_GRAMS n-grams (a passage that a third of all texts share chains them up) are divided by rare n-grams:
    linked sets share one of their first few n-grams in any fixed order, and the order here puts frequent ones last.
-5. What is above MOST_SETS still is cut into such parts by hash; their pivots meet in further rounds, and sets that are not
+5. What is above that still is cut into such parts by hash; their pivots meet in further rounds, and sets that are not
    in the block's largest component afterwards are multiplied with all of the block, tile by tile. So a third of a table
    that is near one text costs a few linear rounds, and no link is lost.
 
@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.llm.arrays import LOWER, NOT_SPACE, U, groups_of, mixed, utf8, word_hashes, words
@@ -38,6 +38,8 @@ from tuplescout.llm.components import Forest, connected, forest_of, roots_of_pai
 N, PERCENT = 4, 85
 BUFFER_BYTES = 16 << 20
 MOST_SETS = 2048
+#: N-grams that one task multiplies at once, 8 bytes each and a few times that in indexes.
+MOST_GRAMS = 1 << 22
 BUCKET_BITS = 10  # at least; more where more tasks meet
 #: Packed keys of about so many bytes meet in one task; a larger task issues fewer edges more than once.
 MEETING_BYTES = 32 << 20
@@ -366,36 +368,44 @@ def _grams(n: int):
     return run
 
 
+def _parts(rows: Column, grams: Column) -> Column:
+    """Into how many parts a block of so many sets and n-grams is cut; one if a task can take it whole."""
+    return F.greatest(F.ceil(rows / MOST_SETS), F.ceil(grams / MOST_GRAMS)).cast("int")
+
+
+def _parts_by(sets: DataFrame, *by: str) -> DataFrame:
+    return sets.groupBy(*by).agg(F.count(F.lit(1)).alias("m"), F.sum(F.length("grams") / 8).alias("held")).withColumn("parts", _parts(F.col("m"), F.col("held")))
+
+
 def _oversized(sets: DataFrame, percent: int) -> DataFrame:
-    """Edges (a, b) that give the components of blocks above MOST_SETS; sets: block, uid, grams."""
+    """Edges (a, b) that give the components of blocks that no task can take whole; sets: block, uid, grams."""
     solved = "block long, uid long, root long, pivot long"
     active, links, count = sets, None, None
     while True:
-        sizes = active.groupBy("block").agg(F.count(F.lit(1)).alias("m"))
-        dealt = active.join(sizes, "block").withColumn("sub", F.pmod(F.xxhash64("uid", F.col("m")), F.ceil(F.col("m") / MOST_SETS)))
+        dealt = active.join(_parts_by(active, "block"), "block").withColumn("sub", F.pmod(F.xxhash64("uid", F.col("m")), F.col("parts")))
         local = cut(dealt.select("block", "sub", "uid", "grams").repartition("block", "sub").sortWithinPartitions("block", "sub", "uid").mapInArrow(
             _per_block(_solve(percent), ["block", "sub"], ["block", "uid", "root", "pivot"]), solved))
         # a row's link to its root stands for its component, so it suffices for the pivots of each part to meet
         links = local.select("uid", "root") if links is None else links.unionByName(local.select("uid", "root"))
         heads = local.where("pivot = 1").select("block", "uid")
         now = heads.count()
-        most = heads.groupBy("block").count().agg(F.max("count")).first()[0] or 0
         active = sets.join(heads, ["block", "uid"], "left_semi")
-        if count is not None and (most <= MOST_SETS or now * 2 > count):
+        most = _parts_by(active, "block").agg(F.max("parts")).first()[0] or 0
+        if count is not None and (most <= 1 or now * 2 > count):
             break
         count = now
-    if most <= MOST_SETS:
+    if most <= 1:
         last = active.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
             _per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"]), solved)
         links = links.unionByName(last.select("uid", "root"))
     links = cut(links.select(F.col("uid").alias("a"), F.col("root").alias("b")))
     label = connected(links)
     labelled = sets.join(label.withColumnRenamed("node", "uid"), "uid", "left").withColumn("label", F.coalesce("root", "uid"))
-    sizes = labelled.groupBy("block", "label").agg(F.count(F.lit(1)).alias("m"))
-    largest = sizes.groupBy("block").agg(F.max(F.struct("m", "label")).alias("top"), F.sum("m").alias("all"))
+    sizes = _parts_by(labelled, "block", "label")
+    largest = sizes.groupBy("block").agg(F.max(F.struct("m", "label", "held")).alias("top"), F.sum("m").alias("all"), F.sum("held").alias("all_held"))
     odd = labelled.join(largest, "block").withColumn("out", F.col("label") != F.col("top.label"))
     odd = odd.withColumn("n_out", F.col("all") - F.col("top.m")).where("n_out > 0")
-    outs, alls = F.ceil(F.col("n_out") / MOST_SETS).cast("int"), F.ceil(F.col("all") / MOST_SETS).cast("int")
+    outs, alls = _parts(F.col("n_out"), F.col("all_held") - F.col("top.held")), _parts(F.col("all"), F.col("all_held"))
     own = F.xxhash64("uid")
     rows = odd.where("out").select("block", "uid", "grams", "label", F.lit(0).alias("side"), F.pmod(own, outs).cast("int").alias("i"), F.explode(F.sequence(F.lit(0), alls - 1)).alias("j"))
     columns = odd.select("block", "uid", "grams", "label", F.lit(1).alias("side"), F.explode(F.sequence(F.lit(0), outs - 1)).alias("i"), F.pmod(own, alls).cast("int").alias("j"))
@@ -422,17 +432,18 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     edges = edges.join(to_rep.select(F.col("uid").alias("a"), F.col("rep").alias("ra")), "a").join(
         to_rep.select(F.col("uid").alias("b"), F.col("rep").alias("rb")), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
     blocks = cut(connected(edges).select(F.col("node").alias("uid"), F.col("root").alias("block")))
-    wanted = cut(blocks.join(cut(blocks.groupBy("block").agg(F.count(F.lit(1)).alias("m"))), "block"))
-    n_wanted, n_large = wanted.agg(F.count(F.lit(1)), F.count_if(F.col("m") > MOST_SETS)).first()
+    held = blocks.join(members.select("uid", F.col("n").alias("grams")), "uid").groupBy("block").agg(_parts(F.count(F.lit(1)), F.sum("grams")).alias("parts"))
+    wanted = cut(blocks.join(cut(held), "block"))
+    n_wanted, n_large = wanted.agg(F.count(F.lit(1)), F.count_if(F.col("parts") > 1)).first()
     wanted = F.broadcast(wanted) if n_wanted * 32 <= BROADCAST_BYTES else wanted
-    component = _solved(_with_sets(texts, wanted.where(F.col("m") <= MOST_SETS).select("block", "uid"), n), percent)
+    component = _solved(_with_sets(texts, wanted.where("parts = 1").select("block", "uid"), n), percent)
     if n_large:  # smaller blocks by rare n-grams first; what is still large is cut and tiled
-        sets = cut(_with_sets(texts, wanted.where(F.col("m") > MOST_SETS).select("block", "uid"), n))
+        sets = cut(_with_sets(texts, wanted.where("parts > 1").select("block", "uid"), n))
         finer = cut(connected(_by_rare_grams(sets, percent)).select(F.col("node").alias("uid"), F.col("root").alias("finer")))
-        finer = finer.join(finer.groupBy("finer").agg(F.count(F.lit(1)).alias("m")), "finer")
-        sets = sets.join(finer, "uid").select(F.col("finer").alias("block"), "uid", "grams", "m")
-        component = component.unionByName(_solved(sets.where(F.col("m") <= MOST_SETS).drop("m"), percent))
-        large = cut(sets.where(F.col("m") > MOST_SETS).drop("m"))
+        sets = cut(sets.drop("block").join(finer, "uid").withColumnRenamed("finer", "block").select("block", "uid", "grams"))
+        sets = sets.join(cut(_parts_by(sets, "block").select("block", "parts")), "block")
+        component = component.unionByName(_solved(sets.where("parts = 1").drop("parts"), percent))
+        large = cut(sets.where("parts > 1").drop("parts"))
         if not large.isEmpty():
             found = connected(_oversized(large, percent))
             component = component.unionByName(found.select(F.col("node").alias("uid"), "root"))
