@@ -4,7 +4,9 @@ from collections import Counter
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from tests.llm.fixtures import SCHEMA, documents, frame, split_words
 from tuplescout.llm import bpe, chat, fingerprints, licences, mixing, quality, toxicity
@@ -181,28 +183,60 @@ def test_fingerprints(spark):
 def test_fingerprints_have_all_samples(spark):
     rows = fingerprints.fingerprint(frame(spark)).collect()
     prints = [p for r in rows for p in (r.fingerprint, r.edited_fingerprint) if p != "-"]
-    assert prints and {len(p) for p in prints} == {4 * 64}
-    assert all((r.near_edited * 64).is_integer() and (r.near_next * 64).is_integer() for r in rows)
-
-
-def test_shared_terms_are_looked_at_once():
-    s, alone = fingerprints.Sampler(), fingerprints.Sampler()
-    texts = ["", "a b a c", "a b c", "d e", *(" ".join(f"t{x % 7}" for x in range(n)) for n in (5, 90, 700))]
-    for a in texts:
-        for b in texts:
-            got = [fingerprints.written(c) for c in s.both(a, b)]
-            assert got == [fingerprints.written(alone.codes(x)) for x in (a, b)]
-
-
-def test_sampler_is_unbiased():
+    assert fingerprints.SAMPLES == 128 and prints and {len(p) for p in prints} == {4 * 128}
+    assert all((r.near_edited * 128).is_integer() and (r.near_next * 128).is_integer() for r in rows)
+
+
+def test_fingerprints_do_not_depend_on_groups(spark, monkeypatch):
+    s = fingerprints.Sampler()
+    texts = ["", "a b a c", "a b c", "d e", *(" ".join(f"t{x % 7}" for x in range(n)) for n in (5, 90, 700)), " ".join(f"t{x}" for x in range(3000))]
+    alone = [fingerprints.written(s.codes([t])[0]) for t in texts]
+    assert alone[0] == "-" and [fingerprints.written(c) for c in s.codes(texts)] == alone
+    monkeypatch.setattr(fingerprints, "HELD_KEYS", 100)
+    assert [fingerprints.written(c) for c in s.codes(texts)] == alone
+    rows = [(k, t, "s", "u", "0", "b", "r") for k, t in enumerate(texts * 5)]
+    batch = lambda: [pa.RecordBatch.from_pydict({"part": [0] * 40 + [0], "ahead": [False] * 40 + [True], "doc_id": list(range(41)), "text": (texts * 6)[:41]})]
+    want = [r for b in fingerprints._stream(iter(batch())) for r in b.to_pylist()]
+    assert [r["doc_id"] for r in want] == list(range(40)) and len(rows) == 40
+    monkeypatch.setattr(fingerprints, "GROUP_CHARS", 50)
+    assert [r for b in fingerprints._stream(iter(batch())) for r in b.to_pylist()] == want
+
+
+def test_range_of_many_bounds(spark):
+    bounds = sorted({x * x % 7919 for x in range(300)})
+    for n in (0, 1, 2, 7, 30, len(bounds)):
+        b = bounds[:n]
+        got = spark.range(-5, 8000, 37).select("id", fingerprints._range_of(F.col("id"), b).alias("p")).collect()
+        assert all(r.p == sum(x <= r.id for x in b) for r in got)
+
+
+def test_likeness_is_unbiased_at_the_production_setting(spark):
+    """near_edited and near_next of the registered operator against the true generalised Jaccard."""
     rng = np.random.default_rng(7)
-    s = fingerprints.Sampler(256)
+    rows, last = [], ""
+    for i in range(400):
+        words_ = [f"r{i // 4}t{x}" for x in rng.integers(0, int(rng.integers(5, 400)), int(rng.integers(1, 600)))]
+        last = " ".join([*last.split()[: int(rng.integers(0, 300))], *words_])
+        rows.append((i, last, "s", "u", "0", "b", "r"))
+    got = sorted(fingerprints.fingerprint(frame(spark, rows)).collect())
+    texts = [r[1] for r in rows]
     errors = []
-    for _ in range(60):
-        a = " ".join(f"t{x}" for x in rng.integers(0, 40, 80))
-        b = " ".join([*a.split()[:50], *(f"t{x}" for x in rng.integers(0, 400, 30))])
-        errors.append(fingerprints.likeness(s.codes(a), s.codes(b)) - generalised_jaccard(a, b))
-    assert abs(np.mean(errors)) < 0.02
+    for i, r in enumerate(got):
+        after = texts[(i + 1) % len(texts)]
+        for seen, other in ((r.near_edited, fingerprints.edited(texts[i], after)), (r.near_next, after)):
+            true = generalised_jaccard(texts[i], other)
+            errors.append((seen - true) / max(0.02, (true * (1 - true) / fingerprints.SAMPLES) ** 0.5))
+    # in units of the standard error of 128 independent samples
+    assert abs(np.mean(errors)) < 0.15 and 0.8 < np.std(errors) < 1.15 and np.abs(errors).max() < 5
+
+
+def test_gamma_quantiles():
+    rng = np.random.default_rng(1)
+    seen = np.sort(rng.gamma(2, 1, 200_000))
+    for q in (0.001, 0.1, 0.5, 0.9, 0.999):
+        assert abs(fingerprints.gamma_quantiles(np.array([q]))[0] - seen[int(q * seen.size)]) < 0.05 * seen[int(q * seen.size)]
+    small = fingerprints.gamma_quantiles(np.array([2.0**-25]))[0]
+    assert abs(small - (2 * 2.0**-25) ** 0.5) < 1e-3 * small
 
 
 def labelled(spark, n=400):

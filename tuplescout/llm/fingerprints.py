@@ -4,8 +4,8 @@ A document is its words (runs of anything but white space) weighted by their cou
 samples there are r and c from Gamma(2, 1) and b from Uniform(0, 1), all functions of the term's hash; a weight w gives
 the step t = floor(ln w / r + b) and the value ln c - r (t - b) - r, and the term with the smallest value is the
 sample, together with its step. Two documents agree in a sample with probability sum of min weights by sum of max
-weights (generalised Jaccard). The fingerprint holds 16 bits of each sample in hex. Values per (term, weight) are kept
-in a bounded table, since they don't depend on the document.
+weights (generalised Jaccard). The fingerprint holds 16 bits of each sample in hex. r and c come from tables of the
+distribution's quantiles. The rows of a group of texts are made once for each distinct (term, weight).
 
 To set each document beside the next one, rows are dealt out by ranges of doc_id and sorted there; the first document
 of a range also goes to the range before it (and the very first to the last). Null ids come first, repeated ids are
@@ -16,91 +16,91 @@ empty table gives an empty result; other columns are ignored.
 from __future__ import annotations
 
 import hashlib
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tuplescout.llm.arrays import U, mixed
+from tuplescout.llm.arrays import NOT_SPACE, U, mixed, word_hashes, words
 from tuplescout.llm.common import whole_text
+from tuplescout.llm.quality import packed
 
-SAMPLES = 64
-KNOWN = 150_000
+SAMPLES = 128
+#: Texts are taken in groups of about so many characters; values are held for so many (term, weight) keys at a time.
+GROUP_CHARS, HELD_KEYS = 2 << 20, 1 << 16
 ROWS_A_RANGE = 1000
-MOST_RANGES = 10_000
+MOST_RANGES = 200_000
+#: Values are compared in steps of 1 / SCALE from LOWEST on; ties go to the smaller name.
+LOWEST, SCALE = -60.0, 1024.0
+
+
+def gamma_quantiles(q: np.ndarray) -> np.ndarray:
+    """Quantiles of Gamma(2, 1), whose distribution function is 1 - (1 + x) exp(-x)."""
+    x = np.exp(np.linspace(np.log(1e-5), np.log(60), 1 << 18))
+    return np.exp(np.interp(np.log(q), np.log(-np.expm1(-x) - x * np.exp(-x)), np.log(x)))
 
 
 class Sampler:
     def __init__(self, samples: int = SAMPLES):
         self.k = samples
-        self.steps = mixed(np.arange(1, samples * 2 + 1, dtype=U) * U(0x9E3779B97F4A7C15)).reshape(2, samples)
-        self.row: dict[str | tuple[str, int], int] = {}
-        self.table = np.zeros((1024, samples), U)
-
-    def values(self, terms: list[tuple[str, int]]) -> np.ndarray:
-        """For each (term, weight) and sample: the value's bits above, 16 bits that name term and step below."""
-        h = mixed(np.array([xxhash.xxh64_intdigest(t) for t, _ in terms], U))
-        with np.errstate(over="ignore"):  # two words of 64 bits hold five uniform numbers of 24 bits
-            x = (h[:, None, None] ^ self.steps) * U(0xBF58476D1CE4E5B9)
+        self.steps = mixed(np.arange(1, samples + 1, dtype=U) * U(0x9E3779B97F4A7C15))
+        self.odd = (mixed(self.steps) >> U(32)).astype(np.uint32) | np.uint32(1)
+        middle = (np.arange(1 << 16) + 0.5) / (1 << 16)
+        self.gamma = gamma_quantiles(middle).astype(np.float32)
+        # ln c has 24 bits: the low 256th, where a sample's winner comes from, has a table of its own
+        self.ln_c, self.ln_c_low = np.log(self.gamma), np.log(gamma_quantiles(middle / 256)).astype(np.float32)
+
+    def values(self, terms: np.ndarray, weights: np.ndarray) -> np.ndarray:
+        """For each (term's hash, weight) and sample 32 bits: the value above, 16 bits that name term and step below."""
+        h = mixed(terms)[:, None]
+        with np.errstate(over="ignore"):
+            x = (h ^ self.steps) * U(0xBF58476D1CE4E5B9)
             x ^= x >> U(29)
             x *= U(0x94D049BB133111EB)
             x ^= x >> U(32)
-        fields = (x[:, 0] >> U(40), x[:, 0] >> U(16), x[:, 1] >> U(40), x[:, 1] >> U(16), x[:, 0] << U(8) ^ x[:, 1])
-        u1, u2, u3, u4, u5 = (((v.astype(np.uint32) & np.uint32(0xFFFFFF)).view(np.int32).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-24) for v in fields)
-        r, ln_c = -np.log(u1 * u2), np.log(-np.log(u3 * u4))
-        ln_w = np.log(np.fromiter((w for _, w in terms), np.float32, len(terms)))[:, None]
-        t = np.floor(ln_w / r + u5)
-        bits = (ln_c - r * (t - u5) - r).view(np.uint32)
-        ordered = np.where(bits >> np.uint32(31), ~bits, bits | np.uint32(1 << 31)).astype(U)  # sorts as the floats do
+        # of a word of 64 bits 16 give r, 16 give b and 24 give c
+        r = self.gamma.take(x.astype(np.uint16))
+        b = ((x >> U(16)).astype(np.uint16).astype(np.float32) + np.float32(0.5)) * np.float32(2.0**-16)
+        c = (x >> U(40)).astype(np.int32)
+        ln_c = self.ln_c.take(c >> 8)
+        low = np.flatnonzero(c < 1 << 16)
+        ln_c.ravel()[low] = self.ln_c_low.take(c.ravel()[low])
+        t = np.floor(np.log(weights.astype(np.float32))[:, None] / r + b)
+        value = np.clip((ln_c - r * (t - b) - r - np.float32(LOWEST)) * np.float32(SCALE), 0, 65535).astype(np.uint32)
         with np.errstate(over="ignore"):
-            name = mixed(h[:, None] + t.astype(np.int64).view(U) * U(0xD1342543DE82EF95)) >> U(48)
-        return ordered << U(16) | name
-
-    def learn(self, keys: list[str | tuple[str, int]]) -> None:
-        for a in range(0, len(keys), 512):
-            part = keys[a : a + 512]
-            n = len(self.row)
-            while n + len(part) > len(self.table):
-                self.table = np.concatenate([self.table, np.zeros_like(self.table)])
-            self.table[n : n + len(part)] = self.values([(x, 1) if isinstance(x, str) else x for x in part])
-            self.row.update(zip(part, range(n, n + len(part))))
-
-    def rows_of(self, *texts: str) -> list[set[int]]:
-        """For each text the table's rows of its terms; one call's rows belong to one state of the table."""
-        if len(self.row) > KNOWN:
-            self.row, self.table = {}, np.zeros((1024, self.k), U)
-        out = []
-        for text in texts:
-            # a term that occurs once is its own key: no tuple to make and to hash
-            keys = [t if w == 1 else (t, w) for t, w in Counter(text.split()).items()]
-            found = list(map(self.row.get, keys))
-            if None in found:
-                self.learn([x for x, r in zip(keys, found) if r is None])
-                found = list(map(self.row.get, keys))
-            out.append(set(found))
-        return out
-
-    def least(self, rows: set[int]) -> np.ndarray:
-        """Per sample the smallest value of the rows; above all values where there are none."""
-        at, best = np.fromiter(rows, np.intp, len(rows)), np.full(self.k, U(2**64 - 1))
-        for a in range(0, at.size, 256):
-            np.minimum(best, self.table.take(at[a : a + 256], 0).min(0), out=best)
-        return best
-
-    def codes(self, text: str) -> np.ndarray | None:
-        rows, = self.rows_of(text)
-        return self.least(rows).astype(np.uint16) if rows else None
-
-    def both(self, text: str, other: str) -> tuple[np.ndarray | None, np.ndarray | None]:
-        """codes of two texts; the terms that they share with equal weights are looked at once."""
-        a, b = self.rows_of(text, other)
-        shared = self.least(a & b)
-        x, y = (np.minimum(shared, self.least(rows)).astype(np.uint16) for rows in (a - b, b - a))
-        return x if a else None, y if b else None
+            name = ((h.astype(np.uint32) ^ t.astype(np.int32).view(np.uint32) * np.uint32(0x9E3779B1)) * self.odd) >> np.uint32(16)
+        return value << np.uint32(16) | name
+
+    def codes(self, texts: list[str]) -> list[np.ndarray | None]:
+        """For each text 16 bits a sample, or none if it has no words."""
+        data, offsets = packed([t.encode() for t in texts])
+        starts, ends, at = words(data, offsets, NOT_SPACE)
+        row, h = np.repeat(np.arange(len(texts)), np.diff(at)), word_hashes(data, starts, ends)
+        if not h.size:
+            return [None] * len(texts)
+        h = h[np.lexsort((h, row))]
+        first = np.flatnonzero(np.append(True, (h[1:] != h[:-1]) | (row[1:] != row[:-1])))
+        row, h, weight = row[first], h[first], np.diff(np.append(first, h.size))
+        order = np.lexsort((weight, h))
+        h, weight = h[order], weight[order]
+        new = np.append(True, (h[1:] != h[:-1]) | (weight[1:] != weight[:-1]))
+        key = np.empty(order.size, np.int64)
+        key[order] = np.cumsum(new) - 1
+        h, weight = h[new], weight[new]
+        best = np.full((len(texts), self.k), np.uint32(2**32 - 1))
+        for lo in range(0, h.size, HELD_KEYS):
+            hi = min(lo + HELD_KEYS, h.size)
+            table = np.concatenate([self.values(h[a : min(a + 256, hi)], weight[a : min(a + 256, hi)]) for a in range(lo, hi, 256)])
+            mine = np.flatnonzero((key >= lo) & (key < hi))
+            there, begin = np.unique(row[mine], return_index=True)
+            for i, a, b in zip(there.tolist(), begin.tolist(), [*begin[1:].tolist(), mine.size]):
+                for c in range(a, b, 512):
+                    np.minimum(best[i], table.take(key[mine[c : min(b, c + 512)]] - lo, 0).min(0), out=best[i])
+        some = np.zeros(len(texts), bool)
+        some[row] = True
+        return [c if s else None for c, s in zip(best.astype(np.uint16), some.tolist())]
 
 
 def written(codes: np.ndarray | None) -> str:
@@ -121,68 +121,71 @@ def edited(text: str, following: str) -> str:
 OUT = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
-_samplers: list[Sampler] = []
+def _neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int | None, str, str, bool]]:
+    """doc_id and text of each row, the text after it, and whether that one is the next row's own."""
+    held = None  # part, doc_id, text of the row that waits for its next one
+    for batch in batches:
+        for part, ahead, doc_id, text in zip(*(batch.column(c) for c in ("part", "ahead", "doc_id", "text"))):
+            part, ahead = part.as_py(), ahead.as_py()
+            if ahead and (held is None or held[0] != part):
+                continue  # only the first row at a bound is the next one of the range before
+            text = text.as_py()
+            if held is not None:
+                yield held[1], held[2], text, not ahead
+            held = None if ahead else (part, doc_id.as_py(), text)
 
 
-def shared_sampler() -> Sampler:
-    """One for all tasks of a Python worker, since its table doesn't depend on the documents."""
-    if not _samplers:
-        _samplers.append(Sampler())
-    return _samplers[0]
+_samplers: list[Sampler] = []
 
 
 def _stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    sampler = shared_sampler()
-    names = [c.split()[0] for c in OUT.split(", ")]
-    held = None  # the row that waits for its next one: part, ahead, doc_id, text
-    waits = None  # the result before held's, which lacks near_next, and its codes
-
-    def rows() -> Iterator[tuple]:
-        nonlocal held, waits
-        for batch in batches:
-            for part, ahead, doc_id, text in zip(*(batch.column(c) for c in ("part", "ahead", "doc_id", "text"))):
-                part, ahead = part.as_py(), ahead.as_py()
-                if ahead and (held is None or held[0] != part or held[1]):
-                    continue  # only the first row at a bound is the next one of the range before
-                text = text.as_py()
-                if held is not None and held[0] == part and not held[1]:
-                    _, _, i, t = held
-                    e = edited(t, text)
-                    c, x = sampler.both(t, e)
-                    if waits is not None:
-                        yield *waits[0], likeness(waits[1], c)
-                    waits = (i, len(t), hashlib.sha256(e.encode()).hexdigest(), written(c), written(x), likeness(c, x)), c
-                    if ahead:  # ends each range
-                        yield *waits[0], likeness(c, sampler.codes(text))
-                        waits = None
-                held = (part, ahead, doc_id.as_py(), text)
-
+    if not _samplers:  # one for all tasks of a Python worker: its tables don't depend on the documents
+        _samplers.append(Sampler())
+    group, held = [], 0
+    for row in _neighbours(batches):
+        group.append(row)
+        held += len(row[1])
+        if held > GROUP_CHARS:
+            yield _results(group, _samplers[0])
+            group, held = [], 0
+    if group:
+        yield _results(group, _samplers[0])
+
+
+def _results(group: list[tuple[int | None, str, str, bool]], sampler: Sampler) -> pa.RecordBatch:
+    changed = [edited(text, following) for _, text, following, _ in group]
+    # the text after a row is its successor in the group, but for the group's last row and those before a bound
+    more = [following for k, (_, _, following, own) in enumerate(group) if not own or k + 1 == len(group)]
+    codes = sampler.codes([*(row[1] for row in group), *changed, *more])
+    n, extra = len(group), iter(codes[2 * len(group) :])
     out = []
-    for row in rows():
-        out.append(row)
-        if len(out) == 2000:
-            yield _typed(out, names)
-            out = []
-    if out:
-        yield _typed(out, names)
+    for k, (doc_id, text, _, own) in enumerate(group):
+        c, x = codes[k], codes[n + k]
+        after = codes[k + 1] if own and k + 1 < n else next(extra)
+        out.append((doc_id, len(text), hashlib.sha256(changed[k].encode()).hexdigest(), written(c), written(x), likeness(c, x), likeness(c, after)))
+    kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
+    return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out), kinds)], names=[c.split()[0] for c in OUT.split(", ")])
 
 
-def _typed(out: list[tuple], names: list[str]) -> pa.RecordBatch:
-    kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
-    return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out), kinds)], names=names)
+def _tree(bounds: list[int], fan: int) -> tuple[Column, Column]:
+    """The bounds in two levels of `fan` each at the end, as constants of the plan."""
+    written_ = ";".join(",".join(map(str, bounds[a : a + fan])) for a in range(0, len(bounds), fan))
+    fine = F.transform(F.split(F.lit(written_), ";"), lambda p: F.split(p, ",").cast("array<bigint>"))
+    return F.transform(fine, lambda p: p[0]), fine
 
 
 def _range_of(c: Column, bounds: list[int]) -> Column:
-    """How many of the ascending bounds are at most c, in two steps of about the root of their number each."""
+    """How many of the ascending bounds are at most c, by steps of the cube root of their number."""
     if not bounds:
         return F.lit(0)
-    step = max(1, int(len(bounds) ** 0.5))
-    parts = [bounds[a : a + step] for a in range(0, len(bounds), step)]
-    heads = F.array(*[F.lit(p[0]).cast("long") for p in parts])
-    fine = F.array(*[F.array(*[F.lit(x).cast("long") for x in p]) for p in parts])
-    coarse = F.size(F.filter(heads, lambda x: x <= c))
-    return F.when(c.isNull() | (coarse == 0), 0).otherwise(
-        (coarse - 1) * step + F.size(F.filter(F.get(fine, coarse - 1), lambda x: x <= c)))
+    fan = max(2, round(len(bounds) ** (1 / 3)))
+    wide = fan * fan
+    upto = lambda xs: F.size(F.filter(xs, lambda x: x <= c))
+    top = F.split(F.lit(",".join(map(str, bounds[::wide]))), ",").cast("array<bigint>")
+    heads, fine = _tree(bounds, fan)
+    first = upto(top)
+    second = (first - 1) * fan + upto(F.slice(heads, (first - 1) * fan + 1, fan))
+    return F.when(c.isNull() | (first == 0), 0).otherwise((second - 1) * fan + upto(F.get(fine, second - 1)))
 
 
 def fingerprint(docs: DataFrame) -> DataFrame:
@@ -194,7 +197,7 @@ def fingerprint(docs: DataFrame) -> DataFrame:
     # every bound is an id of the table, so the first document of a range is the one at its bound
     bounds = sorted({b for b in found or [] if b != least})
     part = _range_of(F.col("doc_id"), bounds)
-    is_bound = F.col("doc_id") == F.get(F.array(*[F.lit(b).cast("long") for b in bounds]), F.col("part") - 1) if bounds else F.lit(False)
+    is_bound = F.col("doc_id") == F.get(F.split(F.lit(",".join(map(str, bounds))), ",").cast("array<bigint>"), F.col("part") - 1) if bounds else F.lit(False)
     very_first = F.col("doc_id").isNull() if nulls else F.col("doc_id") == least if least is not None else F.lit(False)
     own = F.struct(F.col("part").alias("part"), F.lit(False).alias("ahead"))
     before = F.struct((F.col("part") - 1).alias("part"), F.lit(True).alias("ahead"))
