@@ -116,45 +116,59 @@ def test_chat_whole_windows_keep_budget_system_and_mask(spark):
     assert chat.windows(spark.createDataFrame([], CONV)).count() == 0
 
 
-def test_licences(spark):
-    notice = licences.TEMPLATES["apache-2.0-notice"]
-    rows = [(1, "Released under the MIT License."), (2, "text\nreleased UNDER the mit license\nmore"), (3, notice), (4, notice.replace("software", "stuff")), (5, "license"), (6, None), (7, ""), (8, "All rights reserved."), (8, "All rights reserved.")]
-    docs = spark.createDataFrame(rows, "doc_id long, text string")
-    got = licences.licence_scan(docs).collect()
-    found = {r.doc_id: (r.licence, r.unit) for r in got}
-    assert found == {1: ("mit", 0), 2: ("mit", 2), 3: ("apache-2.0-notice", 0), 4: ("apache-2.0-notice", 0), 5: (None, None), 6: (None, None), 7: (None, None), 8: ("proprietary", 0)}
+def brute_licence(text):
+    """Each template's best run of words, by trying every run; of those found the one with most bigrams in common."""
+    w, found = licences.words_of(text), []
+    grams = [f"{a} {b}" for a, b in zip(w, w[1:])]
+    for k, (name, body) in enumerate(sorted(licences.TEMPLATES.items())):
+        t, best = set(licences.bigrams_of(body)), None
+        for i in range(len(grams)):
+            for j in range(i + 1, min(len(grams), i + int(len(t) * 1.5 + 1e-9)) + 1):
+                x = set(grams[i:j])
+                dice = 2.0 * len(x & t) / (len(x) + len(t))
+                if dice >= licences.LEAST and (best is None or (-dice, i, j) < best[:3]):
+                    best = -dice, i, j, len(x & t)
+        if best:
+            found.append((-best[3], k, (name, round(-best[0], 6), best[1] + 1, best[2] - best[1] + 1)))
+    return min(found)[2] if found else (None, 0.0, None, None)
+
+
+def test_licences_brute_force(spark):
+    names, rng = sorted(licences.TEMPLATES), np.random.default_rng(5)
+    wrapped = lambda t, n, mark: "\n".join(mark + " ".join(t.split(" ")[a : a + n]) for a in range(0, len(t.split(" ")), n))
+    mit, apache = licences.TEMPLATES["mit-text"], licences.TEMPLATES["apache-2.0-notice"]
+    texts = [licences.TEMPLATES[n] for n in names]
+    texts += ["import os\n\n" + wrapped(mit, 12, "# ") + "\n\ndef f(x):\n    return x\n" * 9, "Some prose here. " + wrapped(apache, 9, " * ") + " and then more of it",
+              "Released under the MIT License.", "text\nreleased UNDER the mit license\nmore", "we said it is Released under the MIT License, and so on", "license", None, "", "All rights reserved.",
+              " ".join([licences.TEMPLATES["mpl-2.0"]] * 3), "the license of the software " * 40, "x " * 500 + "Released under the\tMIT  License" + " y" * 500]
+    for name in ("apache-2.0-notice", "gpl-3.0", "mit", "bsd"):  # words changed, dropped and put in
+        for _ in range(4):
+            w = licences.TEMPLATES[name].split(" ")
+            for _ in range(int(rng.integers(1, 2 + len(w) // 12))):
+                at = int(rng.integers(0, len(w)))
+                w[at : at + int(rng.integers(0, 2))] = ["changed"] * int(rng.integers(0, 3))
+            texts.append("before it " + " ".join(w) + " after it")
+    rows = [(i, t, "s", "u") for i, t in enumerate(texts)] + [(3, texts[3], "s", "u"), (None, texts[0], "s", "u")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, words string, grams string")
+    got = [tuple(r) for r in licences.licence_scan(docs).collect()]
+    want = [(r[0], *brute_licence(r[1] or "")) for r in rows]
+    assert sorted(got, key=key) == sorted(want, key=key)
+    by = {r[0]: r[1:] for r in got}
+    assert [by[k][:2] for k in range(len(names))] == [(n, 1.0) for n in names]  # a template's own text scores 1
+    assert by[len(names)][:2] == ("mit-text", 1.0) and by[len(names) + 1][:2] == ("apache-2.0-notice", 1.0)
     con = duckdb.connect()
     con.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR)")
-    con.executemany("INSERT INTO documents VALUES (?, ?)", rows[:-1])
-    assert sorted({tuple(r) for r in got}, key=key) == sorted(con.sql(licences.oracle()).fetchall(), key=key)
+    con.executemany("INSERT INTO documents VALUES (?, ?)", [r[:2] for r in rows])
+    assert sorted(got, key=key) == sorted(con.sql(licences.oracle()).fetchall(), key=key)
     assert licences.licence_scan(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
+def test_telling_words_cover_what_may_lack():
     for text in licences.TEMPLATES.values():
-        grams = licences.bigrams_of(text)
+        grams = set(licences.bigrams_of(text))
         telling = set(licences.telling_words(licences.TEMPLATES, licences.LEAST))
         lacking = [g for g in grams if not set(g.split(" ")) & telling]
-        assert len(set(lacking)) < licences.LEAST / (2 - licences.LEAST) * len(grams)
-
-
-def test_licences_by_sets_of_bigrams(spark):
-    names = sorted(licences.TEMPLATES)
-    whole = licences.TEMPLATES["apache-2.0-notice"]
-    words = whole.split(" ")
-    for i in (10, 24, 38, 52, 66):
-        words[i] = f"changed{i}"
-    edited = " ".join(words)
-    a, b = (licences.bigrams_of(t) for t in (edited, whole))
-    common = len(set(a) & set(b))
-    dice = 2 * common / (len(set(a)) + len(set(b)))
-    assert dice >= licences.LEAST > 2 * common / (len(a) + len(b))
-    rows = [*enumerate(licences.TEMPLATES[n] for n in names), (100, edited), (101, " ".join([licences.TEMPLATES["mpl-2.0"]] * 30))]
-    got = {r.doc_id: (r.licence, r.dice) for r in licences.licence_scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert [got[k] for k in range(len(names))] == [(n, 1.0) for n in names]
-    assert got[100] == ("apache-2.0-notice", round(dice, 6))
-    assert got[101][0] == "mpl-2.0" and got[101][1] > 0.95
-    con = duckdb.connect()
-    con.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR)")
-    con.executemany("INSERT INTO documents VALUES (?, ?)", rows)
-    assert got == {r[0]: r[1:3] for r in con.sql(licences.oracle()).fetchall()}
+        assert len(lacking) < licences.LEAST / (2 - licences.LEAST) * len(grams)
 
 
 def generalised_jaccard(a, b):
