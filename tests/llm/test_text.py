@@ -46,15 +46,22 @@ def test_bpe_hard_strings(library):
         assert v.decode(ids) == t
 
 
-def test_mixing_matches_sql_and_targets(spark):
+@pytest.mark.parametrize("part,sent", [(100_000, 8 << 20), (2, 0)])
+def test_mixing_matches_sql_and_targets(spark, monkeypatch, part, sent):
+    monkeypatch.setattr(mixing, "ROWS_A_PART", part)
+    monkeypatch.setattr(mixing, "BROADCAST_BYTES", sent)
     rows = documents()
-    got = [tuple(r) for r in mixing.mix(frame(spark)).collect()]
+    if not sent:  # one source with a third of the rows, and hundreds of small ones, like hosts of URLs
+        rows += [(1000 + i, f"w {i} " * (i % 9), "hot" if i % 3 == 0 else f"https://h{i}.example/", "u", "0", "b", "r") for i in range(700)]
+    got = [tuple(r) for r in mixing.mix(frame(spark, rows)).collect()]
     con = duckdb.connect()
     con.execute("CREATE TABLE documents (doc_id BIGINT, text VARCHAR, source VARCHAR)")
     con.executemany("INSERT INTO documents VALUES (?, ?, ?)", [r[:3] for r in rows])
     want = con.sql(mixing.ORACLE).fetchall()
     assert sorted(got, key=key) == sorted(want, key=key)
     assert all(t <= 2 * s for _, s, _, _, t in got)
+    if not sent:
+        return  # sources of equal size can't be told apart below
     by = {}
     for (_, s, source_size, target, t) in got:
         by[source_size, target] = by.get((source_size, target), 0) + t

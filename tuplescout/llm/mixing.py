@@ -22,6 +22,8 @@ SHARE = 1.5
 MOST = 2.0
 #: Hex digits of the key that name a range: 4096 ranges a source.
 RANGE_DIGITS = 3
+#: Tables of sources are broadcast up to this many bytes, at so many a source.
+BROADCAST_BYTES, SOURCE_BYTES = 8 << 20, 128
 
 
 def sized(docs: DataFrame) -> DataFrame:
@@ -29,26 +31,45 @@ def sized(docs: DataFrame) -> DataFrame:
                        F.regexp_count(whole_text(), F.lit(WORD)).cast("long").alias("size"), F.monotonically_increasing_id().alias("uid"))
 
 
-def targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
-    """source, source_size, target: the share of all sizes dealt by weight, none above `most` times its own size.
+#: Rows of a table of sources that one task orders.
+ROWS_A_PART = 100_000
+
+
+def running(rows: DataFrame, n: int, order: list[Column], **sums: Column) -> DataFrame:
+    """Adds for each name the sum of its column over all rows that come before in the order, which is total.
+
+    Rows are dealt out by ranges of the order; a task orders one range, and sums over ranges give each its start."""
+    by = [c.alias(f"_o{k}") for k, c in enumerate(order)]
+    keys = [f"_o{k}" for k in range(len(order))]
+    dealt = cut(rows.select("*", *by).repartitionByRange(max(1, -(-n // ROWS_A_PART)), *keys).withColumn("_part", F.spark_partition_id()))
+    inside = Window.partitionBy("_part").orderBy(*keys).rowsBetween(Window.unboundedPreceding, -1)
+    per = dealt.groupBy("_part").agg(*[F.sum(c).alias(f"_{k}") for k, c in sums.items()])  # one row a range
+    upto = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    per = per.select("_part", *[F.coalesce(F.sum(f"_{k}").over(upto), F.lit(0)).alias(f"_{k}") for k in sums])
+    out = dealt.withColumns({k: F.coalesce(F.sum(c).over(inside), F.lit(0)) for k, c in sums.items()}).join(per, "_part")
+    return out.withColumns({k: F.col(k) + F.col(f"_{k}") for k in sums}).drop("_part", *keys, *[f"_{k}" for k in sums])
+
+
+def targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> tuple[DataFrame, int]:
+    """source, source_size, target: the share of all sizes dealt by weight, none above `most` times its own size; and
+    how many sources there are.
 
     Sources fill up in ascending order of size by weight, so the ones at their limit are a head of that order and one
-    pass of running sums finds it. One row for each source; sums up to there are partial per task."""
-    per = sizes.groupBy("source").agg(F.sum("size").alias("source_size"))
-    named = Window.orderBy(F.col("source").isNull(), "source")
-    cycle = F.array(*map(F.lit, weights))
-    per = per.withColumn("weight", F.element_at(cycle, ((F.row_number().over(named) - 1) % len(weights) + 1).cast("int")))
-    filling = Window.orderBy(F.col("source_size") / F.col("weight"), F.col("source").isNull(), "source")
-    head, everything = filling.rowsBetween(Window.unboundedPreceding, -1), Window.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    per = per.select(
-        "source", "source_size", "weight",
-        (share * F.sum("source_size").over(everything) - most * F.coalesce(F.sum("source_size").over(head), F.lit(0))).alias("left"),
-        (F.sum("weight").over(everything) - F.coalesce(F.sum("weight").over(head), F.lit(0.0))).alias("open"))
-    per = per.withColumn("level", F.when(most * F.col("source_size") * F.col("open") > F.col("weight") * F.col("left"), F.col("left") / F.col("open")))
-    first = F.min(F.when(F.col("level").isNotNull(), F.struct(F.col("source_size") / F.col("weight"), F.col("source").isNull(), F.col("source"), F.col("level").alias("level")))).over(everything)["level"]
+    pass of running sums finds it."""
+    per = cut(sizes.groupBy("source").agg(F.sum("size").alias("source_size")))
+    n, everything = per.agg(F.count(F.lit(1)), F.sum("source_size")).first()
+    by_name = [F.col("source").isNull(), F.col("source")]
+    per = running(per, n, by_name, no=F.lit(1))
+    per = cut(per.withColumn("weight", F.element_at(F.array(*map(F.lit, weights)), (F.col("no") % len(weights) + 1).cast("int"))).drop("no"))
+    all_weights = per.agg(F.sum("weight")).first()[0] or 0.0
+    need = F.col("source_size") / F.col("weight")
+    per = running(per, n, [need, *by_name], full=F.col("source_size"), full_weight=F.col("weight"))
+    left, open_ = F.lit(share) * F.lit(everything or 0) - F.lit(most) * F.col("full"), F.lit(all_weights) - F.col("full_weight")
+    per = cut(per.withColumn("level", F.when(most * F.col("source_size") * open_ > F.col("weight") * left, left / open_)))
+    first = per.where("level is not null").agg(F.min(F.struct(need.alias("need"), *(c.alias(f"o{k}") for k, c in enumerate(by_name)), F.col("level").alias("level")))["level"]).first()[0]
     limit = most * F.col("source_size")
-    return per.select("source", "source_size",
-                      F.when(first.isNull() | (limit <= F.col("weight") * first), limit).otherwise(F.col("weight") * first).cast("double").alias("target"))
+    target = limit if first is None else F.when(limit <= F.col("weight") * first, limit).otherwise(F.col("weight") * first)
+    return per.select("source", "source_size", target.cast("double").alias("target")), n
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
@@ -60,10 +81,13 @@ def mix_rows(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float
     """The same with uid, the place of the row."""
     rows = cut(sized(docs).withColumn("key", F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")))))
     rows = rows.withColumn("range", F.substring("key", 1, RANGE_DIGITS))
-    want = targets(rows, weights, share, most).withColumnRenamed("source", "want_source")
+    want, n = targets(rows, weights, share, most)
+    want = want.withColumnRenamed("source", "want_source")
+    if n * SOURCE_BYTES <= BROADCAST_BYTES:
+        want = F.broadcast(want)
     ranges = rows.groupBy("source", "range").agg(F.sum("size").alias("held"))
     ranges = ranges.withColumn("offset", F.sum("held").over(Window.partitionBy("source").orderBy("range")) - F.col("held"))
-    ranges = ranges.join(F.broadcast(want), F.col("source").eqNullSafe(F.col("want_source"))).select(
+    ranges = ranges.join(want, F.col("source").eqNullSafe(F.col("want_source"))).select(
         F.col("source").alias("in_source"), F.col("range").alias("in_range"), "offset", "source_size", "target")
     inside = Window.partitionBy("source", "range").orderBy("key", "doc_id", "size", "uid").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     placed = rows.withColumn("upto", F.sum("size").over(inside)).join(
