@@ -5,7 +5,9 @@
    table costs one row per buffer and not one per copy.
 2. A histogram of leading bytes (8, 32, 128, ... bytes deep) gives the radix bucket of each text: the shortest prefix
    on that ladder whose documents hold at most BUCKET_BYTES. Only prefixes above that go one step deeper.
-3. Representatives are dealt out by bucket and split by successive bytes again, now across the whole table.
+3. Representatives are dealt out by bucket and split by successive bytes again, now across the whole table. Texts that
+   have ended within their bucket's prefix are equal to it: they need no split, only a count, and are dealt out over
+   SALTS tasks first, whose heads then meet.
 
 Null texts count as empty; rows with a null doc_id count as the smallest id; of repeated rows exactly one stays; an
 empty table gives an empty result. Input columns besides doc_id and text are ignored.
@@ -26,6 +28,8 @@ BUCKET_BYTES = 4 << 20
 #: Prefix tables of at most this many bytes are broadcast, larger ones joined by shuffle.
 BROADCAST_BYTES = 4 << 20
 BUFFER_BYTES = 24 << 20
+#: Tasks that the copies of one text are spread over.
+SALTS = 64
 LADDER = (8, 32, 128, 512, 2048, 8192, 32768, 131072, 1 << 20, 1 << 24)
 
 
@@ -96,31 +100,49 @@ def _collapse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield flush(ids, uids, texts)
 
 
-def _settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows come sorted by bucket; buckets never straddle two buffers."""
-    names = ["rep_uid", "keep_uid", "keep_id", "group_size"]
+VERDICT = "rep_uid long, keep_uid long, keep_id long, group_size long, text binary"
+
 
-    def flush(rows: list) -> pa.RecordBatch:
+def _settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by bucket, whole and salt. Rows of a whole bucket have ended in it, so they are equal and only
+    counted; their head keeps the text, to meet the heads of other salts. Other buckets never straddle two buffers."""
+    def out(rep: list, keep: list, ids: list, sizes: list, texts: list) -> pa.RecordBatch:
+        ids = [None if i == LOWEST else i for i in ids]
+        return pa.RecordBatch.from_arrays([*(pa.array(x, pa.int64()) for x in (rep, keep, ids, sizes)), pa.array(texts, pa.binary())],
+                                          names=["rep_uid", "keep_uid", "keep_id", "group_size", "text"])
+
+    def split(rows: list) -> pa.RecordBatch:
         groups = radix_groups([r[3] for r in rows])
         best, n = _best([(r[1], r[0]) for r in rows], groups, [r[2] for r in rows])
         gs = groups.tolist()
-        return pa.RecordBatch.from_arrays([
-            pa.array([r[0] for r in rows], pa.int64()), pa.array([best[g][1] for g in gs], pa.int64()),
-            pa.array([None if best[g][0] == LOWEST else best[g][0] for g in gs], pa.int64()),
-            pa.array([int(n[g]) for g in gs], pa.int64()),
-        ], names=names)
+        return out([r[0] for r in rows], [best[g][1] for g in gs], [best[g][0] for g in gs], [int(n[g]) for g in gs], [None] * len(rows))
+
+    def counted(rows: list, text: bytes) -> pa.RecordBatch:
+        top, size = max((r[1], r[0]) for r in rows), sum(r[2] for r in rows)
+        uids = [r[0] for r in rows]
+        return out(uids, [top[1]] * len(rows), [top[0]] * len(rows), [size] * len(rows), [text if u == top[1] else None for u in uids])
 
     rows, held, last = [], 0, None
+    equal, at = [], None
     for batch in batches:
-        for r in zip(*(batch.column(c).to_pylist() for c in ("rep_uid", "top_id", "n", "text", "bucket"))):
-            if held > BUFFER_BYTES and r[4] != last:
-                yield flush(rows)
+        for uid, top, n, text, bucket, whole, salt in zip(*(batch.column(c).to_pylist() for c in ("rep_uid", "top_id", "n", "text", "bucket", "whole", "salt"))):
+            if whole:
+                if equal and at != (bucket, salt):
+                    yield counted(equal, at[0])
+                    equal = []
+                at = bucket, salt
+                equal.append((uid, top, n))
+                continue
+            if held > BUFFER_BYTES and bucket != last:
+                yield split(rows)
                 rows, held = [], 0
-            last = r[4]
-            rows.append(r)
-            held += len(r[3]) + 64
+            last = bucket
+            rows.append((uid, top, n, text))
+            held += len(text) + 64
+    if equal:
+        yield counted(equal, at[0])
     if rows:
-        yield flush(rows)
+        yield split(rows)
 
 
 def _heavy_prefixes(rows: DataFrame) -> list[tuple[int, DataFrame]]:
@@ -156,9 +178,19 @@ def exact_dedup_rows(docs: DataFrame) -> DataFrame:
         name = f"p{depth}"
         reps = reps.join(prefixes, F.substring("text", 1, depth) == prefixes[name], "left")
         bucket = F.when(F.col(name).isNotNull(), F.substring("text", 1, deeper)).otherwise(bucket)
-    dealt = reps.select("rep_uid", "top_id", "n", "text", bucket.alias("bucket"))
-    verdicts = dealt.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(
-        _settle, "rep_uid long, keep_uid long, keep_id long, group_size long")
+    dealt = reps.select("rep_uid", "top_id", "n", "text", bucket.alias("bucket")).withColumn("whole", F.length("text") <= F.length("bucket"))
+    # a text that a third of all rows have still has a row per buffer here: those are dealt out by a salt as well
+    dealt = dealt.withColumn("salt", F.when(F.col("whole"), F.pmod(F.xxhash64("rep_uid"), F.lit(SALTS))).otherwise(0).cast("int"))
+    dealt = dealt.withColumn("text", F.when(~F.col("whole"), F.col("text")))
+    parts = ("bucket", "whole", "salt")
+    settled = cut(dealt.repartition(*parts).sortWithinPartitions(*parts).mapInArrow(_settle, VERDICT))
+    # at most SALTS heads of equal texts meet
+    top = F.max(F.struct(F.coalesce("keep_id", F.lit(LOWEST)).alias("id"), "keep_uid"))
+    meet = settled.where(F.col("text").isNotNull()).groupBy("text").agg(top.alias("top"), F.sum("group_size").alias("size"), F.collect_list("keep_uid").alias("heads"))
+    heads = meet.select(F.explode("heads").alias("keep_uid"), F.col("top.keep_uid").alias("top_uid"), F.nullif(F.col("top.id"), F.lit(LOWEST)).alias("top_id"), "size")
+    verdicts = settled.drop("text").join(heads, "keep_uid", "left").select(
+        "rep_uid", F.coalesce("top_uid", "keep_uid").alias("keep_uid"), F.when(F.col("size").isNull(), F.col("keep_id")).otherwise(F.col("top_id")).alias("keep_id"),
+        F.coalesce("size", "group_size").alias("group_size"))
     members = rows.select("uid", "doc_id", F.col("text").cast("binary").alias("b"), F.sha2("text", 256).alias("sha"))
     mapped = members.mapInArrow(_members, "uid long, doc_id long, rep_uid long, sha string")
     return mapped.join(verdicts, "rep_uid").select(
