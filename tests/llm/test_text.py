@@ -325,3 +325,63 @@ def test_pipeline_small(spark, tmp_path):
     for name in ("quality", "exact_dedup", "near_dedup", "mix"):
         assert stage[name](spark, d, str(tmp_path)).columns == d.columns, name
     assert re.fullmatch("[0-9a-f]{64}", got.first().ids_sha256)
+
+
+def test_pipeline_stages_row_by_row(spark, tmp_path):
+    """Each stage on nulls, empty texts, repeated rows and clashing columns against brute force, and on an empty table."""
+    pipeline = pytest.importorskip("corpus_pipeline")
+    from tests.llm.test_dedup import brute_components, sets_of
+
+    rows = documents()
+    docs, folder = frame(spark), str(tmp_path)
+    spark.createDataFrame([(i, int(i % 3 > 0), 0) for i in range(60)], "doc_id long, quality int, toxic int").write.parquet(f"{folder}/labels.parquet")
+    stage, full = dict(pipeline.STAGES), lambda df: sorted(map(tuple, df.collect()), key=key)
+    model = quality.learn(docs, spark.read.parquet(f"{folder}/labels.parquet"))
+    score = lambda t: float(model.probabilities(*quality.packed([(t or "").encode()]))[0])
+    assert full(stage["quality"](spark, docs, folder)) == sorted((r for r in rows if score(r[1]) >= quality.THRESHOLD), key=key)
+    best = {}
+    for r in rows:
+        t = r[1] or ""
+        if t not in best or (r[0] is not None, r[0] or 0) > (best[t][0] is not None, best[t][0] or 0):
+            best[t] = r
+    got = full(stage["exact_dedup"](spark, docs, folder))
+    assert sorted(((r[0], r[1] or "") for r in got), key=key) == sorted(((r[0], t) for t, r in best.items()), key=key)
+    sets = sets_of(rows, 5)
+    roots = brute_components(sets, 80)
+    got = full(stage["near_dedup"](spark, docs, folder))
+    least = {}
+    for r, root in zip(rows, roots):
+        now = (r[0] is None, r[0] or 0)
+        least[root] = min(least.get(root, now), now)
+    assert sorted((r[0] is None, r[0] or 0) for r in got) == sorted(least.values())
+    taken = Counter({(r.doc_id, r.size): 0 for r in mixing.mix(docs).collect()})
+    for r in mixing.mix(docs).collect():
+        if r.taken:
+            taken[r.doc_id, r.size] += -(-r.taken // r.size)
+    got = Counter((r[0], len(split_words(r[1]))) for r in full(stage["mix"](spark, docs, folder)))
+    assert got == +taken
+    empty = spark.createDataFrame([], SCHEMA)
+    for name in ("quality", "exact_dedup", "near_dedup", "mix"):
+        out = stage[name](spark, empty, folder)
+        assert out.columns == empty.columns and out.count() == 0, name
+    assert stage["encode"](spark, empty, folder).count() == 0
+
+
+def test_rows_of_a_shuffled_plan_are_written_once(spark, tmp_path):
+    from tuplescout.llm.common import steady
+
+    frame(spark).write.parquet(f"{tmp_path}/d.parquet")
+    scan = spark.read.parquet(f"{tmp_path}/d.parquet")
+    assert steady(scan) is scan
+    narrow = scan.select("doc_id", "text").where("doc_id > 3")
+    assert steady(narrow) is narrow
+    shuffled = scan.repartition(5)
+    assert steady(shuffled) is not shuffled and steady(shuffled).count() == scan.count()
+
+
+def test_classifiers_take_very_long_texts(spark):
+    docs, frame_, _ = labelled(spark, 60)
+    long = spark.createDataFrame([(5000, "word1 " * 300_000, "u", "s"), (5001, "x" * 1_000_000, "u", "s")], docs.schema)
+    for run in (quality.quality, toxicity.toxicity):
+        got = {r.doc_id: r.score for r in run(docs.unionByName(long), frame_).collect()}
+        assert 0 <= got[5000] <= 1 and 0 <= got[5001] <= 1

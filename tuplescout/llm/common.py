@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tuplescout.session import shared_folder, shared_path
+from tuplescout.session import shared_folder, shared_path, stored
 
-__all__ = ["WORD", "cut", "rows_of", "shared_path", "table", "unused", "whole_text"]
+__all__ = ["WORD", "cut", "rows_of", "shared_path", "steady", "table", "unused", "whole_text"]
 
 #: Words are runs of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -35,8 +35,23 @@ def whole_text(name: str = "text") -> Column:
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 
 
+def steady(docs: DataFrame) -> DataFrame:
+    """docs itself if each run of it reads the same rows in the same places (a scan of files, columns and filters on
+    top); any other plan is written once, since a repeated shuffle may deal its rows out anew."""
+    node = docs._jdf.queryExecution().optimizedPlan()
+    while node.nodeName() in ("Project", "Filter"):
+        node = node.children().head()
+    if node.nodeName() not in ("LogicalRelation", "RelationV2", "DataSourceV2ScanRelation") and not node.nodeName().startswith("Relation "):
+        return stored(docs, "rows")[0]
+    spark = docs.sparkSession
+    if spark.conf.get("spark.sql.files.minPartitionNum", None) is None:
+        # files are split the same way for the whole session, however many executors there are when a job is planned
+        spark.conf.set("spark.sql.files.minPartitionNum", spark.sparkContext.defaultParallelism)
+    return docs
+
+
 def rows_of(docs: DataFrame, *extra: str) -> DataFrame:
     """doc_id, text (null as empty), extra columns, and uid, which tells repeated rows and null ids apart.
 
     uid follows from the place of a row in the input's files, so a repeated read gives the same one."""
-    return docs.select("doc_id", whole_text().alias("text"), *extra, F.monotonically_increasing_id().alias("uid"))
+    return steady(docs).select("doc_id", whole_text().alias("text"), *extra, F.monotonically_increasing_id().alias("uid"))
