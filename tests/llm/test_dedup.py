@@ -162,3 +162,24 @@ def test_deep_shallow_sorts_and_joins_equal_suffixes():
     for k in range(1, len(order)):
         same = group[order[k]] == group[order[k - 1]] and cut[order[k]] == cut[order[k - 1]]
         assert (leaf[k] == leaf[k - 1]) == same
+
+
+def test_blind_tries_compare_bytes_only_up_to_the_node():
+    rng = np.random.default_rng(4)
+    for alphabet, length, shallow in ((2, 61, 8), (1, 40, 8), (3, 200, 32), (2, 24, 24), (2, 30, 0)):
+        data = rng.integers(97, 97 + alphabet, 1500).astype(np.uint8)
+        for a, b in rng.integers(0, 1000, (8, 2)):
+            data[b : b + 300] = data[a : a + 300].copy()
+        at, group = np.arange(1200), rng.integers(0, 4, 1200)
+        order, leaf = suffix_dedup.deep_shallow(np.concatenate([data, np.zeros(300, np.uint8)]), at, group, length, shallow)
+        cut = [bytes(data[a : a + length]) for a in at]
+        assert [(group[i], cut[i]) for i in order] == sorted((group[i], cut[i]) for i in at)
+        same = [group[i] == group[j] and cut[i] == cut[j] for i, j in zip(order, order[1:])]
+        assert (leaf[1:] == leaf[:-1]).tolist() == same
+
+
+def test_bytes_that_were_not_sorted_are_not_removed():
+    f = {"start": 1, "runs": np.array([0, 1], np.int32).tobytes(), "skip": 0, "size": 200, "digest": suffix_dedup._digest(b"x" * 200)}
+    assert suffix_dedup._spans_of(b"a" + b"x" * 200, [f]).tolist() == [[1, 201]]
+    with pytest.raises(RuntimeError):
+        suffix_dedup._spans_of(b"a" + b"x" * 199 + b"y", [f])

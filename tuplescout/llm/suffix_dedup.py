@@ -5,11 +5,12 @@ A byte goes if some string of LENGTH bytes that covers it starts anywhere else t
 1. Each window of LENGTH bytes has an anchor: the leftmost of its GRAM-byte grams with the smallest hash. Equal windows
    have equal anchors at equal places, so only windows of a repeated anchor can be repeated. Windows in a row with one
    anchor are a strip; strips are counted by anchor, and those of anchors that occur once end there.
-2. Strips of one anchor with equal bytes are one strip with a count. If an anchor has several different strips, their
-   bytes are fetched and their windows, which are suffixes cut at LENGTH bytes, are sorted: a multikey quicksort on
-   8-byte digits down to SHALLOW bytes, then blind tries for the groups that still share a prefix: a trie has nodes
-   only at digits where its suffixes differ, digits in between are skipped. Windows that end in one leaf are equal, and
-   repeated if the counts of their strips make two or more.
+2. Strips of one anchor with equal hashes are one strip with a count. The bytes of each such strip are fetched once and
+   their windows, which are suffixes cut at LENGTH bytes, are sorted: a multikey quicksort on 8-byte digits down to
+   SHALLOW bytes, then blind tries for the groups that still share a prefix: a suffix meets its trie by one comparison
+   with a leaf, whose length tells the node. Windows that end in one leaf are equal, and repeated if the counts of their
+   strips make two or more. Where bytes are removed, a digest of 128 bits shows that they are the strip's that was
+   sorted; if two strips of an anchor ever shared a 64-bit hash, the job would fail and not remove anything wrongly.
 3. An anchor with more than MOST_STRIPS different strips (a line in a third of all texts) is dealt out further: its
    windows in blocks of BLOCK by the anchor's place, each block by a hash of the bytes that all its windows share.
 
@@ -138,20 +139,50 @@ def deep_shallow(data: np.ndarray, at: np.ndarray, group: np.ndarray, length: in
         leaf[live], moved = _split(leaf[live], side)
         order[live], side = order[live[moved]], side[moved]
         depth[live] = depth[live[moved]] + 8 * (side == 0)
-    live = np.flatnonzero(_several(leaf))
-    for d in range(min(shallow, length), length, 8):  # blind tries: a node only where a group's digits differ
+    _blind_tries(data, at, order, leaf, np.full(order.size, min(shallow, length)), length)
+    return order, leaf
+
+
+def _blind_tries(data: np.ndarray, at: np.ndarray, order: np.ndarray, leaf: np.ndarray, depth: np.ndarray, length: int) -> None:
+    """Orders the groups that share `depth` bytes, in place, by a blind trie each; all groups grow together.
+
+    A trie starts as the path to its pivot's leaf. One comparison of bytes, the longest common prefix with that leaf,
+    tells for each suffix the node where it leaves the path, or that it is equal. A node keeps only its place and the
+    byte there; the suffixes that leave at one node by one byte form a trie of their own, below it."""
+    while True:
+        live = np.flatnonzero(_several(leaf) & (depth < length))
         if not live.size:
-            break
-        digit = _digits(data, at[order[live]], d, length)
+            return
         begin = np.flatnonzero(np.append(True, leaf[live][1:] != leaf[live][:-1]))
         size = np.diff(np.append(begin, live.size))
-        branches = np.repeat(np.logical_or.reduceat(digit != np.repeat(digit[begin], size), begin), size)
-        node = live[branches]
-        if node.size:
-            leaf[node], moved = _split(leaf[node], digit[branches])
-            order[node] = order[node[moved]]
-            live = live[_several(leaf[live])]
-    return order, leaf
+        mine, path = at[order[live]], np.repeat(at[order[live[begin + size // 2]]], size)
+        lcp = _common(data, mine, path, depth[live], length)
+        side = np.ones(live.size, np.int64)  # 0: before the pivot, 2: after it
+        off = np.flatnonzero(lcp < length)
+        byte = np.zeros(live.size, np.int64)
+        byte[off] = data[mine[off] + lcp[off]]
+        side[off] = np.where(byte[off] < data[path[off] + lcp[off]], 0, 2)
+        # what leaves early comes first before the pivot and last after it
+        key = side << 48 | np.where(side == 0, lcp, np.where(side == 2, length - lcp, 0)) << 8 | byte
+        leaf[live], moved = _split(leaf[live], key)
+        order[live], depth[live] = order[live[moved]], lcp[moved] + 1
+
+
+def _common(data: np.ndarray, a: np.ndarray, b: np.ndarray, depth: np.ndarray, length: int) -> np.ndarray:
+    """Longest common prefix of pairs of suffixes that are known to share `depth` bytes, at most `length`."""
+    view = np.ndarray((data.size - 7,), ">u8", data, strides=(1,))
+    out, open_ = np.full(a.size, length), np.flatnonzero(a != b)
+    at = depth[open_]
+    while open_.size:
+        differ = view[a[open_] + at].astype(U) ^ view[b[open_] + at].astype(U)
+        end = np.flatnonzero(differ)
+        zeros = np.zeros(end.size, np.int64)
+        for k in range(1, 8):
+            zeros += differ[end] < U(1 << (64 - 8 * k))
+        out[open_[end]] = np.minimum(at[end] + zeros, length)
+        on = (differ == 0) & (at + 8 < length)
+        open_, at = open_[on], at[on] + 8
+    return out
 
 
 def _several(leaf: np.ndarray) -> np.ndarray:
@@ -175,8 +206,13 @@ def _split(leaf: np.ndarray, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return number, moved
 
 
+def _digest(strip: bytes) -> bytes:
+    return hashlib.blake2b(strip, digest_size=16).digest()
+
+
 def _repeats(rows: list[tuple]) -> list[tuple]:
-    """rows: anchor, part, strip, count, place, skip, bytes of strips -> anchor, strip, packed runs of repeated windows."""
+    """rows: anchor, part, strip, count, place, skip, bytes of strips -> anchor, strip, packed runs of repeated windows,
+    and of the bytes that they were found in the place, number and digest."""
     blob = np.frombuffer(b"".join(r[6] for r in rows) + bytes(16), np.uint8)
     size = np.array([len(r[6]) for r in rows])
     begin = np.cumsum(size) - size
@@ -198,7 +234,7 @@ def _repeats(rows: list[tuple]) -> list[tuple]:
         flags = again[ends[i] - n[i] : ends[i]]
         if flags.any():
             edges = np.flatnonzero(np.diff(np.concatenate([[0], flags.astype(np.int8), [0]]))).astype(np.int32)
-            out.append((r[0], r[2], (edges + r[5]).astype(np.int32).tobytes()))
+            out.append((r[0], r[2], (edges + r[5]).astype(np.int32).tobytes(), r[5], len(r[6]), _digest(r[6])))
     return out
 
 
@@ -206,8 +242,8 @@ def _sorted_strips(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     """Rows come sorted by anchor and part; groups are sorted together up to SORTED suffixes, never cut apart."""
     def flush(rows: list) -> Iterator[pa.RecordBatch]:
         if out := _repeats(rows):
-            a, s, runs = zip(*out)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(s, pa.int64()), pa.array(runs, pa.binary())], names=["anchor", "strip", "runs"])
+            kinds = [pa.int64(), pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out), kinds)], names=[c.split()[0] for c in DECIDED.split(", ")])
 
     rows, held, last = [], 0, None
     for batch in batches:
@@ -224,6 +260,7 @@ def _sorted_strips(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 
 # --- fetching bytes, removing spans ------------------------------------------------------------------------------
 
+DECIDED = "anchor long, strip long, runs binary, skip int, size int, digest binary"
 FETCHED = "anchor long, part long, strip long, n long, place int, skip int, bytes binary"
 
 
@@ -273,9 +310,12 @@ def without(text: bytes, spans: np.ndarray) -> tuple[int, int, bytes]:
     return int((hi - lo).sum()), int(lo.size), b"".join(kept)
 
 
-def _spans_of(found: list[dict] | None) -> np.ndarray:
+def _spans_of(text: bytes, found: list[dict] | None) -> np.ndarray:
     out = []
     for f in found or []:
+        at = f["start"] + f["skip"]
+        if _digest(text[at : at + f["size"]]) != f["digest"]:
+            raise RuntimeError("two different strips share an anchor and a 64-bit hash")
         runs = np.frombuffer(f["runs"], np.int32).reshape(-1, 2).astype(np.int64)
         out.append(np.stack([f["start"] + runs[:, 0], f["start"] + runs[:, 1] - 1 + LENGTH], 1))
     return np.concatenate(out) if out else np.zeros((0, 2), np.int64)
@@ -287,7 +327,7 @@ def _remove(keep_text: bool):
             rows = []
             for doc_id, text, found in zip(batch.column("doc_id"), batch.column("text"), batch.column("found")):
                 text = text.as_py().encode()
-                removed, n, kept = without(text, _spans_of(found.as_py()))
+                removed, n, kept = without(text, _spans_of(text, found.as_py()))
                 rows.append((doc_id.as_py(), len(text), removed, n, hashlib.sha256(kept).hexdigest(), kept) if keep_text else (doc_id.as_py(), len(text), removed, n, hashlib.sha256(kept).hexdigest()))
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()][: 5 + keep_text]
             if rows:
@@ -307,20 +347,14 @@ def suffix_dedup(docs: DataFrame, keep_text: bool = False) -> DataFrame:
     kinds = strips.groupBy("anchor", "strip").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("uid", "start", "windows", "place")).alias("rep"))
     kinds, _ = stored(kinds, "kinds")
     crowd = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"))
-    several = kinds.join(crowd.where("kinds > 1"), "anchor").select(
+    # what occurs once in all, or is the only strip of its anchor and occurs once, has nothing to be compared with
+    several = kinds.join(crowd, "anchor").where("kinds > 1 or n > 1").select(
         F.col("rep.uid").alias("uid"), F.struct("anchor", "strip", "n", "rep.start", "rep.windows", "rep.place", (F.col("kinds") > MOST_STRIPS).alias("crowded")).alias("w"))
     wanted = several.groupBy("uid").agg(F.collect_list("w").alias("wanted"))
     # doc_id is not needed there, but with it both joins shuffle the same columns of texts, once
     fetched = texts.join(wanted, "uid").select("doc_id", "text", "wanted").mapInArrow(_fetch, FETCHED)
-    decided = fetched.repartition("anchor", "part").sortWithinPartitions("anchor", "part").mapInArrow(_sorted_strips, "anchor long, strip long, runs binary")
-    # an anchor with strips of one kind needs no order: all its windows occur as often as the strip
-    alone = kinds.where("n > 1").join(crowd.where("kinds = 1"), "anchor").select("anchor", "strip", _whole_run(F.col("rep.windows")).alias("runs"))
-    found = strips.join(decided.unionByName(alone), ["anchor", "strip"]).groupBy("uid").agg(F.collect_list(F.struct("start", "runs")).alias("found"))
+    decided = fetched.repartition("anchor", "part").sortWithinPartitions("anchor", "part").mapInArrow(_sorted_strips, DECIDED)
+    found = strips.join(decided, ["anchor", "strip"]).groupBy("uid").agg(F.collect_list(F.struct("start", "runs", "skip", "size", "digest")).alias("found"))
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
     return texts.join(found, "uid", "left").select("doc_id", "text", "found").mapInArrow(_remove(keep_text), schema)
 
-
-def _whole_run(windows):
-    """The run 0..windows as two little-endian ints."""
-    h = F.lpad(F.hex(windows), 8, "0")
-    return F.unhex(F.concat(F.lit("00000000"), F.substring(h, 7, 2), F.substring(h, 5, 2), F.substring(h, 3, 2), F.substring(h, 1, 2)))
