@@ -17,44 +17,49 @@ class DisconnectedExample(ValueError):
     """The example entities don't hang together within the hop limit."""
 
 
-def hops(graph: DataGraph, entities: list[int], d: int, *, direction: str = "both", hub_cap: int | None = None, labels: list[str] | None = None, fused: bool = False) -> DataFrame:
-    """(node, h): for each node within d hops of an entity the hops from each of them, an array in their order.
-
-    hub_cap: nodes with more edges are reached but not left. fused: a node is not left by the label and orientation
-    through which it was reached, so the crowd at a hub is never read."""
+def _explored(graph: DataGraph, entities: list[int] | list[list[int]], d: int, *, direction: str = "both", hub_cap: int | None = None, labels: list[str] | None = None, fused: bool = False) -> tuple[DataFrame, DataFrame]:
+    """(hops, edges read on the way). Each step joins the frontier with the adjacency once and is written; nothing else
+    reads the graph."""
     if d < 1:
         raise ValueError("d must be at least 1")
-    near = graph.spark.createDataFrame([(q, n) for q, n in enumerate(entities)], "q int, node long").withColumn("hops", F.lit(0))
-    seen, rows = near, len(entities)
-    frontier = near.select("q", "node", *([F.lit("").alias("by"), F.lit(True).alias("by_out")] if fused else []))
+    graph, spark = graph.near(), graph.spark
+    start = [(q, n) for q, group in enumerate(entities) for n in (group if isinstance(group, list) else [group])]
+    seen, rows = spark.createDataFrame([(*x, 0) for x in start], "q int, node long, hops int"), len(start)
+    frontier = seen.select("q", "node", *([F.array().cast("array<struct<prop:string,out:boolean>>").alias("by")] if fused else []))
+    edges = []
     for k in range(1, d + 1):
         if hub_cap is not None:
             degree = graph.adjacent(frontier.select("node").distinct(), rows, labels, direction).groupBy("node").count()
             frontier = frontier.join(degree.where(F.col("count") <= hub_cap).select("node"), "node", "left_semi")
         step = graph.adjacent(frontier, rows, labels, direction)
         if fused:
-            step = step.where((F.col("prop") != F.col("by")) | (F.col("out") != F.col("by_out")))
-        found = step.select("q", F.col("other").alias("node"), *([F.col("prop").alias("by"), (~F.col("out")).alias("by_out")] if fused else [])).distinct()
+            step = step.where(~F.array_contains("by", F.struct("prop", "out"))).drop("by")
+        step, _ = stored(step, "step")
+        subj, obj = F.when(F.col("out"), F.col("node")).otherwise(F.col("other")), F.when(F.col("out"), F.col("other")).otherwise(F.col("node"))
+        edges.append(step.select(subj.alias("subj"), "prop", obj.alias("obj"), *[c for c in step.columns if c == "participation"]))
+        found = step.groupBy("q", F.col("other").alias("node")).agg(*([F.collect_set(F.struct("prop", (~F.col("out")).alias("out"))).alias("by")] if fused else []), F.lit(k).alias("hops"))
         frontier, rows = stored(found.join(seen.select("q", "node"), ["q", "node"], "left_anti"), "frontier")
-        seen = seen.unionByName(frontier.select("q", "node", F.lit(k).alias("hops")).distinct())
+        seen = seen.unionByName(frontier.select("q", "node", "hops"))
+        frontier = frontier.drop("hops")
         if not rows:
             break
     each = [F.coalesce(F.min(F.when(F.col("q") == q, F.col("hops"))), F.lit(FAR)) for q in range(len(entities))]
-    return stored(seen.groupBy("node").agg(F.array(*each).alias("h")), "hops")[0]
+    return stored(seen.groupBy("node").agg(F.array(*each).alias("h")), "hops")[0], reduce(DataFrame.unionByName, edges).distinct()
+
+
+def hops(graph: DataGraph, entities: list[int] | list[list[int]], d: int, **options) -> DataFrame:
+    """(node, h): for each node within d hops of an entity the hops from each of them, an array in their order.
+
+    An entity may be a list of nodes, any of which counts. hub_cap: nodes with more edges are reached but not left.
+    fused: a node is not left by a label and orientation through which it was reached, so the crowd at a hub is never
+    read."""
+    return _explored(graph, entities, d, **options)[0]
 
 
 def around(graph: DataGraph, entities: list[int], d: int, **options) -> tuple[DataFrame, DataFrame]:
     """(hops, edges): edges on undirected paths of length up to d from an entity; one end is within d - 1 hops."""
-    h = hops(graph, entities, d, **options)
-    inner, rows = stored(h.where(F.array_min("h") <= d - 1).select("node"), "inner")
-    t = graph.triples(options.get("labels"))
-    if options.get("hub_cap") is not None:
-        degree = graph.adjacency(options.get("labels"), options.get("direction", "both")).join(small(inner, rows), "node", "left_semi").groupBy("node").count()
-        inner = inner.join(degree.where(F.col("count") <= options["hub_cap"]).select("node"), "node", "left_semi")
-    left = t.join(small(inner.withColumnRenamed("node", "subj"), rows), "subj", "left_semi")
-    right = t.join(small(inner.withColumnRenamed("node", "obj"), rows), "obj", "left_semi")
-    edges = {"both": lambda: left.unionByName(right).distinct(), "out": lambda: left, "in": lambda: right}[options.get("direction", "both")]()
-    return h, stored(edges.select("subj", "prop", "obj"), "surroundings")[0]
+    h, edges = _explored(graph, entities, d, **options)
+    return h, stored(edges, "surroundings")[0]
 
 
 def _with_hops(edges: DataFrame, h: DataFrame, arity: int) -> DataFrame:
@@ -81,7 +86,7 @@ def flagged(edges: DataFrame, h: DataFrame, arity: int, d: int) -> DataFrame:
 
 
 def drop_bystanders(edges: DataFrame, h: DataFrame, arity: int, d: int) -> DataFrame:
-    return flagged(edges, h, arity, d).where(~F.col("bystander")).select("subj", "prop", "obj")
+    return flagged(edges, h, arity, d).where(~F.col("bystander")).select(*edges.columns)
 
 
 def keep_connected(edges: DataFrame, entities: list[int], d: int) -> DataFrame:
@@ -100,20 +105,22 @@ def keep_connected(edges: DataFrame, entities: list[int], d: int) -> DataFrame:
 FACTORS = ("rarity", "participation", "depth")
 
 
-def weigh(graph: DataGraph, edges: DataFrame, h: DataFrame, arity: int, factors: tuple[str, ...] = FACTORS, role: str = "same", rarity: str = "log") -> DataFrame:
+def weigh(graph: DataGraph, edges: DataFrame, h: DataFrame, arity: int, factors: tuple[str, ...] = FACTORS, role: str = "same", rarity: str = "log", labels: list[str] | None = None) -> DataFrame:
     """subj, prop, obj, rarity, participation, depth, weight = rarity / (participation * depth ** 2).
 
     Participation counts edges of the label with the same subject or the same object, the edge itself once; with
-    role "any", with either end at either place. Depth is 1 for edges at an entity. Factors left out count as 1."""
+    role "any", with either end at either place; edges that have a participation column keep it. labels: those that the
+    edges have, if they are few. Depth is 1 for edges at an entity. Factors left out count as 1."""
     counts = graph.counts()
     total = sum(counts.values())
     table = graph.spark.createDataFrame([(p, float(total / n)) for p, n in counts.items() if n], "prop string, ratio double")
     e = _with_hops(edges, h, arity).withColumn("depth", 1 + F.least(F.array_min("hs"), F.array_min("ho"))).drop("hs", "ho")
     e = e.join(F.broadcast(table), "prop").withColumn("rarity", F.log("ratio") if rarity == "log" else F.col("ratio"))
-    outs = graph.out_counts(e.select("prop", "subj").distinct())
-    ins = graph.in_counts(e.select("prop", "obj").distinct())
-    e = e.join(outs.withColumnRenamed("n", "n_out"), ["prop", "subj"]).join(ins.withColumnRenamed("n", "n_in"), ["prop", "obj"])
-    e = e.withColumn("participation", F.col("n_out") + F.col("n_in") - 1)
+    if "participation" not in e.columns:
+        outs = graph.out_counts(e.select("prop", "subj").distinct(), labels)
+        ins = graph.in_counts(e.select("prop", "obj").distinct(), labels)
+        e = e.join(outs.withColumnRenamed("n", "n_out"), ["prop", "subj"]).join(ins.withColumnRenamed("n", "n_in"), ["prop", "obj"])
+        e = e.withColumn("participation", F.col("n_out") + F.col("n_in") - 1)
     if role == "any":
         back = graph.in_counts(e.select("prop", F.col("subj").alias("obj")).distinct()).select("prop", F.col("obj").alias("subj"), F.col("n").alias("n_back"))
         forth = graph.out_counts(e.select("prop", F.col("obj").alias("subj")).distinct()).select("prop", F.col("subj").alias("obj"), F.col("n").alias("n_forth"))

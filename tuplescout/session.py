@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -18,7 +19,10 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder that all executors share; a folder of this machine only where the session names none, as in tests."""
     found = spark.sparkContext._jsc.sc().getCheckpointDir()
     if found.isEmpty():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not re.match(r"local($|\[)", spark.sparkContext.master):
+            raise ValueError("on a cluster spark.checkpoint.dir must name a folder that all executors share")
+        spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoints-"))
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
     return found.get()
 
@@ -36,6 +40,16 @@ def stored(df: DataFrame, name: str) -> tuple[DataFrame, int]:
     return df.sparkSession.read.schema(df.schema).parquet(path), seen.get["rows"]
 
 
+def dropped(df: DataFrame) -> None:
+    """Deletes the files of a table that `stored` wrote; other plans are left alone."""
+    spark, folder = df.sparkSession, shared_folder(df.sparkSession)
+    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs
+    for path in {f.rpartition("/")[0] for f in df.inputFiles()}:
+        if path.split(":", 1)[-1].lstrip("/").startswith(folder.split(":", 1)[-1].lstrip("/")):
+            p = hadoop.Path(path)
+            p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def materialized(df: DataFrame, name: str, mode: str = "parquet") -> tuple[DataFrame, int]:
     """Rows kept for later joins, and how many: as files (survive lost executors, compressed), a checkpoint (likewise,
     not compressed) or persisted (fastest; lost parts are computed again)."""

@@ -24,6 +24,10 @@ class DataGraph:
         self.spark, self.parts, self.names, self.kinds = spark, parts, names, kinds
         self._counts: dict[str, int] | None = None
 
+    def near(self) -> DataGraph:
+        """The graph to explore from a few nodes: itself, or a copy that is laid out for that."""
+        return self
+
     @property
     def props(self) -> list[str]:
         return list(self.parts)
@@ -60,13 +64,15 @@ class DataGraph:
             self._counts = dict(self.triples().groupBy("prop").count().collect())
         return self._counts
 
-    def out_counts(self, keys: DataFrame | None = None) -> DataFrame:
-        """(prop, subj, n): edges with that label and subject; only of the given (prop, subj) keys if there are any."""
-        t = self.triples()
+    def out_counts(self, keys: DataFrame | None = None, labels: list[str] | None = None) -> DataFrame:
+        """(prop, subj, n): edges with that label and subject; only of the given (prop, subj) keys if there are any.
+
+        labels: those that the keys have, so that others are not read."""
+        t = self.triples(labels)
         return (t.join(keys, ["prop", "subj"], "left_semi") if keys is not None else t).groupBy("prop", "subj").agg(F.count(F.lit(1)).alias("n"))
 
-    def in_counts(self, keys: DataFrame | None = None) -> DataFrame:
-        t = self.triples()
+    def in_counts(self, keys: DataFrame | None = None, labels: list[str] | None = None) -> DataFrame:
+        t = self.triples(labels)
         return (t.join(keys, ["prop", "obj"], "left_semi") if keys is not None else t).groupBy("prop", "obj").agg(F.count(F.lit(1)).alias("n"))
 
     def degrees(self) -> DataFrame:
@@ -97,6 +103,12 @@ class DataGraph:
         """Ids that two names share; must be empty."""
         return self.names.groupBy("node").agg(F.count_distinct("name").alias("n")).where("n > 1")
 
+    def known(self, nodes: list[int]) -> set[int]:
+        """Those of a few nodes that have an edge."""
+        t = self.triples()
+        ends = t.where(F.col("subj").isin(nodes)).select(F.col("subj").alias("n")).unionByName(t.where(F.col("obj").isin(nodes)).select(F.col("obj").alias("n")))
+        return {r[0] for r in ends.distinct().collect()}  # at most the given ones
+
     # other graphs -------------------------------------------------------------------------------------------------
     @classmethod
     def from_tables(cls, spark: SparkSession, sf_dir: str, catalogue: tuple[Property, ...] = CATALOGUE, trust_keys: bool = True) -> DataGraph:
@@ -118,9 +130,21 @@ class DataGraph:
         pair = t.select("prop", ids.packed("node", F.col("subj")).alias("subj"), ids.packed("node", F.col("obj")).alias("obj"))
         names = t.select(F.explode(F.array("subj", "obj")).alias("name")).distinct().select(ids.packed("node", F.col("name")).alias("node"), "name")
         labels = sorted(r[0] for r in t.select("prop").distinct().collect())
+        audited(names)
         return cls(triples.sparkSession, {p: pair.where(F.col("prop") == p).select("subj", "obj") for p in labels}, names, {p: ("node", "node") for p in labels})
 
 
+class CollidingNames(ValueError):
+    """Two names have one id."""
+
+
+def audited(names: DataFrame) -> None:
+    """Raises if two names of a (node, name) table share an id."""
+    clash = names.groupBy("node").agg(F.min("name").alias("a"), F.max("name").alias("b")).where("a <> b").first()
+    if clash is not None:
+        raise CollidingNames(f"{clash['a']} and {clash['b']} have the id {clash['node']}")
+
+
 def write_vertical(graph: DataGraph, name: str, buckets: int = 8) -> None:
     """Two catalog tables, name_by_subj and name_by_obj: partitioned by label, bucketed and sorted by one end."""
     for end in ("subj", "obj"):
@@ -137,8 +161,10 @@ def stored_graph(graph: DataGraph, path: str) -> DataGraph:
 
     The rebalance hint splits large labels over several files and keeps small ones in one."""
     graph.triples().hint("rebalance", "prop").write.mode("overwrite").partitionBy("prop").parquet(f"{path}/triples")
-    graph.names.coalesce(1).write.mode("overwrite").parquet(f"{path}/names")  # one row a value of a categorical column
-    return open_graph(graph.spark, path, graph.kinds)
+    graph.names.write.mode("overwrite").parquet(f"{path}/names")
+    out = open_graph(graph.spark, path, graph.kinds)
+    audited(out.names)
+    return out
 
 
 class StoredGraph(DataGraph):
@@ -146,14 +172,27 @@ class StoredGraph(DataGraph):
 
     def __init__(self, spark: SparkSession, table: DataFrame, names: DataFrame, kinds: dict[str, tuple[str, str]]):
         self.table = table
+        self.near_path: str | None = None
+        self._near: DataGraph | None = None
         super().__init__(spark, {p: table.where(F.col("prop") == p).select("subj", "obj") for p in kinds}, names, kinds)
 
     def triples(self, props: list[str] | None = None) -> DataFrame:
         return (self.table.where(F.col("prop").isin(props)) if props else self.table).select("subj", "prop", "obj")
 
+    def near(self) -> DataGraph:
+        """With a near_path: the same graph with its adjacency in node buckets, written there when it is first needed."""
+        if self.near_path is None:
+            return self
+        if self._near is None:
+            rows = 2 * sum(self.counts().values())
+            self._near = with_adjacency(self, self.near_path, max(16, rows // BUCKET_ROWS))
+        return self._near
+
 
 class AdjacencyGraph(StoredGraph):
-    """A stored graph with its adjacency in node buckets: a small frontier reads only the buckets of its nodes."""
+    """A stored graph with its adjacency in node buckets: a small frontier reads only the buckets of its nodes.
+
+    Each row has its edge's participation as well, so that weights need no counting."""
 
     #: Frontiers up to so many nodes come to the driver to name their buckets.
     NAMED_NODES = 1000
@@ -165,7 +204,7 @@ class AdjacencyGraph(StoredGraph):
     def adjacency(self, props: list[str] | None = None, direction: str = "both") -> DataFrame:
         rows = self.buckets.where(F.col("prop").isin(props)) if props else self.buckets
         rows = rows if direction == "both" else rows.where(F.col("out") == (direction == "out"))
-        return rows.select("node", "prop", "out", "other")
+        return rows.select("node", "prop", "out", "other", "participation")
 
     def adjacent(self, nodes: DataFrame, rows: int, labels: list[str] | None = None, direction: str = "both") -> DataFrame:
         near = self.buckets
@@ -176,15 +215,23 @@ class AdjacencyGraph(StoredGraph):
         return kept.adjacency(labels, direction).join(small(nodes, rows), "node")
 
 
+#: Adjacency rows of a node bucket, about; and tasks that write one bucket, so that a hub's rows are not one task's.
+BUCKET_ROWS, BUCKET_TASKS = 250_000, 8
+
+
 def _bucket(node: str, n: int):
     return F.pmod(F.xxhash64(node), F.lit(n)).cast("int")
 
 
 def with_adjacency(graph: StoredGraph, path: str, n: int = 64) -> AdjacencyGraph:
     """Writes the adjacency once, partitioned by node bucket and sorted by node within."""
-    rows = graph.adjacency().withColumn("node_bucket", _bucket("node", n))
-    rows.repartition("node_bucket").sortWithinPartitions("node_bucket", "node").write.mode("overwrite").partitionBy("node_bucket").parquet(f"{path}/adjacency")
-    read = graph.spark.read.schema("node long, prop string, out boolean, other long, node_bucket int").parquet(f"{path}/adjacency")
+    t = graph.triples()
+    t = t.join(graph.out_counts().withColumnRenamed("n", "n_out"), ["prop", "subj"]).join(graph.in_counts().withColumnRenamed("n", "n_in"), ["prop", "obj"])
+    seen = lambda out, node, other: F.struct(F.col(node).alias("node"), "prop", F.lit(out).alias("out"), F.col(other).alias("other"), (F.col("n_out") + F.col("n_in") - 1).alias("participation"))
+    rows = t.select(F.inline(F.array(seen(True, "subj", "obj"), seen(False, "obj", "subj")))).withColumn("node_bucket", _bucket("node", n))
+    dealt = rows.repartition("node_bucket", F.pmod(F.xxhash64("other"), F.lit(BUCKET_TASKS))).sortWithinPartitions("node_bucket", "node")
+    dealt.write.mode("overwrite").partitionBy("node_bucket").parquet(f"{path}/adjacency")
+    read = graph.spark.read.schema("node long, prop string, out boolean, other long, participation long, node_bucket int").parquet(f"{path}/adjacency")
     return AdjacencyGraph(graph.spark, graph.table, graph.names, graph.kinds, read, n)
 
 
@@ -201,4 +248,5 @@ def graph_of(spark: SparkSession, sf_dir: str) -> StoredGraph:
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _opened:
         _opened[key] = stored_graph(DataGraph.from_tables(spark, sf_dir), shared_path(spark, "graph"))
+        _opened[key].near_path = shared_path(spark, "near")
     return _opened[key]

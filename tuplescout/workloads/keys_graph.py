@@ -172,8 +172,10 @@ for _key, _w, _names, _inj in (("pattern_ps_full", "W-PS", ["p", "s"], True), ("
     QUERIES[_key], SQL[_key] = _pattern(_w, _names, _inj), _pattern_sql(_w, _names, _inj)
 
 
-@query(O.with_triples("""SELECT c.subj AS c, s.subj AS s, c.obj AS n FROM triples c JOIN triples s ON s.obj = c.obj AND s.prop = 'supplier_nation'
-  WHERE c.prop = 'customer_nation' AND (c.subj, s.subj) IN (SELECT a.obj, b.obj FROM triples a JOIN triples b ON b.subj = a.subj WHERE a.prop = 'placed_by' AND b.prop = 'order_supplier')"""))
+@query(O.with_triples("SELECT c.subj AS c, s.subj AS s, c.obj AS n FROM bought JOIN cn c ON c.subj = bought.c JOIN sn s ON s.subj = bought.s AND s.obj = c.obj",
+                      "cn AS (SELECT subj, obj FROM triples WHERE prop = 'customer_nation')", "sn AS (SELECT subj, obj FROM triples WHERE prop = 'supplier_nation')",
+                      "pb AS (SELECT subj, obj FROM triples WHERE prop = 'placed_by')", "os AS (SELECT subj, obj FROM triples WHERE prop = 'order_supplier')",
+                      "bought AS (SELECT DISTINCT pb.obj AS c, os.obj AS s FROM pb JOIN os ON os.subj = pb.subj)"))
 def match_triangle(spark: SparkSession, sf_dir: str) -> DataFrame:
     p = baselines.PatternSpec("c", "s", "n").edge("c", "customer_nation", "n").edge("s", "supplier_nation", "n").edge("o", "placed_by", "c").edge("o", "order_supplier", "s")
     return baselines.match(graph_of(spark, sf_dir), p)
