@@ -13,6 +13,10 @@ from tuplescout.sources.graph import DataGraph
 FAR = 1 << 20  # hops of a node that an entity does not reach
 
 
+class NoEdges(ValueError):
+    """Nothing lies around the example entities."""
+
+
 class DisconnectedExample(ValueError):
     """The example entities don't hang together within the hop limit."""
 

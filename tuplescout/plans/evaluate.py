@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.plans.intent import IntentGraph
-from tuplescout.session import BROADCAST_BYTES, materialized
+from tuplescout.session import BROADCAST_BYTES, dropped, materialized
 from tuplescout.sources.graph import DataGraph
 
 REWRITES = ("live", "semi")
@@ -36,6 +36,7 @@ class Evaluator:
     pin: dict[int, int] = field(default_factory=dict)
     materialize: str = "parquet"
     held: dict[int, tuple[DataFrame, int]] = field(default_factory=dict)
+    costs: list[tuple[int, int, int, int, int]] = field(default_factory=list)  # mask, probe rows, build rows, rows and bytes stored
     stats: dict[str, int] = field(default_factory=lambda: {"patterns": 0, "rows": 0})
 
     def __post_init__(self):
@@ -109,12 +110,15 @@ class Evaluator:
         """Broadcast hint by the counted size of the label's table; larger ones are left to the planner."""
         return F.broadcast(table) if self.graph.counts().get(prop, 0) * 16 <= BROADCAST_BYTES else table
 
+    def probe(self, mask: int) -> int | None:
+        """The stored sub-pattern that the pattern is joined from, if there is one."""
+        held = [s for i in range(len(self.intent.edges)) if mask >> i & 1 and (s := mask & ~(1 << i)) in self.held] if self.reuse else []
+        closes = lambda s: all(v in self.vars_of(s) for e in [self.intent.edges[(mask & ~s).bit_length() - 1]] for v in (e.subj, e.obj))
+        return (min(held, key=lambda s: (not closes(s), self.held[s][1], s)) if self.probe_choice == "smallest" else held[0]) if held else None
+
     def plan(self, mask: int) -> DataFrame:
         """The pattern's bindings as a plan, from the best stored sub-pattern or from edges alone."""
-        held = [s for i in range(len(self.intent.edges)) if mask >> i & 1 and (s := mask & ~(1 << i)) in self.held] if self.reuse else []
-        if held:
-            closes = lambda s: all(v in self.vars_of(s) for e in [self.intent.edges[(mask & ~s).bit_length() - 1]] for v in (e.subj, e.obj))
-            best = min(held, key=lambda s: (not closes(s), self.held[s][1], s)) if self.probe_choice == "smallest" else held[0]
+        if (best := self.probe(mask)) is not None:
             df = self.step(self.held[best][0], (mask & ~best).bit_length() - 1)
         else:
             df = self._scratch(mask)
@@ -138,15 +142,27 @@ class Evaluator:
     def evaluate(self, mask: int) -> int:
         """Stores the pattern's rows; returns how many there are."""
         df, rows = materialized(self.plan(mask), f"mask{mask}", self.materialize)
+        self._cost(mask, rows, rows * 8 * len(df.columns))
         self.held[mask] = (df, rows)
         self.stats["patterns"] += 1
         self.stats["rows"] += rows
         return rows
 
+    def _cost(self, mask: int, rows: int, size: int) -> None:
+        probe = self.probe(mask)
+        built = [e.prop for i, e in enumerate(self.intent.edges) if (mask & ~(probe or 0)) >> i & 1]
+        self.costs.append((mask, self.held[probe][1] if probe is not None else 0, sum(self.graph.counts().get(p, 0) for p in built), rows, size))
+
     def answers(self, mask: int) -> DataFrame:
         """Distinct bindings of the answer variables, as a0, a1, ..."""
         df = self.held[mask][0] if mask in self.held else self.plan(mask)
         return df.select(*[F.col(column(v)).alias(f"a{v}") for v in range(self.intent.arity)]).distinct()
 
     def forget(self, mask: int) -> None:
-        self.held.pop(mask, None)
+        """Deletes what was stored for the pattern."""
+        if (held := self.held.pop(mask, None)) is not None:
+            held[0].unpersist() if self.materialize == "persist" else dropped(held[0]) if self.materialize == "parquet" else None
+
+    def close(self) -> None:
+        for mask in list(self.held):
+            self.forget(mask)

@@ -27,6 +27,7 @@ class Ranking:
     stats: dict = field(default_factory=dict)
     trace: list[tuple[int, float, float, int]] = field(default_factory=list)  # mask, score, bound, answers
     exact: bool = True
+    costs: list[tuple[int, int, int, int, int]] = field(default_factory=list)
 
     def to_df(self, names: list[str] | None = None) -> DataFrame:
         names = names or [f"a{i}" for i in range(self.intent.arity)]
@@ -44,6 +45,10 @@ class Ranking:
                 for r, (a, s, mask) in enumerate(self.rows, 1)]
         return self.graph.spark.createDataFrame(rows, "rank long, answer array<string>, score double, share double, matched array<string>, missing array<string>, exact boolean, open_bound double")
 
+    def cost_table(self) -> DataFrame:
+        """What each evaluated pattern took: rows of its probe side and of its build side, rows and bytes stored."""
+        return self.graph.spark.createDataFrame(self.costs, "mask long, probe_rows long, build_rows long, rows_stored long, bytes_stored long")
+
     def bound_trace(self) -> DataFrame:
         return self.graph.spark.createDataFrame([(i, m, float(s), float(b), n) for i, (m, s, b, n) in enumerate(self.trace)], "step long, mask long, score double, bound double, answers long")
 
@@ -114,9 +119,10 @@ def best_first(graph: DataGraph, intent: IntentGraph, k: int = 20, *, bound: str
         ranked = [r for r in ranked if r[1] >= ranked[k - 1][1]]
     else:
         ranked = ranked[:k]
+    evaluator.close()
     left = max([bounds.bound(c) for c in candidates], default=-1.0)
     stats = {"evaluated": len(trace), "empty": empties, "cores": len(cores), "rows_stored": evaluator.stats["rows"], "seconds": perf_counter() - began, "open_bound": float(left)}
-    return Ranking(graph, intent, ranked, stats, trace, exact)
+    return Ranking(graph, intent, ranked, stats, trace, exact, evaluator.costs)
 
 
 def _fetch(graph: DataGraph, evaluator: Evaluator, mask: int, k: int, held: dict, examples: list) -> list[tuple[str, ...]]:
@@ -175,8 +181,9 @@ def breadth_first(graph: DataGraph, intent: IntentGraph, k: int = 20, **options)
                     held[answer] = (lattice.score(mask), mask)
             following |= set(lattice.supers(mask))
         level = sorted(following, key=lambda x: (x.bit_count(), x))
+    evaluator.close()
     ranked = sorted(((a, s, m) for a, (s, m) in held.items()), key=lambda r: (-r[1], r[0]))[:k]
-    return Ranking(graph, intent, ranked, {"evaluated": len(trace), "rows_stored": evaluator.stats["rows"]}, trace)
+    return Ranking(graph, intent, ranked, {"evaluated": len(trace), "rows_stored": evaluator.stats["rows"]}, trace, costs=evaluator.costs)
 
 
 def exact_match(graph: DataGraph, intent: IntentGraph, **options) -> DataFrame:

@@ -12,10 +12,11 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tuplescout.operators.surroundings import DisconnectedExample
+from tuplescout.operators.surroundings import DisconnectedExample, NoEdges
+from tuplescout.session import stored
 
 MOST_EDGES = 62  # bits of a mask
-#: At most so many edges come to the driver; above that each node keeps its heaviest ones per label first.
+#: At most so many edges come to the driver as they are.
 COLLECTED = 50_000
 
 
@@ -66,29 +67,82 @@ class IntentGraph:
 Edge = tuple[str, str, str, float]  # subj, prop, obj, weight
 
 
-def pre_cut(weighted: DataFrame, most: int = COLLECTED, per: int = 20) -> DataFrame:
-    """Above `most` edges: of each node, label and orientation the `per` heaviest, as seen from either end."""
-    if weighted.count() <= most:
-        return weighted
-    heavy = F.desc("weight")
-    ranked = weighted.withColumns({
-        "rs": F.row_number().over(Window.partitionBy("subj", "prop").orderBy(heavy, "obj")),
-        "ro": F.row_number().over(Window.partitionBy("obj", "prop").orderBy(heavy, "subj"))})
-    kept = ranked.where(F.least("rs", "ro") <= per).drop("rs", "ro")
-    return kept.orderBy(heavy, "subj", "prop", "obj").limit(most)
+def _heaviest_at(weighted: DataFrame, nodes: list[str], per: int) -> DataFrame:
+    """The `per` heaviest edges of each label and orientation at each of a few nodes."""
+    parts = []
+    for end, other in (("subj", "obj"), ("obj", "subj")):
+        rank = F.row_number().over(Window.partitionBy(end, "prop").orderBy(F.desc("weight"), other))
+        parts.append(weighted.where(F.col(end).isin(nodes)).withColumn("r", rank).where(F.col("r") <= per).drop("r"))
+    return parts[0].unionByName(parts[1]).distinct()
+
+
+def connecting(weighted: DataFrame, entities: list[str], d: int) -> list[Edge]:
+    """The edges of the paths that join the entities one by one: of the fewest hops, then the heaviest (cost 1 / weight),
+    then by names; at most 2 d hops each. Frontiers stay tables; each node keeps its best path only."""
+    spark, joined, out = weighted.sparkSession, {entities[0]}, []
+    edge = F.struct("subj", "prop", "obj", "weight")
+    both = weighted.select(F.col("subj").alias("at"), F.col("obj").alias("to"), edge.alias("e")).unionByName(weighted.select(F.col("obj").alias("at"), F.col("subj").alias("to"), edge.alias("e")))
+    for x in dict.fromkeys(entities[1:]):
+        if x in joined:
+            continue
+        path = "array<struct<subj:string,prop:string,obj:string,weight:double>>"
+        frontier = spark.createDataFrame([(n,) for n in sorted(joined)], "at string").select("at", F.lit(0.0).alias("cost"), F.array().cast(path).alias("path"))
+        seen, found = frontier.select("at"), None
+        for _ in range(2 * d):
+            step = both.join(frontier, "at").select(F.col("to").alias("at"), (F.col("cost") + 1 / F.greatest(F.col("e.weight"), F.lit(1e-12))).alias("cost"), F.concat("path", F.array("e")).alias("path"))
+            best = step.join(seen, "at", "left_anti").groupBy("at").agg(F.min(F.struct("cost", "path")).alias("b")).select("at", "b.cost", "b.path")
+            frontier, rows = stored(best, "paths")
+            found = frontier.where(F.col("at") == x).first()
+            if found is not None or not rows:
+                break
+            seen = seen.unionByName(frontier.select("at"))
+        if found is None:
+            raise DisconnectedExample(f"{x} is not connected with {sorted(joined)} in the surroundings")
+        edges = [tuple(e) for e in found["path"]]
+        out += [e for e in edges if e not in out]
+        joined |= {n for e in edges for n in (e[0], e[2])}
+    return out
+
+
+def intent_of(weighted: DataFrame, entities: list[str], m: int = 10, strategy: str = "grow", max_twins: int | None = 1, d: int = 2, most: int = COLLECTED) -> IntentGraph:
+    """The intent from a table of weighted edges by names.
+
+    Up to `most` edges come to the driver as they are. Above that only those that the greedy choice can take do: the
+    connecting paths, and, until no node is added, for the nodes chosen so far the m heaviest edges of each label and
+    orientation (a new leaf is among them, since at most m - 1 others were taken before it) and all edges between them.
+    So `grow` gives the same intent either way; the other strategies then choose among these edges."""
+    weighted, rows = stored(weighted, "weighted")
+    if rows <= most:
+        return intent_graph([tuple(r) for r in weighted.select("subj", "prop", "obj", "weight").collect()], entities, m, strategy, max_twins, d)
+    weighted = weighted.select("subj", "prop", "obj", "weight")
+    paths = connecting(weighted, entities, d)
+    edges = {e[:3]: e for e in paths}
+    reached = {*entities, *(n for e in paths for n in (e[0], e[2]))}
+    while True:
+        edges |= {tuple(r)[:3]: tuple(r) for r in _heaviest_at(weighted, sorted(reached), m).collect()}
+        inside = weighted.where(F.col("subj").isin(sorted(reached)) & F.col("obj").isin(sorted(reached)))
+        edges |= {tuple(r)[:3]: tuple(r) for r in inside.collect()}
+        out = intent_graph(list(edges.values()), entities, m, strategy, max_twins, d)
+        if set(out.nodes) <= reached:
+            return out
+        reached |= set(out.nodes)
 
 
 def intent_graph(edges: list[Edge], entities: list[str], m: int = 10, strategy: str = "grow", max_twins: int | None = 1, d: int = 2) -> IntentGraph:
     """edges: the weighted surroundings by names. Strategies: grow, sweep, split, exact."""
     if not 1 <= m <= MOST_EDGES:
         raise ValueError(f"m must be between 1 and {MOST_EDGES}")
+    if not edges:
+        raise NoEdges(f"no edge lies around {entities}")
     edges = sorted({(s, p, o): (s, p, o, w) for s, p, o, w in edges}.values(), key=lambda e: (-e[3], e[:3]))
     chosen = {"grow": _grow, "sweep": _sweep, "split": _split, "exact": _exact}[strategy](edges, list(entities), m, max_twins, d)
     return as_intent(chosen, entities)
 
 
 def as_intent(edges: list[Edge], entities: list[str]) -> IntentGraph:
-    nodes = list(dict.fromkeys(entities))
+    if len(set(entities)) < len(entities):
+        raise ValueError(f"an entity occurs twice in {entities}")
+    nodes = list(entities)
     arity = len(nodes)
     edges = sorted(edges, key=lambda e: (-e[3], e[:3]))
     for s, _, o, _ in edges:

@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import os
+from functools import reduce
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tuplescout.operators.surroundings import discover, weigh
+from tuplescout.operators.surroundings import DisconnectedExample, NoEdges, discover, weigh
 from tuplescout.plans.explore import Ranking, best_first, breadth_first, exhaustive, witnesses
-from tuplescout.plans.intent import IntentGraph, as_intent, intent_graph, merge_intents, pre_cut
+from tuplescout.plans.intent import IntentGraph, as_intent, intent_of, merge_intents
 from tuplescout.sources.graph import DataGraph, graph_of
 
 #: Example tuples of each workload, for the three sizes of the tables.
@@ -31,6 +33,10 @@ SHAPES = {
 }
 
 
+class UnknownEntity(ValueError):
+    """An example names an entity that the graph has not."""
+
+
 def example(sf_dir: str, workload: str) -> list[str]:
     return EXAMPLES.get(os.path.basename(sf_dir.rstrip("/")), EXAMPLES["sf0.01"])["W-C" if workload == "W-CNS" else workload]
 
@@ -42,18 +48,22 @@ def concrete(graph: DataGraph, names: list[str], workload: str) -> list[tuple[in
     arity, shape = SHAPES[workload]
     bound = {i: graph.node_id(n) for i, n in enumerate(names)}
     shape = list(shape)
-    for var in sorted({v for s, _, o in shape for v in (s, o) if v >= arity}):
-        found = None
-        for s, p, o in shape:
-            if var not in (s, o) or (o if s == var else s) not in bound:
-                continue
-            here = graph.edges(p).where((F.col("obj") if s == var else F.col("subj")) == bound[o if s == var else s]).select(F.col("subj" if s == var else "obj").alias("n"))
-            found = here if found is None else found.join(here, "n", "left_semi")
-        node = found.agg(F.min("n")).first()[0]
-        if node is None:
-            shape = [e for e in shape if var not in (e[0], e[2])]
-        else:
-            bound[var] = node
+    while open_ := sorted({v for s, _, o in shape for v in (s, o) if v not in bound}):
+        parts = []
+        for var in open_:  # all that hang on bound ones, in one job
+            found = None
+            for s, p, o in shape:
+                if var not in (s, o) or (o if s == var else s) not in bound:
+                    continue
+                here = graph.edges(p).where((F.col("obj") if s == var else F.col("subj")) == bound[o if s == var else s]).select(F.col("subj" if s == var else "obj").alias("n"))
+                found = here if found is None else found.join(here, "n", "left_semi")
+            if found is not None:
+                parts.append(found.agg(F.min("n").alias("n")).select(F.lit(var).alias("var"), "n"))
+        for var, node in reduce(DataFrame.unionByName, parts).collect():  # one row a variable
+            if node is None:
+                shape = [e for e in shape if var not in (e[0], e[2])]
+            else:
+                bound[var] = node
     return [(bound[s], p, bound[o]) for s, p, o in shape]
 
 
@@ -63,7 +73,7 @@ def fixed_intent(graph: DataGraph, names: list[str], workload: str) -> IntentGra
     spark = graph.spark
     frame = spark.createDataFrame(edges, "subj long, prop string, obj long")
     h = spark.createDataFrame([(n, [0] * len(names)) for n in {x for s, _, o in edges for x in (s, o)}], "node long, h array<int>")
-    rows = graph.named(weigh(graph, frame, h, len(names)), "subj", "obj").collect()  # one row an intent edge
+    rows = graph.named(weigh(graph, frame, h, len(names), labels=sorted({p for _, p, _ in edges})), "subj", "obj").collect()  # one row an intent edge
     return as_intent([(r["subj"], r["prop"], r["obj"], r["weight"]) for r in rows], names)
 
 
@@ -75,9 +85,16 @@ def fixed(workload: str, spark, sf_dir: str, k: int = 20, explorer: str = "best_
 
 def discovered(graph: DataGraph, names: list[str], d: int = 2, m: int = 10, strategy: str = "grow", max_twins: int | None = 1, reduce_: str = "exact") -> IntentGraph:
     """The intent of one example tuple: surroundings, bystanders gone, weights, greedy choice."""
-    weighted = pre_cut(discover(graph, [graph.node_id(n) for n in names], d, reduce_))
-    rows = graph.named(weighted, "subj", "obj").collect()  # at most intent.COLLECTED
-    return intent_graph([(r["subj"], r["prop"], r["obj"], r["weight"]) for r in rows], names, m, strategy, max_twins, d)
+    if not names or len(set(names)) < len(names):
+        raise ValueError(f"an example tuple needs entities that differ: {names}")
+    nodes = {n: graph.node_id(n) for n in names}
+    try:
+        return intent_of(graph.named(discover(graph, list(nodes.values()), d, reduce_), "subj", "obj"), names, m, strategy, max_twins, d)
+    except (DisconnectedExample, NoEdges) as error:
+        known = graph.known(list(nodes.values()))
+        if missing := [n for n, i in nodes.items() if i not in known]:
+            raise UnknownEntity(f"no edge in the graph has {missing}") from error
+        raise
 
 
 def search(graph: DataGraph, tuples: list[list[str]], k: int = 20, d: int = 2, m: int = 10, strategy: str = "grow", how: str = "union", **options) -> Ranking:
