@@ -2,8 +2,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from tuplescout.functions import udfs
-from tuplescout.operators import assist, measures
-from tuplescout.operators.surroundings import around, discover, drop_bystanders, hops, keep_connected, weigh
+from tuplescout.operators import assist, baselines, measures
+from tuplescout.operators.surroundings import DisconnectedExample, around, discover, drop_bystanders, hops, keep_connected, weigh
 from tuplescout.plans.explore import witnesses
 from tuplescout.sources import readers
 from tuplescout.sources.graph import DataGraph, graph_of, read_property, write_vertical
@@ -111,12 +111,12 @@ def test_discovery_keeps_to_the_intent_rules(spark, sf):
 
 
 def test_suggest_card_workspace(spark, sf):
-    names = spark.createDataFrame([("k:1", "k", "John McCarthy"), ("k:2", "k", "john mccall"), ("k:3", "k", "Mc John"), ("k:4", "l", "Ann"), ("k:5", "l", "anna"), ("k:6", "k", "ann")], "node string, kind string, name string")
-    assert [r.node for r in assist.suggest(names, "john mcc").collect()] == ["k:1", "k:2"]
+    names = spark.createDataFrame([("k:1", "k", "Mara Quillfeather"), ("k:2", "k", "mara quillon"), ("k:3", "k", "Qui Mara"), ("k:4", "l", "Ann"), ("k:5", "l", "anna"), ("k:6", "k", "ann")], "node string, kind string, name string")
+    assert [r.node for r in assist.suggest(names, "mara quil").collect()] == ["k:1", "k:2"]
     assert {r.node for r in assist.suggest(names, "ann").collect()} == {"k:4", "k:5", "k:6"}
     assert assist.suggest(names, " ").count() == 0
     degrees = spark.createDataFrame([("k:2", 9), ("k:1", 3)], "node string, degree int")
-    assert [r.node for r in assist.suggest(names, "john mcc", degrees=degrees).collect()] == ["k:2", "k:1"]
+    assert [r.node for r in assist.suggest(names, "mara quil", degrees=degrees).collect()] == ["k:2", "k:1"]
     assert assist.disambiguate(names, "Ann").count() == 2
     assert {r.attribute for r in assist.card(spark, sf, "customer:0").collect()} >= {"c_name", "c_nationkey"}
     w = assist.Workspace(graph_of(spark, sf)).add("customer:0", "nation:2").add("customer:1", "nation:2")
@@ -195,3 +195,126 @@ def test_witness_shows_the_weights_of_its_own_edges(spark, sf):
     rows = witnesses(r, own=True).collect()
     assert all(x.own_weight > 0 for x in rows)
     assert all(x.own_weight == pytest.approx(x.weight) for x in rows if x.rank == at)
+
+
+def test_suggestions_from_a_sorted_token_index(spark, sf, tmp_path):
+    names = assist.entities(spark, sf, ("customer", "nation"))
+    index = assist.write_token_index(names, f"{tmp_path}/tokens")
+    for text in ("customer 00000001", "cust", "nation 2", "NATION", "none such", "", "0000 customer"):
+        assert assist.suggest_indexed(index, text).collect() == assist.suggest(names, text).collect(), text
+    plan = index.where((F.col("token") >= "na") & (F.col("token") < "nb"))._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(token,na)" in plan and "LessThan(token,nb)" in plan
+
+
+def test_keywords_are_matched_with_names(spark):
+    g = graph(spark, [("a", "likes", "red box"), ("a", "likes", "blue ball"), ("b", "likes", "Red ball"), ("c", "knows", "b")])
+    tokens = g.names.select("node", F.explode(assist.tokens(F.col("name"))).alias("token"))
+    found = {r.node: r.total_hops for r in baselines.keyword_search(g, tokens, ["RED", "ball"], 1).collect()}
+    assert found == {"Red ball": 0, "b": 2, "a": 2}
+    assert baselines.keyword_search(g, tokens, ["red", "nowhere"], 2).count() == baselines.keyword_search(g, tokens, [], 2).count() == 0
+
+
+def test_ids_are_audited_and_in_range(spark):
+    from tuplescout.functions import ids
+    from tuplescout.sources.graph import CollidingNames, audited
+
+    audited(spark.createDataFrame([(1, "a"), (2, "b"), (1, "a")], "node long, name string"))
+    with pytest.raises(CollidingNames):
+        audited(spark.createDataFrame([(1, "a"), (2, "b"), (1, "c")], "node long, name string"))
+    keys = spark.createDataFrame([(0,), (ids.LOW,)], "k long")
+    assert [r.n for r in keys.select(ids.name_of(ids.packed("item", F.col("k")), F.lit(None)).alias("n")).collect()] == ["item:0", f"item:{ids.LOW}"]
+    for bad in (-1, ids.LOW + 1):
+        with pytest.raises(Exception, match="keys must be from 0"):
+            spark.range(1).select(ids.packed("order", F.lit(bad))).collect()
+
+
+def test_fused_reads_fewer_edges(spark, sf):
+    g = graph_of(spark, sf)
+    ids = [g.node_id(n) for n in example(sf, "W-TRADE")]
+    exact, fused = (around(g, ids, 2, fused=f)[1].select("subj", "prop", "obj") for f in (False, True))
+    assert fused.count() < 0.9 * exact.count() and fused.exceptAll(exact).count() == 0
+
+
+def test_edges_have_their_participation(spark, sf):
+    g = graph_of(spark, sf)
+    ids = [g.node_id(n) for n in example(sf, "W-B")]
+    h, edges = around(g, ids, 2)
+    assert "participation" in edges.columns
+    assert sorted(map(tuple, weigh(g, edges, h, 2).collect())) == sorted(map(tuple, weigh(g, edges.drop("participation"), h, 2).collect()))
+
+
+def test_edge_cases_of_every_entry_point(spark, sf):
+    """Empty graph, unknown and repeated entities, arities, k, m and d out of bounds, absent labels, null ends."""
+    from tuplescout.plans.explore import best_first
+    from tuplescout.plans.intent import intent_graph
+    from tuplescout.workloads.intents import UnknownEntity
+
+    g = graph(spark, [("a", "p", "b"), ("b", "q", "c"), ("d", "p", "c"), (None, "p", "a"), ("a", "p", None)])
+    assert g.triples().count() == 3
+    with pytest.raises(UnknownEntity):
+        discovered(graph(spark, [("x", "p", "y")]), ["a"])
+    with pytest.raises(UnknownEntity):
+        discovered(g, ["a", "nobody"])
+    with pytest.raises(UnknownEntity):
+        discovered(graph_of(spark, sf), ["customer:99999999"])
+    with pytest.raises(ValueError, match="differ"):
+        discovered(g, ["a", "a"])
+    with pytest.raises(ValueError):
+        discovered(g, [])
+    with pytest.raises(ValueError):
+        search(g, [["a"], ["a", "b"]])
+    with pytest.raises(DisconnectedExample):
+        discovered(graph(spark, [("a", "p", "b"), ("c", "p", "d")]), ["a", "c"])
+    for m in (0, 63):
+        with pytest.raises(ValueError):
+            discovered(g, ["a", "b"], m=m)
+    with pytest.raises(ValueError):
+        discovered(g, ["a"], d=0)
+    intent = discovered(g, ["a", "b"], m=1)
+    assert len(intent.edges) == 1
+    assert len(discovered(g, ["a", "b"], m=60).edges) <= 3
+    with pytest.raises(ValueError):
+        best_first(g, intent, 0)
+    many = best_first(g, intent, 1000)
+    assert [a for a, _, _ in many.rows] == [("d", "c")]
+    with pytest.raises(ValueError):
+        intent_graph([("a", "p", "b", 1.0)], ["a", "a"], 1)
+    with pytest.raises(KeyError):
+        g.edges("absent")
+
+
+def test_stored_patterns_are_deleted(spark, sf):
+    import glob
+
+    from tuplescout.session import shared_folder
+    from tuplescout.workloads.intents import fixed
+
+    folder = shared_folder(spark).removeprefix("file:")
+    before = set(glob.glob(f"{folder}/mask*"))
+    r = fixed("W-KEY", spark, sf, 5)
+    assert r.rows and set(glob.glob(f"{folder}/mask*")) == before
+    costs = r.cost_table().collect()
+    assert len(costs) == r.stats["evaluated"] and sum(c.rows_stored for c in costs) == r.stats["rows_stored"]
+    assert all(c.build_rows > 0 and c.bytes_stored >= 8 * c.rows_stored for c in costs)
+
+
+def test_measures_of_intents_and_runs(spark):
+    from tuplescout.operators import measures
+
+    edges = [("a", "p", "b", 1.0), ("b", "q", "c", 5.0), ("a", "r", "c", 0.5), ("c", "s", "d", 4.0), ("d", "t", "e", 3.0)]
+    for m in (1, 2, 3, 4, 5):
+        for strategy in ("grow", "sweep", "split"):
+            assert 0 < measures.weight_ratio(edges, ["a", "b"], m, strategy) <= 1
+    facts = measures.run_facts(spark, lambda: spark.range(1000).repartition(3).groupBy((F.col("id") % 7).alias("k")).count().collect())
+    assert facts["jobs"] >= 1 and facts["tasks"] >= 3 and facts["shuffle_bytes"] > 0 and facts["spilled_bytes"] == 0
+    p = spark.createDataFrame([(1, 2.0, 1), (2, 4.0, 2), (3, 7.0, 3)], "rank long, score double, grade int")
+    assert abs(measures.pearson(p, "score", "grade").first()[0] - 0.9933992677987828) < 1e-12
+
+
+def test_containing_equals_nested_loops(spark):
+    from tuplescout.operators import relational as R
+
+    texts = spark.createDataFrame([(1, "xa b c d e fy"), (2, "a b c d e f"), (3, "a b  c d e"), (4, None), (5, ""), (6, "one"), (7, "b\nq c d e f g")], "i int, t string")
+    items = spark.createDataFrame([(1, "a b c d e f"), (2, "b c"), (3, "a b  c d e"), (4, "one"), (5, "b\nq c d e f"), (6, ""), (7, None)], "j int, q string")
+    want = sorted(map(tuple, R.theta(texts, items, F.contains("t", F.col("q"))).select("i", "j").collect()))
+    assert sorted(map(tuple, R.containing(texts, "t", items, "q", 7).select("i", "j").collect())) == want and (1, 1) in want

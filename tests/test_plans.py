@@ -12,13 +12,13 @@ from tuplescout.sources.graph import DataGraph
 
 
 def five() -> IntentGraph:
-    """F q1-q2, G pendant on q1, H x-q2, L q1-x, P pendant on q2 with weights 5, 4, 3, 2, 1."""
-    e = [(0, "F", 1, 5.0), (0, "G", 2, 4.0), (3, "H", 1, 3.0), (0, "L", 3, 2.0), (1, "P", 4, 1.0)]
+    """J q1-q2, K pendant on q1, M x-q2, N q1-x, T pendant on q2 with weights 5, 4, 3, 2, 1."""
+    e = [(0, "J", 1, 5.0), (0, "K", 2, 4.0), (3, "M", 1, 3.0), (0, "N", 3, 2.0), (1, "T", 4, 1.0)]
     return IntentGraph(("q1", "q2", "a", "x", "b"), 2, tuple(IntentEdge(*x) for x in e), (("q1", "q2"),), ("k",) * 5)
 
 
 def mask(letters: str) -> int:
-    return sum(1 << "FGHLP".index(c) for c in letters)
+    return sum(1 << "JKMNT".index(c) for c in letters)
 
 
 def test_five_edge_lattice():
@@ -26,7 +26,7 @@ def test_five_edge_lattice():
     patterns = lattice.patterns()
     assert len(patterns) == 20
     assert [sum(p.bit_count() == k for p in patterns) for k in range(1, 6)] == [1, 5, 8, 5, 1]
-    assert set(lattice.cores()) == {mask("F"), mask("HL")}
+    assert set(lattice.cores()) == {mask("J"), mask("MN")}
     for p in patterns:
         assert p in lattice.cores() or any(s in patterns for s in lattice.subs(p))
         assert all(lattice.score(s) >= lattice.score(p) for s in lattice.supers(p))
@@ -36,11 +36,11 @@ def test_bounds_worked_example():
     lattice = RelaxationLattice(five())
     b = Bounds(lattice)
     assert all(b.bound(p) == 15 for p in lattice.patterns())
-    b.prune(mask("FG"))
-    assert [b.bound(mask(x)) for x in ("F", "FH", "FL", "FP", "HL", "GHL")] == [11, 11, 11, 11, 11, 10]
+    b.prune(mask("JK"))
+    assert [b.bound(mask(x)) for x in ("J", "JM", "JN", "JT", "MN", "KMN")] == [11, 11, 11, 11, 11, 10]
     assert sum(not b.pruned(p) for p in lattice.patterns()) == 12
-    b.prune(mask("FH"))
-    assert [b.bound(mask(x)) for x in ("F", "FL", "FP", "HL", "GHL")] == [8, 8, 8, 10, 10]
+    b.prune(mask("JM"))
+    assert [b.bound(mask(x)) for x in ("J", "JN", "JT", "MN", "KMN")] == [8, 8, 8, 10, 10]
     assert sum(not b.pruned(p) for p in lattice.patterns()) == 8
 
 
@@ -213,7 +213,7 @@ def test_scenario_queries_have_no_budget(monkeypatch):
     monkeypatch.setattr(keys_graph, "scenario", scenario)
     for k in "abcd":
         keys_graph.QUERIES["scenario_" + k](None, "")
-    assert asked == [(f"W-{k}", {"m": 6, "k": 10}) for k in "ABCD"]
+    assert asked == [(f"W-{k}", {"m": 6, "k": 20}) for k in "ABCD"]
 
 
 def test_pinned_node(toy):
@@ -235,3 +235,22 @@ def test_twins_cost_few_patterns_and_change_nothing(spark):
     assert len(RelaxationLattice(intent).patterns()) == 8 and len(RelaxationLattice(intent, True).patterns()) == 4, intent.nodes
     a, b = (best_first(graph, intent, 6, twins=t) for t in ("canonical", "raw"))
     assert [(x, pytest.approx(s)) for x, s, _ in a.rows] == [(x, s) for x, s, _ in b.rows]
+
+
+def test_cut_intents_equal_uncut_ones(spark):
+    """A light path between two entities stays among heavier edges, whatever the limit of edges that are collected."""
+    import random
+
+    from tuplescout.plans.intent import intent_graph, intent_of
+
+    rng = random.Random(3)
+    star = [("a", "p", f"n{i}", 5.0 + i) for i in range(20)] + [("a", "q", "x", 0.1), ("x", "r", "b", 0.1)]
+    cases = [(star, ["a", "b"]), (star, ["a"])]
+    for _ in range(4):
+        nodes = [f"v{i}" for i in range(14)]
+        edges = {(rng.choice(nodes), rng.choice("pq"), rng.choice(nodes)): rng.choice([0.5, 1.0, 1.0, 2.0]) for _ in range(60)}
+        cases.append(([(*k, w) for k, w in edges.items() if k[0] != k[2]], rng.sample(nodes, 2)))
+    for edges, entities in cases:
+        df = spark.createDataFrame(edges, "subj string, prop string, obj string, weight double")
+        for m, twins in ((4, 1), (9, 2)):
+            assert intent_of(df, entities, m, max_twins=twins, d=3, most=5) == intent_graph(edges, entities, m, max_twins=twins, d=3)

@@ -10,12 +10,19 @@ from pyspark.sql import functions as F
 from tuplescout.operators.surroundings import FAR, hops
 from tuplescout.plans.evaluate import Evaluator
 from tuplescout.plans.intent import IntentEdge, IntentGraph
+from tuplescout.session import small, stored
 from tuplescout.sources.graph import DataGraph
 
 
-def keyword_search(graph: DataGraph, words: list[str], d: int = 2) -> DataFrame:
-    """(node, total_hops): nodes within d hops of every word's node."""
-    h = hops(graph, [graph.node_id(w) for w in words], d)
+def keyword_search(graph: DataGraph, vocabulary: DataFrame, words: list[str], d: int = 2) -> DataFrame:
+    """(node, total_hops): nodes within d hops of each word, i.e. of the nearest node with that word in its name.
+
+    vocabulary: node, token (see `assist.vocabulary`). However many nodes have a word, they stay a table. Without words
+    there are no nodes."""
+    words = [w.lower() for w in dict.fromkeys(words)]
+    table = graph.spark.createDataFrame(list(enumerate(words)), "q int, token string")
+    h = hops(graph, vocabulary.join(F.broadcast(table), "token").select("q", "node"), d, arity=len(words)) if words else graph.names.select("node", F.array(F.lit(FAR)).alias("h")).limit(0)
+    words = words or [""]
     total = reduce(lambda a, b: a + b, (F.get("h", F.lit(q)) for q in range(len(words))))
     return graph.named(h.where(F.array_max("h") < FAR).select("node", total.cast("long").alias("total_hops")), "node")
 
@@ -64,8 +71,9 @@ def neighbour_jaccard(graph: DataGraph, node: str, props: list[str], k: int = 10
     sets = graph.triples(props).select(F.col("subj").alias("node"), "prop", "obj")
     mine = sets.where(F.col("node") == graph.node_id(node)).select("prop", "obj")
     size = sets.groupBy("node").agg(F.count(F.lit(1)).alias("n"))
-    own = F.broadcast(mine.agg(F.count(F.lit(1)).alias("n_own")))
-    shared = sets.join(F.broadcast(mine), ["prop", "obj"]).groupBy("node").agg(F.count(F.lit(1)).alias("common"))
+    mine, rows = stored(mine, "mine")
+    own = F.broadcast(mine.agg(F.count(F.lit(1)).alias("n_own")))  # one row
+    shared = sets.join(small(mine, rows, 64), ["prop", "obj"]).groupBy("node").agg(F.count(F.lit(1)).alias("common"))
     scored = shared.join(size, "node").crossJoin(own).where(F.col("node") != graph.node_id(node))
     scored = scored.select("node", (F.col("common") / (F.col("n") + F.col("n_own") - F.col("common"))).alias("jaccard"))
     return graph.named(scored, "node").orderBy(F.desc("jaccard"), "node").limit(k)

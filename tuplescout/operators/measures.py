@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Callable
 from functools import reduce
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from tuplescout.plans.intent import intent_graph
+
 
 def hits(ranking: DataFrame, truth: DataFrame, on: list[str]) -> DataFrame:
     """rank, hit (0/1)."""
@@ -60,6 +64,32 @@ def pearson(ranking: DataFrame, score: str, grade: str) -> DataFrame:
     return ranking.agg(F.corr(score, grade).alias("r"))
 
 
+def weight_ratio(edges: list[tuple[str, str, str, float]], entities: list[str], m: int, strategy: str = "grow") -> float:
+    """Weight of a greedy intent by the weight of the best one of as many edges; for at most 24 edges."""
+    greedy, best = (intent_graph(edges, entities, m, s, None) for s in (strategy, "exact"))
+    top = best.score(best.full)
+    return greedy.score(greedy.full) / top if top else 1.0
+
+
+def run_facts(spark: SparkSession, run: Callable[[], object]) -> dict[str, int]:
+    """What a search takes: jobs, stages and tasks, MB shuffled and spilled, from the session's own bookkeeping."""
+    store, tracker = spark.sparkContext._jsc.sc().statusStore(), uuid.uuid4().hex
+    spark.sparkContext.setJobGroup(tracker, "measured")
+    try:
+        run()
+    finally:
+        spark.sparkContext._jsc.clearJobGroup()
+    jobs = list(spark.sparkContext.statusTracker().getJobIdsForGroup(tracker))
+    stages = {s for j in jobs for s in spark.sparkContext.statusTracker().getJobInfo(j).stageIds}
+    out = {"jobs": len(jobs), "stages": 0, "tasks": 0, "shuffle_bytes": 0, "spilled_bytes": 0, "input_bytes": 0}
+    for s in stages:
+        data = store.lastStageAttempt(s)
+        if data.numCompleteTasks():
+            for key, value in (("stages", 1), ("tasks", data.numCompleteTasks()), ("shuffle_bytes", data.shuffleWriteBytes()), ("spilled_bytes", data.diskBytesSpilled()), ("input_bytes", data.inputBytes())):
+                out[key] += value
+    return out
+
+
 def plan_facts(df: DataFrame) -> dict[str, int]:
     """What the physical plan has: exchanges, broadcasts, joins by kind, code-generated stages, Python nodes."""
     import re

@@ -8,6 +8,8 @@ from collections.abc import Iterable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tuplescout.session import small
+
 HINTS = {"broadcast": "broadcast", "hash": "shuffle_hash", "merge": "merge"}
 
 
@@ -21,6 +23,20 @@ def theta(left: DataFrame, right: DataFrame, condition: Column) -> DataFrame:
     return left.join(F.broadcast(right), condition)
 
 
+def containing(texts: DataFrame, text: str, items: DataFrame, item: str, n_items: int) -> DataFrame:
+    """Pairs of a text and an item that stands in it.
+
+    An item's second to fourth word are whole words of any text that holds it, so those three are an equi-join key;
+    only items of fewer than five words need nested loops. Items are broadcast within a size, at 1 KB each."""
+    words = lambda c: F.split(F.col(c), " ")
+    three = lambda c, at: F.concat_ws(" ", F.get(c, at), F.get(c, at + 1), F.get(c, at + 2))
+    keyed = items.where(F.size(words(item)) >= 5).withColumn("__k", three(words(item), F.lit(1)))
+    grams = texts.withColumn("__w", words(text)).withColumn("__k", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(0), F.greatest(F.size("__w") - 3, F.lit(0))), lambda i: three(F.col("__w"), i))))).drop("__w")
+    long = grams.join(small(keyed, n_items, 1024), "__k").where(F.contains(text, F.col(item))).drop("__k")
+    short = items.where(F.size(words(item)) < 5)
+    return long.unionByName(texts.join(small(short, n_items, 1024), F.contains(text, F.col(item))))
+
+
 def having(left: DataFrame, right: DataFrame, on: list[str]) -> DataFrame:
     return left.join(right, on, "left_semi")
 

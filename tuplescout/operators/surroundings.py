@@ -21,14 +21,16 @@ class DisconnectedExample(ValueError):
     """The example entities don't hang together within the hop limit."""
 
 
-def _explored(graph: DataGraph, entities: list[int] | list[list[int]], d: int, *, direction: str = "both", hub_cap: int | None = None, labels: list[str] | None = None, fused: bool = False) -> tuple[DataFrame, DataFrame]:
+def _explored(graph: DataGraph, entities: list[int] | DataFrame, d: int, *, arity: int | None = None, direction: str = "both", hub_cap: int | None = None, labels: list[str] | None = None, fused: bool = False) -> tuple[DataFrame, DataFrame]:
     """(hops, edges read on the way). Each step joins the frontier with the adjacency once and is written; nothing else
     reads the graph."""
     if d < 1:
         raise ValueError("d must be at least 1")
     graph, spark = graph.near(), graph.spark
-    start = [(q, n) for q, group in enumerate(entities) for n in (group if isinstance(group, list) else [group])]
-    seen, rows = spark.createDataFrame([(*x, 0) for x in start], "q int, node long, hops int"), len(start)
+    if isinstance(entities, DataFrame):
+        seen, rows = stored(entities.select(F.col("q").cast("int").alias("q"), "node", F.lit(0).alias("hops")).distinct(), "start")
+    else:
+        seen, rows, arity = spark.createDataFrame([(q, n, 0) for q, n in enumerate(entities)], "q int, node long, hops int"), len(entities), len(entities)
     frontier = seen.select("q", "node", *([F.array().cast("array<struct<prop:string,out:boolean>>").alias("by")] if fused else []))
     edges = []
     for k in range(1, d + 1):
@@ -47,14 +49,14 @@ def _explored(graph: DataGraph, entities: list[int] | list[list[int]], d: int, *
         frontier = frontier.drop("hops")
         if not rows:
             break
-    each = [F.coalesce(F.min(F.when(F.col("q") == q, F.col("hops"))), F.lit(FAR)) for q in range(len(entities))]
+    each = [F.coalesce(F.min(F.when(F.col("q") == q, F.col("hops"))), F.lit(FAR)) for q in range(arity)]
     return stored(seen.groupBy("node").agg(F.array(*each).alias("h")), "hops")[0], reduce(DataFrame.unionByName, edges).distinct()
 
 
-def hops(graph: DataGraph, entities: list[int] | list[list[int]], d: int, **options) -> DataFrame:
+def hops(graph: DataGraph, entities: list[int] | DataFrame, d: int, **options) -> DataFrame:
     """(node, h): for each node within d hops of an entity the hops from each of them, an array in their order.
 
-    An entity may be a list of nodes, any of which counts. hub_cap: nodes with more edges are reached but not left.
+    Entities may be a table (q, node) instead, with arity: of the nodes of one q any counts. hub_cap: nodes with more edges are reached but not left.
     fused: a node is not left by a label and orientation through which it was reached, so the crowd at a hub is never
     read."""
     return _explored(graph, entities, d, **options)[0]

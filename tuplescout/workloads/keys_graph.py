@@ -12,6 +12,7 @@ from tuplescout.operators.surroundings import around, drop_bystanders, flagged,
 from tuplescout.plans.evaluate import Evaluator
 from tuplescout.plans.explore import best_first, exact_match, exhaustive_answers, witnesses
 from tuplescout.plans.lattice import RelaxationLattice
+from tuplescout.session import shared_path
 from tuplescout.sources.graph import graph_of
 from tuplescout.workloads import oracles as O
 from tuplescout.workloads.intents import EXAMPLES, SHAPES, discovered, example, fixed, fixed_intent, hub, scenario, viewing
@@ -20,7 +21,8 @@ QUERIES: dict = {}
 SQL: dict[str, str] = {}
 
 #: The concrete nodes of the fixed intents at the size that the SQL is run on.
-NODES = {"W-TRADE": ["customer:0", "supplier:9", "nation:2", "order:10103", "key:12"], "W-PS": ["part:0", "supplier:10", "order:11005", "brand:Brand#2", "nation:9"], "W-KEY": ["customer:2", "key:1"]}
+NODES = {"W-TRADE": ["customer:0", "supplier:9", "nation:2", "order:10103", "key:12"], "W-PS": ["part:0", "supplier:10", "order:11005", "brand:Brand#2", "nation:9"], "W-KEY": ["customer:2", "key:1"],
+         "W-DOC": ["doc:0", "source:src0", "quality:1", "toxic:0", "lang:fr"], "W-CNS": ["customer:0", "nation:2", "segment:HOUSEHOLD", "region:2", "supplier:9"]}
 W_B = EXAMPLES["sf0.01"]["W-B"]
 
 
@@ -215,7 +217,7 @@ def _topk(workload: str, names: list[str]):
     return run
 
 
-for _key, _w, _names in (("trade", "W-TRADE", ["c", "s"]), ("key", "W-KEY", ["c", "k"]), ("ps", "W-PS", ["p", "s"])):
+for _key, _w, _names in (("trade", "W-TRADE", ["c", "s"]), ("key", "W-KEY", ["c", "k"]), ("ps", "W-PS", ["p", "s"]), ("doc", "W-DOC", ["x", "s"]), ("cns", "W-CNS", ["c", "n", "g"])):
     _arity, _shape = SHAPES[_w]
     _as = ", ".join(f"v{i} AS {n}" for i, n in enumerate(_names))
     QUERIES[f"answers_exhaustive_{_key}"] = _exhaustive(_w, _names)
@@ -313,25 +315,52 @@ def ndcg_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("SELECT 'customer:' || c_custkey AS node, c_name AS name FROM customer WHERE c_name ILIKE 'customer#00000001%' ORDER BY name, node LIMIT 10")
 def suggest_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return assist.suggest(assist.entities(spark, sf_dir, ("customer",)), "customer 00000001", 10)
+    return assist.suggest_indexed(_token_index(spark, sf_dir), "customer 00000001", 10)
+
+
+_indexes: dict[tuple[str, str], DataFrame] = {}
+
+
+def _token_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of customers' names, written once a session."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _indexes:
+        _indexes[key] = assist.write_token_index(assist.entities(spark, sf_dir, ("customer",)), shared_path(spark, "tokens"))
+    return _indexes[key]
 
 
 def _card_sql() -> str:
     rows = []
-    for node, table, columns in (("customer:0", "customer WHERE c_custkey = 0", ("c_custkey", "c_name", "c_nationkey", "c_mktsegment")), ("part:0", "part WHERE p_partkey = 0", ("p_partkey", "p_name", "p_brand", "p_type", "p_size")), ("supplier:9", "supplier WHERE s_suppkey = 9", ("s_suppkey", "s_name", "s_nationkey"))):
-        rows += [f"SELECT '{node}' AS node, '{c}' AS attribute, CAST({c} AS VARCHAR) AS value FROM {table}" for c in columns]
+    for node, table, columns in (("customer:0", "customer WHERE c_custkey = 0", ("c_custkey", "c_name", "c_nationkey", "c_acctbal", "c_mktsegment")), ("part:0", "part WHERE p_partkey = 0", ("p_partkey", "p_name", "p_brand", "p_type", "p_size", "p_retailprice")), ("supplier:9", "supplier WHERE s_suppkey = 9", ("s_suppkey", "s_name", "s_nationkey", "s_acctbal"))):
+        money = ("c_acctbal", "s_acctbal", "p_retailprice")  # printed with two places, since engines print doubles differently
+        rows += [f"SELECT '{node}' AS node, '{c}' AS attribute, CAST({f'CAST(round({c}, 2) AS DECIMAL(18, 2))' if c in money else c} AS VARCHAR) AS value FROM {table}" for c in columns]
     return " UNION ALL ".join(rows)
 
 
 @query(_card_sql())
 def entity_card(spark: SparkSession, sf_dir: str) -> DataFrame:
     cards = reduce(DataFrame.unionByName, (assist.card(spark, sf_dir, n) for n in ("customer:0", "part:0", "supplier:9")))
-    return cards.where(~F.col("attribute").isin("c_acctbal", "s_acctbal", "p_retailprice"))  # engines print doubles differently
+    money = F.col("attribute").isin("c_acctbal", "s_acctbal", "p_retailprice")
+    return cards.withColumn("value", F.when(money, F.round(F.col("value").cast("double"), 2).cast("decimal(18,2)").cast("string")).otherwise(F.col("value")))
+
+
+KEYWORDS = ["2", "Furniture", "asia"]
+NAMES_SQL = """names AS (SELECT 'region:' || r_regionkey AS node, r_name AS name FROM region UNION ALL SELECT 'nation:' || n_nationkey, n_name FROM nation
+  UNION ALL SELECT 'customer:' || c_custkey, c_name FROM customer UNION ALL SELECT 'supplier:' || s_suppkey, s_name FROM supplier UNION ALL SELECT 'part:' || p_partkey, p_name FROM part
+  UNION ALL SELECT DISTINCT obj, split_part(obj, ':', 2) FROM triples WHERE split_part(obj, ':', 1) IN ('segment', 'brand', 'type', 'pname', 'priority', 'status', 'lang', 'source', 'host', 'role'))"""
+
+
+def _keywords_sql(words: list[str]) -> str:
+    seeds = " UNION ".join(f"SELECT {q} AS q, node, 0 AS h FROM names WHERE list_contains(string_split_regex(lower(name), '[^\\p{{L}}\\p{{N}}]+'), '{w.lower()}')" for q, w in enumerate(words))
+    ctes = [f"r0 AS ({seeds})" if c.startswith("r0 AS") else c for c in O.hops(["x"], 2)]
+    return O.with_triples(f"SELECT node, sum(h)::BIGINT AS total_hops FROM hops GROUP BY node HAVING count(*) = {len(words)}", NAMES_SQL, *ctes)
 
 
-@query(O.with_triples("SELECT node, sum(h)::BIGINT AS total_hops FROM hops GROUP BY node HAVING count(*) = 2", *O.hops(["brand:Brand#2", "nation:2"], 2)))
+@query(_keywords_sql(KEYWORDS[:2]))
 def keyword_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return baselines.keyword_search(graph_of(spark, sf_dir), ["brand:Brand#2", "nation:2"], 2)
+    """Nodes near some node named 2 and some node named FURNITURE."""
+    g = graph_of(spark, sf_dir)
+    return baselines.keyword_search(g, assist.vocabulary(spark, sf_dir, g), KEYWORDS[:2], 2)
 
 
 @query(O.with_triples("""SELECT 'customer:0' AS start, n.obj AS "end", count(*) AS n_paths FROM triples o JOIN triples s ON s.subj = o.subj AND s.prop = 'order_supplier' JOIN triples n ON n.subj = s.obj AND n.prop = 'supplier_nation' WHERE o.prop = 'placed_by' AND o.obj = 'customer:0' GROUP BY n.obj"""))
@@ -356,7 +385,7 @@ def vector_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _scenario(name: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return scenario(name, spark, sf_dir, m=6, k=10).explain()
+        return scenario(name, spark, sf_dir, m=6, k=20).explain()
     return run
 
 
@@ -379,7 +408,13 @@ def bound_trace_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fixed("W-TRADE", spark, sf_dir, 10).bound_trace()
 
 
-@query()
+_K_SHAPE = SHAPES["W-KEY"][1]
+
+
+@query(O.with_triples("SELECT CAST(m.mask AS BIGINT) AS mask, count(p.bits) AS n_rows FROM m LEFT JOIN p ON p.bits & m.mask = m.mask GROUP BY m.mask", *O.weight_table(NODES["W-KEY"], _K_SHAPE),
+                      f"e AS (SELECT row_number() OVER (ORDER BY w.weight DESC, v.prop) - 1 AS at, v.prop FROM (VALUES {', '.join(f'({i}, {chr(39)}{p}{chr(39)})' for i, (_, p, _) in enumerate(_K_SHAPE))}) v(i, prop) JOIN w ON w.i = v.i)",
+                      "p AS (SELECT t.subj, t.obj, sum(CAST(1 AS BIGINT) << e.at)::BIGINT AS bits FROM triples t JOIN e ON e.prop = t.prop GROUP BY t.subj, t.obj)",
+                      "m AS (SELECT range AS mask FROM range(1, 8))"))
 def stored_rows_key(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows of every pattern of W-KEY, each from its best stored sub-pattern."""
     g = graph_of(spark, sf_dir)
@@ -406,3 +441,57 @@ def search_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
                 r = best_first(g, intent, 10, bound=bound, tie=tie)
                 rows.append((w, bound, tie, len(RelaxationLattice(intent).patterns()), r.stats["evaluated"], r.stats["rows_stored"]))
     return spark.createDataFrame(rows, "workload string, bound string, tie string, patterns long, evaluated long, rows_stored long")
+
+
+@query()
+def pattern_costs_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of probe and build side, rows and bytes stored, for each pattern that a search evaluates."""
+    return fixed("W-TRADE", spark, sf_dir, 10).cost_table()
+
+
+@query()
+def one_and_several_tuples(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a second example tuple changes: of each search the edges and weight of its intent, the answers and their mean
+    share of the intent, and how much of its answers the other search has."""
+    found = {w: scenario(w, spark, sf_dir, m=6, k=20) for w in ("W-C", "W-D")}
+    answers = {w: {a for a, _, _ in r.rows} for w, r in found.items()}
+    rows = []
+    for w, r in found.items():
+        total, other = r.intent.score(r.intent.full), answers["W-D" if w == "W-C" else "W-C"]
+        rows.append((w, len(r.intent.examples), len(r.intent.edges), float(total), len(r.rows), float(sum(s for _, s, _ in r.rows) / (total * max(1, len(r.rows)))), len(answers[w] & other) / max(1, len(answers[w]))))
+    return spark.createDataFrame(rows, "workload string, tuples long, edges long, weight double, answers long, mean_share double, shared double")
+
+
+@query()
+def fused_and_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges read and kept by either way of removing bystanders, and the Jaccard of what they keep."""
+    g, rows = graph_of(spark, sf_dir), []
+    for w in ("W-B", "W-TRADE"):
+        entities = [g.node_id(n) for n in example(sf_dir, w)]
+        kept, read = [], []
+        for fused in (False, True):
+            h, edges = around(g, entities, 2, fused=fused)
+            read.append(edges.count())
+            kept.append(drop_bystanders(edges, h, len(entities), 2).select("subj", "prop", "obj"))
+        rows.append((w, *read, *(k.count() for k in kept), measures.jaccard(*kept)))
+    return spark.createDataFrame(rows, "workload string, read_exact long, read_fused long, kept_exact long, kept_fused long, jaccard double")
+
+
+@query()
+def greedy_and_best(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Weight of the greedy intent by the best one's, among the edges next to W-C's entities, for each budget."""
+    g, names = graph_of(spark, sf_dir), example(sf_dir, "W-C")
+    h, edges = around(g, [g.node_id(n) for n in names], 1)
+    weighted = g.named(weigh(g, drop_bystanders(edges, h, 3, 1), h, 3), "subj", "obj")
+    rows = [tuple(r) for r in weighted.orderBy(F.desc("weight"), "subj", "prop", "obj").select("subj", "prop", "obj", "weight").limit(18).collect()]
+    return spark.createDataFrame([(s, m, measures.weight_ratio(rows, names, m, s)) for s in ("grow", "sweep", "split") for m in (2, 3, 4, 5)], "strategy string, m long, ratio double")
+
+
+@query()
+def search_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Jobs, tasks, bytes shuffled and spilled of one search by each explorer."""
+    rows = []
+    for explorer in ("best_first", "exhaustive", "breadth_first"):
+        f = measures.run_facts(spark, lambda e=explorer: fixed("W-KEY", spark, sf_dir, 10, e))
+        rows.append((explorer, *(f[c] for c in ("jobs", "stages", "tasks", "shuffle_bytes", "spilled_bytes", "input_bytes"))))
+    return spark.createDataFrame(rows, "explorer string, jobs long, stages long, tasks long, shuffle_bytes long, spilled_bytes long, input_bytes long")

@@ -106,7 +106,54 @@ def join_full_outer(spark, sf_dir):
 
 @query("SELECT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)")
 def join_theta_quotes(spark, sf_dir):
-    return R.theta(t(spark, sf_dir, "documents").select("doc_id", "text"), t(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("quote")), F.col("text").contains(F.col("quote"))).select("doc_id", "item_id")
+    items = t(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("quote"))
+    return R.containing(t(spark, sf_dir, "documents").select("doc_id", "text"), "text", items, "quote", items.count()).select("doc_id", "item_id")
+
+
+@query("SELECT c.c_custkey, o.o_orderkey FROM customer c LEFT JOIN (SELECT * FROM orders WHERE o_orderpriority = '1-URGENT') o ON o.o_custkey = c.c_custkey")
+def join_left_outer(spark, sf_dir):
+    urgent = t(spark, sf_dir, "orders").where("o_orderpriority = '1-URGENT'").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey")
+    return R.equi(t(spark, sf_dir, "customer").select("c_custkey"), urgent, ["c_custkey"], "left")
+
+
+@query("SELECT n.n_nationkey, s.s_suppkey FROM supplier s RIGHT JOIN nation n ON n.n_nationkey = s.s_nationkey")
+def join_right_outer(spark, sf_dir):
+    s = t(spark, sf_dir, "supplier").select(F.col("s_nationkey").alias("n_nationkey"), "s_suppkey")
+    return R.equi(s, t(spark, sf_dir, "nation").select("n_nationkey"), ["n_nationkey"], "right").select("n_nationkey", "s_suppkey")
+
+
+@query("SELECT r_name, c_mktsegment FROM region CROSS JOIN (SELECT DISTINCT c_mktsegment FROM customer)")
+def join_cross(spark, sf_dir):
+    segments = t(spark, sf_dir, "customer").select("c_mktsegment").distinct()
+    return t(spark, sf_dir, "region").select("r_name").crossJoin(F.broadcast(segments))  # a categorical column by five regions
+
+
+@query("SELECT n.n_nationkey, x.c_custkey, x.rank FROM nation n, LATERAL (SELECT c_custkey, row_number() OVER (ORDER BY c_acctbal DESC, c_custkey) AS rank FROM customer c WHERE c.c_nationkey = n.n_nationkey QUALIFY rank <= 2) x")
+def join_lateral(spark, sf_dir):
+    nation, customer = t(spark, sf_dir, "nation").alias("n"), t(spark, sf_dir, "customer")
+    best = customer.where(F.col("c_nationkey") == F.col("n.n_nationkey").outer()).select("c_custkey", F.row_number().over(Window.orderBy(F.desc("c_acctbal"), "c_custkey")).alias("rank"))
+    return nation.lateralJoin(best.where("rank <= 2")).select("n_nationkey", "c_custkey", F.col("rank").cast("long").alias("rank"))
+
+
+@query("""SELECT l_returnflag, quantile_cont(l_quantity, 0.5) AS median_qty, list_sort(list(DISTINCT l_linestatus))::VARCHAR AS statuses, bool_or(l_discount > 0.09) AS any_large, bool_and(l_quantity > 0) AS all_positive,
+  true AS approx_within FROM lineitem GROUP BY l_returnflag""")
+def agg_sets_and_quantiles(spark, sf_dir):
+    near = F.abs(F.approx_count_distinct("l_partkey", 0.02) - F.count_distinct("l_partkey")) <= 0.1 * F.count_distinct("l_partkey")
+    a = t(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(
+        F.percentile("l_quantity", 0.5).alias("median_qty"), F.sort_array(F.collect_set("l_linestatus")).alias("s"), F.bool_or(F.col("l_discount") > 0.09).alias("any_large"),
+        F.bool_and(F.col("l_quantity") > 0).alias("all_positive"), near.alias("approx_within"))
+    return a.select("l_returnflag", "median_qty", F.concat(F.lit("["), F.array_join("s", ", "), F.lit("]")).alias("statuses"), "any_large", "all_positive", "approx_within")
+
+
+@query("SELECT p_partkey, dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS dense, round(percent_rank() OVER (PARTITION BY p_brand ORDER BY p_size), 6) AS share FROM part")
+def rank_parts(spark, sf_dir):
+    w = Window.partitionBy("p_brand").orderBy("p_size")
+    return t(spark, sf_dir, "part").select("p_partkey", F.dense_rank().over(w).cast("long").alias("dense"), F.round(F.percent_rank().over(w), 6).alias("share"))
+
+
+@query("""SELECT p_partkey, levenshtein(p_name, 'small ring') AS distance, array_to_string(list_transform(string_split(p_name, ' '), lambda w: upper(w[1]) || lower(w[2:])), ' ') AS title FROM part""")
+def name_distance(spark, sf_dir):
+    return t(spark, sf_dir, "part").select("p_partkey", F.levenshtein("p_name", F.lit("small ring")).cast("long").alias("distance"), F.initcap("p_name").alias("title"))
 
 
 @query("""SELECT p.event_id, v.event_id AS view_id FROM events p JOIN events v ON v.user_id = p.user_id AND v.event_type = 'view' AND v.ts <= p.ts AND v.ts >= p.ts - INTERVAL 24 HOUR WHERE p.event_type = 'purchase'""")

@@ -55,7 +55,7 @@ def hops(names: list[str], d: int, capped: int | None = None, tag: str = "") ->
 def surroundings(d: int, tag: str = "", capped: bool = False) -> str:
     """CTE edges<tag>."""
     inner = f"(SELECT node FROM near{tag} WHERE h <= {d - 1}" + (" AND node NOT IN (SELECT node FROM hub)" if capped else "") + ")"
-    return f"inner{tag} AS {inner}, edges{tag} AS (SELECT t.* FROM triples t JOIN inner{tag} i ON i.node = t.subj UNION SELECT t.* FROM triples t JOIN inner{tag} i ON i.node = t.obj)"
+    return f"within{tag} AS {inner}, edges{tag} AS (SELECT t.* FROM triples t JOIN within{tag} i ON i.node = t.subj UNION SELECT t.* FROM triples t JOIN within{tag} i ON i.node = t.obj)"
 
 
 def flagged(names: list[str], d: int, tag: str = "") -> list[str]:
