@@ -30,6 +30,7 @@ def main() -> None:
 
     graph = timed("graph_build", lambda: graph_of(spark, sf_dir))
     counts = timed("graph_stats", graph.counts)
+    timed("near_build", graph.near)
     facts["edges"], facts["labels"] = sum(counts.values()), len(counts)
     for w, name in (("W-KEY", "key"), ("W-TRADE", "trade"), ("W-PS", "ps")):
         intent = timed(f"intent_{name}", lambda w=w: fixed_intent(graph, example(sf_dir, w), w))
