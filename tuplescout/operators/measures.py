@@ -6,6 +6,7 @@ import uuid
 from collections.abc import Callable
 from functools import reduce
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -72,18 +73,26 @@ def weight_ratio(edges: list[tuple[str, str, str, float]], entities: list[str],
 
 
 def run_facts(spark: SparkSession, run: Callable[[], object]) -> dict[str, int]:
-    """What a search takes: jobs, stages and tasks, MB shuffled and spilled, from the session's own bookkeeping."""
+    """What a search takes: jobs, stages and tasks, bytes shuffled, spilled and read, from the session's own bookkeeping.
+
+    Stages that never ran, or that the store holds no longer (spark.ui.retainedStages), are left out."""
     store, tracker = spark.sparkContext._jsc.sc().statusStore(), uuid.uuid4().hex
     spark.sparkContext.setJobGroup(tracker, "measured")
     try:
         run()
     finally:
         spark.sparkContext._jsc.clearJobGroup()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
     jobs = list(spark.sparkContext.statusTracker().getJobIdsForGroup(tracker))
     stages = {s for j in jobs for s in spark.sparkContext.statusTracker().getJobInfo(j).stageIds}
     out = {"jobs": len(jobs), "stages": 0, "tasks": 0, "shuffle_bytes": 0, "spilled_bytes": 0, "input_bytes": 0}
     for s in stages:
-        data = store.lastStageAttempt(s)
+        try:
+            data = store.lastStageAttempt(s)
+        except Py4JJavaError as error:
+            if "NoSuchElementException" not in str(error):
+                raise
+            continue
         if data.numCompleteTasks():
             for key, value in (("stages", 1), ("tasks", data.numCompleteTasks()), ("shuffle_bytes", data.shuffleWriteBytes()), ("spilled_bytes", data.diskBytesSpilled()), ("input_bytes", data.inputBytes())):
                 out[key] += value
