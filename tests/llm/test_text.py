@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tests.llm.fixtures import SCHEMA, documents, frame, split_words
-from tuplescout.llm import bpe, chat, fingerprints, licences, mixing, quality, toxicity
+from tuplescout.llm import bpe, chat, fingerprints, licences, mixing, quality, samples, toxicity
 
 _tokenizer_assets = pytest.importorskip("tuplescout._tokenizer_assets")
 sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
@@ -379,6 +379,22 @@ def test_rows_of_a_shuffled_plan_are_written_once(spark, tmp_path):
     assert steady(shuffled) is not shuffled and steady(shuffled).count() == scan.count()
 
 
+def test_samples_are_bounded_by_bytes_of_whole_rows(spark):
+    rows = [(i, i % 2, "x" * (i * 37 % 90)) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, y int, text string").repartition(4)
+    place = {r.doc_id: r.place for r in df.selectExpr("doc_id", "xxhash64(doc_id) place").collect()}
+    for most in (0, 1, 400, 1 << 20):
+        want = []
+        for y in (0, 1):
+            total = 0
+            for i, _, text in sorted((r for r in rows if r[1] == y), key=lambda r: place[r[0]]):
+                if total < most:
+                    want.append((i, y, text))
+                total += len(text)
+        assert [tuple(r) for r in samples.gathered(df, "y", "text", most)] == want
+    assert samples.gathered(df.limit(0), "y", "text", 10) == []
+
+
 def test_classifiers_take_very_long_texts(spark):
     docs, frame_, _ = labelled(spark, 60)
     long = spark.createDataFrame([(5000, "word1 " * 300_000, "u", "s"), (5001, "x" * 1_000_000, "u", "s")], docs.schema)

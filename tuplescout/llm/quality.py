@@ -6,7 +6,7 @@ maximum over the chunk for each filter; a linear layer gives the chunk's logit.
 scaled by two numbers fitted on documents kept out of the gradient steps, is its one probability.
 
 Training: at most TRAIN_DOCS labelled documents (half of each label where there are enough; weights restore the true
-shares), all chunks of each, so that a document's chunks share its weight. Scoring covers whole texts. Null texts count as empty; an empty
+shares), and no more of a label once its texts hold half of TRAIN_BYTES, which the driver has to take; all chunks of each, so that a document's chunks share its weight. Scoring covers whole texts. Null texts count as empty; an empty
 text is one chunk of padding; without labels of both kinds every score is the share of 1 among the labels (0.5 without
 labels); repeated rows are scored each; an empty table gives an empty result; other columns are ignored.
 """
@@ -27,7 +27,7 @@ from tuplescout.llm.common import unused, whole_text
 
 CHUNK, OVERLAP, STEP = 512, 64, 4
 DIMS, FILTERS = 4, 16
-TRAIN_DOCS = 4000
+TRAIN_DOCS, TRAIN_BYTES = 4000, 128 << 20
 EPOCHS, BATCH, RATE = 12, 256, 0.01
 THRESHOLD = 0.3
 MODULUS = 5
@@ -160,7 +160,7 @@ def learn(docs: DataFrame, labels: DataFrame) -> Network | float:
     if len(n) < 2:
         return float(next(iter(n), 0.5))
     ids = [samples.drawn(known.where(F.col("y") == k), TRAIN_DOCS // 2) for k in (0, 1)]
-    rows = samples.texts_of(docs, ids[0].unionByName(ids[1])).collect()  # bounded by TRAIN_DOCS
+    rows = samples.gathered(samples.texts_of(docs, ids[0].unionByName(ids[1])), "y", "text", TRAIN_BYTES // 2)
     rows = sorted(rows, key=lambda r: r["doc_id"])
     y = np.array([r["y"] for r in rows], np.float64)
     if len(set(y.tolist())) < 2:

@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from collections import Counter
+from functools import reduce
+from operator import or_
+
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 
 from tuplescout.llm.common import whole_text
+from tuplescout.session import dropped, stored
 
 
 def fold(modulus: int) -> Column:
@@ -28,3 +33,19 @@ def texts_of(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """The rows of ids (bounded by `drawn`, so they are broadcast) with one text each."""
     found = docs.select("doc_id", whole_text().alias("text")).join(F.broadcast(ids), "doc_id")
     return found.groupBy(*ids.columns).agg(F.min("text").alias("text"))
+
+
+def gathered(rows: DataFrame, kind: str, column: str, most_bytes: int) -> list[Row]:
+    """The rows of a sample (doc_id, kind, column) on the driver, by kind and a hash of the id: whole rows, until a
+    kind's rows hold most_bytes bytes. The sample is written once, and only sizes are looked at before the choice."""
+    kept, order = stored(rows, "sample")[0], F.xxhash64("doc_id")
+    sizes = kept.select(kind, order.alias("place"), F.octet_length(column).alias("bytes")).collect()  # a row a sample
+    last, total = {}, Counter()
+    for r in sorted(sizes, key=lambda r: r["place"]):
+        if total[r[kind]] < most_bytes:
+            last[r[kind]] = r["place"]
+        total[r[kind]] += r["bytes"]
+    first = reduce(or_, ((F.col(kind) == k) & (order <= place) for k, place in last.items()), F.lit(False))
+    found = kept.where(first).orderBy(kind, order, "doc_id").collect()
+    dropped(kept)
+    return found

@@ -6,7 +6,8 @@ prior-corrected negative part, mean loss of U as negative less prior * mean loss
 that part below zero, it goes up that part instead, so that the model can't profit from calling U negative for its own
 sake. The prior is the share of toxic rows among the labels that may be learnt from.
 
-Samples: at most POSITIVES confirmed and UNLABELLED unlabelled texts, drawn by a hash of the id, whole texts each.
+Samples: at most POSITIVES confirmed and UNLABELLED unlabelled texts, drawn by a hash of the id, whole texts each, and
+no more of a kind once its features, which the driver has to take, hold half of SAMPLE_BYTES.
 Labels come only from rows whose crc32(id) mod 4 is not 2, and so do the unlabelled texts. Scoring covers whole texts.
 Null texts count as empty; an empty text scores as the bias alone; without a confirmed text every score is 0; repeated
 rows are scored each; an empty table gives an empty result; other columns are ignored.
@@ -27,7 +28,7 @@ from tuplescout.llm.arrays import BYTE_CODE, LETTERS, LOWER, Spans, U, groups_of
 from tuplescout.llm.common import whole_text
 from tuplescout.llm.quality import sigmoid
 
-POSITIVES, UNLABELLED = 3000, 6000
+POSITIVES, UNLABELLED, SAMPLE_BYTES = 3000, 6000, 128 << 20
 BITS = 20
 #: Besides whole words, their first bytes are features: stems of so many bytes.
 STEMS = (5, 7)
@@ -106,7 +107,7 @@ def learn(docs: DataFrame, labels: DataFrame) -> Linear | None:
     rest = samples.drawn(free, UNLABELLED)
     ids = confirmed.withColumn("p", F.lit(1)).unionByName(rest.withColumn("p", F.lit(0)))
     found = samples.texts_of(docs, ids).mapInArrow(_featured, "doc_id string, p int, features binary")
-    rows = sorted(found.collect(), key=lambda r: (-r["p"], r["doc_id"]))  # bounded by the two limits
+    rows = sorted(samples.gathered(found, "p", "features", SAMPLE_BYTES // 2), key=lambda r: (-r["p"], r["doc_id"]))
     p, u = ([np.frombuffer(r["features"], np.int32) for r in rows if r["p"] == k] for k in (1, 0))
     prior = min(0.9, n[1] / sum(n.values()))
     return train(p, u or p, prior) if p else None
