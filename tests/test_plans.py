@@ -254,3 +254,18 @@ def test_cut_intents_equal_uncut_ones(spark):
         df = spark.createDataFrame(edges, "subj string, prop string, obj string, weight double")
         for m, twins in ((4, 1), (9, 2)):
             assert intent_of(df, entities, m, max_twins=twins, d=3, most=5) == intent_graph(edges, entities, m, max_twins=twins, d=3)
+
+
+def test_match_does_not_multiply_a_hubs_crowds(spark, monkeypatch):
+    """40 customers and 40 suppliers of one nation, three orders: no join makes the 1,600 pairs."""
+    from tuplescout.operators.baselines import PatternSpec, match
+    from tuplescout.plans.evaluate import Evaluator
+    from tuplescout.sources.graph import DataGraph
+
+    rows = [(f"c{i}", "cn", "n") for i in range(40)] + [(f"s{i}", "sn", "n") for i in range(40)]
+    rows += [(f"o{i}", "by", f"c{i}") for i in range(3)] + [(f"o{i}", "of", f"s{i + 5}") for i in range(3)]
+    g, sizes, merged = DataGraph.from_triples(spark.createDataFrame(rows, "subj string, prop string, obj string")), [], Evaluator._merged
+    monkeypatch.setattr(Evaluator, "_merged", lambda self, a, b, later: (sizes.append((out := merged(self, a, b, later)).df.count()), out)[1])
+    p = PatternSpec("c", "s").edge("c", "cn", "n").edge("s", "sn", "n").edge("o", "by", "c").edge("o", "of", "s")
+    assert sorted(map(tuple, match(g, p).collect())) == [(f"c{i}", f"s{i + 5}") for i in range(3)]
+    assert max(sizes) <= 120

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from functools import reduce
+from math import prod
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -19,6 +20,26 @@ def column(var: int) -> str:
     return f"v{var}"
 
 
+@dataclass
+class _Part:
+    """A relation of a plan: its variables with how many values each has about, its rows about, and its edges."""
+
+    df: DataFrame
+    ends: dict[int, int]
+    rows: int
+    edges: list[int]
+    broadcast: bool
+
+    def joined(self, other: _Part) -> int:
+        """Rows of the join, about."""
+        return self.rows * other.rows // prod(max(n, other.ends[v]) for v, n in self.ends.items() if v in other.ends)
+
+
+def _hinted(part: _Part, name: str) -> DataFrame:
+    df = part.df.select(name).distinct()
+    return F.broadcast(df) if part.broadcast else df
+
+
 @dataclass
 class Evaluator:
     """Binding relations of an intent's patterns.
@@ -155,8 +176,77 @@ class Evaluator:
 
     def answers(self, mask: int) -> DataFrame:
         """Distinct bindings of the answer variables, as a0, a1, ..."""
-        df = self.held[mask][0] if mask in self.held else self.plan(mask)
-        return df.select(*[F.col(column(v)).alias(f"a{v}") for v in range(self.intent.arity)]).distinct()
+        if mask not in self.held:
+            return self.bindings(mask).withColumnsRenamed({column(v): f"a{v}" for v in range(self.intent.arity)})
+        return self.held[mask][0].select(*[F.col(column(v)).alias(f"a{v}") for v in range(self.intent.arity)]).distinct()
+
+    def loose(self, edges: list[int]) -> list[tuple[int, int]]:
+        """(edge, anchor) of the edges that only test that their anchor has such an edge: the other end is no answer, in
+        no other edge, and need not differ from any variable. Another edge has the anchor."""
+        ends = [v for i in edges for v in {self.intent.edges[i].subj, self.intent.edges[i].obj}]
+        clash = lambda v: self.injective and any(w != v and self.kind(w) == self.kind(v) for w in set(ends))
+        found = []
+        for i in edges:
+            e = self.intent.edges[i]
+            for leaf, anchor in ((e.subj, e.obj), (e.obj, e.subj)):
+                if leaf != anchor and leaf >= self.intent.arity and ends.count(leaf) == 1 and ends.count(anchor) > 1 and leaf not in self.pin and not clash(leaf):
+                    found.append((i, anchor))
+        return found
+
+    def core(self, mask: int) -> tuple[int, dict[int, int]]:
+        """The pattern without its tests at answer variables, and their anchors by edge."""
+        tests = {}
+        while at := next(((i, a) for i, a in self.loose([i for i in range(len(self.intent.edges)) if mask >> i & 1]) if a < self.intent.arity), None):
+            tests[at[0]] = at[1]
+            mask &= ~(1 << at[0])
+        return mask, tests
+
+    def bindings(self, mask: int, marks: dict[int, int] | None = None) -> DataFrame:
+        """Distinct answer variables of the pattern, from edges alone.
+
+        Loose edges become existence tests; of the rest, the two relations whose join is smallest by the counts of labels
+        and of their ends are joined next, and what no later step needs is dropped at once, so that a hub's crowd is not
+        multiplied with another's. marks: edges outside the pattern by anchor; boolean m<i> says whether the row has one."""
+        rest, parts = [i for i in range(len(self.intent.edges)) if mask >> i & 1], {}
+        ends = self.graph.ends([self.intent.edges[i].prop for i in [*rest, *(marks or {})]])
+        for i in rest:
+            e, n = self.intent.edges[i], self.graph.counts().get(self.intent.edges[i].prop, 0)
+            parts[i] = _Part(self._differ(self._edge(i), [e.subj, e.obj]), {v: max(1, min(n, ends[e.prop][end])) for end, v in ((0, e.subj), (1, e.obj))}, n, [i], n * 16 <= BROADCAST_BYTES)
+        while tests := self.loose(rest):
+            i, anchor = tests[0]
+            rest.remove(i)
+            tested, at = parts.pop(i), min((p for p in parts.values() if anchor in p.ends), key=lambda p: p.rows)
+            at.df = at.df.join(_hinted(tested, column(anchor)), column(anchor), "left_semi")
+        for i, anchor in (marks or {}).items():
+            prop, at = self.intent.edges[i].prop, min((p for p in parts.values() if anchor in p.ends), key=lambda p: p.rows)
+            has = _Part(self._edge(i), {}, 0, [i], self.graph.counts().get(prop, 0) * 16 <= BROADCAST_BYTES)
+            at.df = at.df.join(_hinted(has, column(anchor)).withColumn(f"m{i}", F.lit(True)), column(anchor), "left").withColumn(f"m{i}", F.coalesce(f"m{i}", F.lit(False)))
+        left = list(parts.values())
+        while len(left) > 1:
+            a, b = min(((a, b) for n, a in enumerate(left) for b in left[n + 1 :] if set(a.ends) & set(b.ends)), key=lambda ab: ab[0].joined(ab[1]))
+            left = [p for p in left if p is not a and p is not b]
+            left.append(self._merged(a, b, {v for p in left for v in p.ends}))
+        return self._dropped(left[0], set()).df
+
+    def _merged(self, a: _Part, b: _Part, later: set[int]) -> _Part:
+        small, large = (a, b) if a.rows <= b.rows else (b, a)
+        df = large.df.join(F.broadcast(small.df) if small.broadcast else small.df, [column(v) for v in a.ends if v in b.ends])
+        out = _Part(self._differ(df, [v for v in b.ends if v not in a.ends]), {v: min(x.get(v, 1 << 60) for x in (a.ends, b.ends)) for v in {**a.ends, **b.ends}}, a.joined(b), a.edges + b.edges, False)
+        return self._dropped(out, later)
+
+    def _dropped(self, part: _Part, later: set[int]) -> _Part:
+        """Without variables that neither the answer nor a later step needs; distinct, if rows can repeat then."""
+        same = lambda v: self.injective and any(w not in part.ends and self.kind(w) == self.kind(v) for w in later)
+        kept = [v for v in sorted(part.ends) if v < self.intent.arity or v in later or same(v)]
+        if len(kept) == len(part.ends):
+            return part
+        known, fixed = set(kept), -1
+        while len(known) > fixed:
+            fixed = len(known)
+            known |= {e.obj for i in part.edges if (e := self.intent.edges[i]).prop in self.graph.keyed and e.subj in known}
+        df = part.df.select(*map(column, kept), *[c for c in part.df.columns if c.startswith("m")])
+        rows = min(part.rows, prod(part.ends[v] for v in kept))
+        return _Part(df if known >= set(part.ends) else df.distinct(), {v: part.ends[v] for v in kept}, rows, part.edges, False)
 
     def forget(self, mask: int) -> None:
         """Deletes what was stored for the pattern."""

@@ -22,7 +22,9 @@ class DataGraph:
 
     def __init__(self, spark: SparkSession, parts: dict[str, DataFrame], names: DataFrame, kinds: dict[str, tuple[str, str]]):
         self.spark, self.parts, self.names, self.kinds = spark, parts, names, kinds
+        self.keyed: frozenset[str] = frozenset()  # labels whose subjects have one object each
         self._counts: dict[str, int] | None = None
+        self._ends: dict[str, tuple[int, int]] = {}
 
     def near(self) -> DataGraph:
         """The graph to explore from a few nodes: itself, or a copy that is laid out for that."""
@@ -64,6 +66,14 @@ class DataGraph:
             self._counts = dict(self.triples().groupBy("prop").count().collect())
         return self._counts
 
+    def ends(self, props: list[str]) -> dict[str, tuple[int, int]]:
+        """About how many subjects and objects each of a few labels has, kept once counted; for estimates only."""
+        if missing := sorted(set(props) - set(self._ends)):
+            self._ends |= dict.fromkeys(missing, (0, 0))
+            for p, s, o in self.triples(missing).groupBy("prop").agg(F.approx_count_distinct("subj"), F.approx_count_distinct("obj")).collect():  # one row a label
+                self._ends[p] = (s, o)
+        return self._ends
+
     def out_counts(self, keys: DataFrame | None = None, labels: list[str] | None = None) -> DataFrame:
         """(prop, subj, n): edges with that label and subject; only of the given (prop, subj) keys if there are any.
 
@@ -121,7 +131,9 @@ class DataGraph:
             if p.obj_kind in ids.TEXT:
                 names.append(rows.select(ids.packed(p.obj_kind, F.col("o")).alias("node"), F.concat(F.lit(p.obj_kind + ":"), F.col("o").cast("string")).alias("name")).distinct())
         kinds = {p.name: (p.subj_kind, p.obj_kind) for p in catalogue}
-        return cls(spark, parts, reduce(DataFrame.unionByName, names).distinct(), kinds)
+        out = cls(spark, parts, reduce(DataFrame.unionByName, names).distinct(), kinds)
+        out.keyed = frozenset(p.name for p in catalogue if p.keyed and trust_keys)
+        return out
 
     @classmethod
     def from_triples(cls, triples: DataFrame) -> DataGraph:
@@ -163,6 +175,7 @@ def stored_graph(graph: DataGraph, path: str) -> DataGraph:
     graph.triples().hint("rebalance", "prop").write.mode("overwrite").partitionBy("prop").parquet(f"{path}/triples")
     graph.names.write.mode("overwrite").parquet(f"{path}/names")
     out = open_graph(graph.spark, path, graph.kinds)
+    out.keyed = graph.keyed
     audited(out.names)
     return out
 
