@@ -48,3 +48,26 @@ def test_entry_and_imports(spark):
 
     assert entry.entry(spark).count() == 20
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+@pytest.fixture(scope="module")
+def elsewhere(tmp_path_factory):
+    """Tables where the suppliers are in other nations, so that the fixed nodes have no edges between them."""
+    path = tmp_path_factory.mktemp("elsewhere")
+    c = duckdb.connect()
+    for f in os.listdir(SF):
+        replaced = "* REPLACE ((s_nationkey + 1) % 25 AS s_nationkey)" if f == "supplier.parquet" else "*"
+        c.sql(f"COPY (SELECT {replaced} FROM '{SF}/{f}') TO '{path}/{f}' (FORMAT parquet)")
+        c.sql(f"CREATE VIEW {f.removesuffix('.parquet')} AS SELECT * FROM '{path}/{f}'")
+    return str(path), c
+
+
+@pytest.mark.parametrize("key", ["answers_exhaustive_trade", "exact_trade", "lattice_nodes", "pattern_trade_full", "witness_trade"])
+def test_trade_elsewhere_equals_sql(spark, elsewhere, key):
+    path, c = elsewhere
+    got, want = registry.queries()[key](spark, path), c.sql(registry.oracle_sql()[key])
+    assert canonical(got.columns, got.collect()) == canonical(want.columns, want.fetchall())
+
+
+def test_viewing_elsewhere(spark, elsewhere):
+    assert registry.queries()["viewing_trade"](spark, elsewhere[0]).count() == 10

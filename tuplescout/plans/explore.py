@@ -143,12 +143,27 @@ def _fetch(graph: DataGraph, evaluator: Evaluator, mask: int, k: int, held: dict
 
 
 def exhaustive_answers(graph: DataGraph, intent: IntentGraph, **options) -> DataFrame:
-    """Baseline: every pattern from scratch, without bounds or reuse; each answer with its best score."""
+    """Baseline: every pattern from scratch, without bounds or reuse; each answer with its best score.
+
+    Patterns that differ only in tests at answer variables are one relation with the tests' outcomes."""
     lattice, evaluator = RelaxationLattice(intent), Evaluator(graph, intent, reuse=False, **options)
-    parts = [evaluator.answers(m).withColumns({"score": F.lit(float(lattice.score(m))), "mask": F.lit(m).cast("long")}) for m in lattice.patterns()]
     columns = [f"a{i}" for i in range(intent.arity)]
-    best = reduce(DataFrame.unionByName, parts).groupBy(*columns).agg(F.max(F.struct("score", "mask")).alias("b"))
-    return graph.named(best.select(*columns, "b.score", "b.mask"), *columns, kinds=evaluator.answer_kinds())
+    ranked = sorted(lattice.patterns(), key=lambda m: (lattice.score(m), m))
+    if not ranked:
+        return graph.spark.createDataFrame([], ", ".join(f"{c} string" for c in columns) + ", score double, mask long")
+    groups: dict[int, list[tuple[int, dict[int, int]]]] = {}
+    for at, mask in enumerate(ranked):
+        core, tests = evaluator.core(mask)
+        groups.setdefault(core, []).append((at, tests))
+    parts = []
+    for core, members in groups.items():
+        rows = evaluator.bindings(core, {i: a for _, tests in members for i, a in tests.items()})
+        met = [F.when(reduce(lambda x, y: x & y, (F.col(f"m{i}") for i in tests), F.lit(True)), F.lit(at)).otherwise(F.lit(-1)) for at, tests in members]
+        parts.append(rows.select(*[F.col(f"v{i}").alias(f"a{i}") for i in range(intent.arity)], (F.greatest(*met) if len(met) > 1 else met[0]).alias("at")))
+    best = reduce(DataFrame.unionByName, parts).groupBy(*columns).agg(F.max("at").alias("at"))
+    of = lambda values: F.element_at(F.array(*map(F.lit, values)), F.col("at") + 1)
+    best = best.select(*columns, of([float(lattice.score(m)) for m in ranked]).alias("score"), of(ranked).cast("long").alias("mask"))
+    return graph.named(best, *columns, kinds=evaluator.answer_kinds())
 
 
 def exhaustive(graph: DataGraph, intent: IntentGraph, k: int = 20, keep_examples: bool = False, **options) -> Ranking:
@@ -222,6 +237,8 @@ def witnesses(ranking: Ranking, ranks: list[int] | None = None, every: bool = Fa
         edges = [F.struct(F.col(f"nv{e.subj}").alias("subj"), F.lit(e.prop).alias("prop"), F.col(f"nv{e.obj}").alias("obj"), F.lit(float(e.weight)).alias("weight"),
                           F.col(f"v{e.subj}").alias("s"), F.col(f"v{e.obj}").alias("o"), F.lit(near[i]).alias("depth")) for i, e in enumerate(intent.edges) if mask >> i & 1]
         parts.append(first.select("rank", "no", F.inline(F.array(*edges))))
+    if not parts:
+        return graph.spark.createDataFrame([], "rank long, " + ("no int, " if every else "") + "subj string, prop string, obj string, weight double" + (", own_weight double" if own else ""))
     out = reduce(DataFrame.unionByName, parts)
     if own:
         out = _own_weights(graph, out)
