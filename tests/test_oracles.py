@@ -62,7 +62,7 @@ def elsewhere(tmp_path_factory):
     return str(path), c
 
 
-@pytest.mark.parametrize("key", ["answers_exhaustive_trade", "exact_trade", "lattice_nodes", "pattern_trade_full", "witness_trade"])
+@pytest.mark.parametrize("key", ["answers_exhaustive_trade", "exact_trade", "lattice_nodes", "pattern_trade_full", "witness_trade", "ndcg_trade"])
 def test_trade_elsewhere_equals_sql(spark, elsewhere, key):
     path, c = elsewhere
     got, want = registry.queries()[key](spark, path), c.sql(registry.oracle_sql()[key])

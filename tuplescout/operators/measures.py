@@ -38,10 +38,16 @@ def average_precision(ranking: DataFrame, truth: DataFrame, on: list[str], ks: l
     return _by_k(h, ks, lambda k: F.coalesce(F.sum(F.col("hit") * F.col("upto") / F.col("rank")), F.lit(0.0)) / F.lit(float(max(1, min(k, n)))))
 
 
-def ndcg(ranking: DataFrame, graded: DataFrame, on: list[str], ks: list[int]) -> DataFrame:
-    """graded: on, gain. Gains are discounted by log2(rank + 1); the ideal order has the largest gains first."""
+def ndcg(ranking: DataFrame, graded: DataFrame, on: list[str], ks: list[int], counts: DataFrame | None = None) -> DataFrame:
+    """graded: on, gain. Gains are discounted by log2(rank + 1); the ideal order has the largest gains first.
+
+    counts: (gain, n) of all that is graded, where that is too much to list; graded then has the ranking's rows only."""
     gains = ranking.join(graded, on, "left").select("rank", F.coalesce("gain", F.lit(0)).alias("gain"))
-    best = graded.orderBy(F.desc("gain")).limit(max(ks)).select(F.row_number().over(Window.orderBy(F.desc("gain"))).alias("rank"), "gain")
+    if counts is not None:
+        each = counts.select("gain", F.explode(F.sequence(F.lit(1), F.least("n", F.lit(max(ks))).cast("int"))).alias("no"))
+    else:
+        each = graded
+    best = each.orderBy(F.desc("gain")).limit(max(ks)).select(F.row_number().over(Window.orderBy(F.desc("gain"))).alias("rank"), "gain")
     discounted = lambda df: _by_k(df, ks, lambda k: F.coalesce(F.sum(F.col("gain") / F.log2(F.col("rank") + 1)), F.lit(0.0)))
     ideal = discounted(best).withColumnRenamed("value", "ideal")
     return discounted(gains).join(ideal, "k").select("k", F.when(F.col("ideal") > 0, F.col("value") / F.col("ideal")).otherwise(0.0).alias("value"))
