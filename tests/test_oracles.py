@@ -71,3 +71,12 @@ def test_trade_elsewhere_equals_sql(spark, elsewhere, key):
 
 def test_viewing_elsewhere(spark, elsewhere):
     assert registry.queries()["viewing_trade"](spark, elsewhere[0]).count() == 10
+
+
+def test_greedy_and_best_elsewhere(spark, elsewhere, tmp_path):
+    """Entities that hang together by two hops only."""
+    for f in os.listdir(elsewhere[0]):
+        replaced = "* REPLACE (CASE WHEN c_custkey = 0 THEN 'BUILDING' ELSE c_mktsegment END AS c_mktsegment)" if f == "customer.parquet" else "*"
+        duckdb.sql(f"COPY (SELECT {replaced} FROM '{elsewhere[0]}/{f}') TO '{tmp_path}/{f}' (FORMAT parquet)")
+    rows = registry.queries()["greedy_and_best"](spark, str(tmp_path)).collect()
+    assert len(rows) == 12 and all(0 < r["ratio"] <= 1 for r in rows)
