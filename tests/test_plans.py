@@ -269,3 +269,29 @@ def test_match_does_not_multiply_a_hubs_crowds(spark, monkeypatch):
     p = PatternSpec("c", "s").edge("c", "cn", "n").edge("s", "sn", "n").edge("o", "by", "c").edge("o", "of", "s")
     assert sorted(map(tuple, match(g, p).collect())) == [(f"c{i}", f"s{i + 5}") for i in range(3)]
     assert max(sizes) <= 120
+
+
+def test_answers_alone_equal_those_of_stored_rows(spark, monkeypatch):
+    """Two customers of a nation, each with an order, that need only differ: a few of each are enough, down to none."""
+    from tuplescout.operators.baselines import PatternSpec
+    from tuplescout.plans import evaluate
+    from tuplescout.plans.explore import best_first
+    from tuplescout.plans.lattice import RelaxationLattice
+    from tuplescout.sources.graph import DataGraph
+
+    rows = [(f"c{i}", "cn", f"n{i % 3}") for i in range(7)] + [(f"c{i}", "cs", f"g{i % 2}") for i in range(7)] + [(f"o{i}", "by", f"c{i % 4}") for i in range(6)] + [("o0", "by", "c5")]
+    g = DataGraph.from_triples(spark.createDataFrame(rows, "subj string, prop string, obj string"))
+    g.kinds = {"cn": ("customer", "nation"), "cs": ("customer", "segment"), "by": ("order", "customer")}
+    spec = PatternSpec("c", "n", "g").edge("c", "cn", "n").edge("d", "cn", "n").edge("d", "cs", "g").edge("o", "by", "c").edge("p", "by", "d")
+    intent = spec.intent(g)
+    masks = RelaxationLattice(intent).patterns()
+    for keyed in (frozenset(), frozenset({"cn", "cs"})):
+        g.keyed = keyed
+        for mask in masks:
+            got = sorted(map(tuple, evaluate.Evaluator(g, intent, reuse=False).bindings(mask).collect()))
+            assert got == sorted(map(tuple, evaluate.Evaluator(g, intent, rewrites=(), reuse=False).plan(mask).select("v0", "v1", "v2").distinct().collect()))
+    monkeypatch.setattr(best_first.__globals__["Evaluator"], "answer_kinds", lambda self: {})
+    stored = best_first(g, intent, 5).rows
+    monkeypatch.setattr(evaluate, "MOST_ROWS", 0)
+    alone = best_first(g, intent, 5)
+    assert alone.rows == stored and stored

@@ -6,7 +6,7 @@ from dataclasses import dataclass, field
 from functools import reduce
 from math import prod
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tuplescout.plans.intent import IntentGraph
@@ -14,6 +14,8 @@ from tuplescout.session import BROADCAST_BYTES, dropped, materialized
 from tuplescout.sources.graph import DataGraph
 
 REWRITES = ("live", "semi")
+#: A pattern whose plan has a join of more rows, by an estimate, is evaluated for its answers alone.
+MOST_ROWS = 5_000_000
 
 
 def column(var: int) -> str:
@@ -57,6 +59,7 @@ class Evaluator:
     pin: dict[int, int] = field(default_factory=dict)
     materialize: str = "parquet"
     held: dict[int, tuple[DataFrame, int]] = field(default_factory=dict)
+    alone: dict[int, DataFrame] = field(default_factory=dict)  # answers of patterns whose rows are not stored
     costs: list[tuple[int, int, int, int, int]] = field(default_factory=list)  # mask, probe rows, build rows, rows and bytes stored
     stats: dict[str, int] = field(default_factory=lambda: {"patterns": 0, "rows": 0})
 
@@ -148,20 +151,35 @@ class Evaluator:
         return df.distinct() if "live" in self.rewrites or "semi" in self.rewrites else df
 
     def _scratch(self, mask: int) -> DataFrame:
-        """All edges of the pattern, small labels first, each connected with what is there; leaves last."""
+        """All edges of the pattern, joined in `_order`."""
+        df = None
+        for i in self._order(mask):
+            df = self.step(df, i)
+        return df
+
+    def _order(self, mask: int) -> list[int]:
+        """Edges of the pattern, small labels first, each connected with what is there; leaves last."""
         rest = [i for i in range(len(self.intent.edges)) if mask >> i & 1]
         size = lambda i: (self.existential(i) is not None, self.graph.counts().get(self.intent.edges[i].prop, 0), i)
-        df, bound = None, set()
+        order, bound = [], set()
         while rest:
-            near = [i for i in rest if df is None or {self.intent.edges[i].subj, self.intent.edges[i].obj} & bound]
+            near = [i for i in rest if not order or {self.intent.edges[i].subj, self.intent.edges[i].obj} & bound]
             i = min(near, key=size)
             rest.remove(i)
-            df = self.step(df, i)
+            order.append(i)
             bound |= {self.intent.edges[i].subj, self.intent.edges[i].obj}
-        return df
+        return order
 
     def evaluate(self, mask: int) -> int:
-        """Stores the pattern's rows; returns how many there are."""
+        """Stores the pattern's rows; returns how many there are. Where they would be more than MOST_ROWS, by an estimate,
+        only its answers are stored, and patterns above it are not joined from it."""
+        if self.expected(mask) > MOST_ROWS:
+            df, rows = materialized(self.bindings(mask), f"mask{mask}", self.materialize)
+            self.costs.append((mask, 0, sum(self.graph.counts().get(e.prop, 0) for i, e in enumerate(self.intent.edges) if mask >> i & 1), rows, rows * 8 * len(df.columns)))
+            self.alone[mask] = df
+            self.stats["patterns"] += 1
+            self.stats["rows"] += rows
+            return rows
         df, rows = materialized(self.plan(mask), f"mask{mask}", self.materialize)
         self._cost(mask, rows, rows * 8 * len(df.columns))
         self.held[mask] = (df, rows)
@@ -169,6 +187,31 @@ class Evaluator:
         self.stats["rows"] += rows
         return rows
 
+    def expected(self, mask: int) -> int:
+        """Rows of the largest join of the pattern's plan, about."""
+        if not self.reuse or not self.rewrites:
+            return 0
+        ends = self.graph.ends([e.prop for e in self.intent.edges])
+
+        def relation(i: int) -> _Part:
+            e, n = self.intent.edges[i], self.graph.counts().get(self.intent.edges[i].prop, 0)
+            return _Part(None, {v: max(1, min(n, ends[e.prop][end])) for end, v in ((0, e.subj), (1, e.obj))}, n, [i], False)
+
+        best, within = self.probe(mask), [relation(i) for i in range(len(self.intent.edges)) if mask >> i & 1]
+        if best is not None:
+            rest = [i for i in range(len(self.intent.edges)) if (mask & ~best) >> i & 1]
+            at = _Part(None, {int(c[1:]): max(1, min([self.held[best][1], *(p.ends[int(c[1:])] for p in within if int(c[1:]) in p.ends)])) for c in self.held[best][0].columns}, self.held[best][1], [], False)
+        else:
+            order = self._order(mask)
+            at, rest = relation(order[0]), order[1:]
+        most = at.rows
+        for i in rest:
+            p = relation(i)
+            if self.existential(i) is None:
+                at = _Part(None, {v: min(x.get(v, 1 << 60) for x in (at.ends, p.ends)) for v in {**at.ends, **p.ends}}, at.joined(p), [], False)
+                most = max(most, at.rows)
+        return most
+
     def _cost(self, mask: int, rows: int, size: int) -> None:
         probe = self.probe(mask)
         built = [e.prop for i, e in enumerate(self.intent.edges) if (mask & ~(probe or 0)) >> i & 1]
@@ -176,20 +219,25 @@ class Evaluator:
 
     def answers(self, mask: int) -> DataFrame:
         """Distinct bindings of the answer variables, as a0, a1, ..."""
-        if mask not in self.held:
-            return self.bindings(mask).withColumnsRenamed({column(v): f"a{v}" for v in range(self.intent.arity)})
+        if mask in self.alone or mask not in self.held:
+            return self.alone[mask].withColumnsRenamed({column(v): f"a{v}" for v in range(self.intent.arity)}) if mask in self.alone else self.bindings(mask).withColumnsRenamed({column(v): f"a{v}" for v in range(self.intent.arity)})
         return self.held[mask][0].select(*[F.col(column(v)).alias(f"a{v}") for v in range(self.intent.arity)]).distinct()
 
     def loose(self, edges: list[int]) -> list[tuple[int, int]]:
         """(edge, anchor) of the edges that only test that their anchor has such an edge: the other end is no answer, in
         no other edge, and need not differ from any variable. Another edge has the anchor."""
         ends = [v for i in edges for v in {self.intent.edges[i].subj, self.intent.edges[i].obj}]
-        clash = lambda v: self.injective and any(w != v and self.kind(w) == self.kind(v) for w in set(ends))
+        clash = lambda v, at, prop: self.injective and any(w != v and self.kind(w) == self.kind(v) and not apart(w, at, prop) for w in set(ends))
+
+        def apart(w: int, at: int, prop: str) -> bool:
+            """Subjects of one keyed label have different objects, if these are two variables of one kind, so they differ."""
+            return prop in self.graph.keyed and any(e.prop == prop and e.subj == w and e.obj != at and self.kind(e.obj) == self.kind(at) for e in map(self.intent.edges.__getitem__, edges))
+
         found = []
         for i in edges:
             e = self.intent.edges[i]
             for leaf, anchor in ((e.subj, e.obj), (e.obj, e.subj)):
-                if leaf != anchor and leaf >= self.intent.arity and ends.count(leaf) == 1 and ends.count(anchor) > 1 and leaf not in self.pin and not clash(leaf):
+                if leaf != anchor and leaf >= self.intent.arity and ends.count(leaf) == 1 and ends.count(anchor) > 1 and leaf not in self.pin and not clash(leaf, anchor, e.prop if leaf == e.subj else ""):
                     found.append((i, anchor))
         return found
 
@@ -238,7 +286,8 @@ class Evaluator:
         """Without variables that neither the answer nor a later step needs; distinct, if rows can repeat then."""
         same = lambda v: self.injective and any(w not in part.ends and self.kind(w) == self.kind(v) for w in later)
         kept = [v for v in sorted(part.ends) if v < self.intent.arity or v in later or same(v)]
-        if len(kept) == len(part.ends):
+        few = [v for v in kept if v >= self.intent.arity and v not in later and v not in self.pin]
+        if len(kept) == len(part.ends) and not few:
             return part
         known, fixed = set(kept), -1
         while len(known) > fixed:
@@ -246,13 +295,23 @@ class Evaluator:
             known |= {e.obj for i in part.edges if (e := self.intent.edges[i]).prop in self.graph.keyed and e.subj in known}
         df = part.df.select(*map(column, kept), *[c for c in part.df.columns if c.startswith("m")])
         rows = min(part.rows, prod(part.ends[v] for v in kept))
-        return _Part(df if known >= set(part.ends) else df.distinct(), {v: part.ends[v] for v in kept}, rows, part.edges, False)
+        df = df if known >= set(part.ends) else df.distinct()
+        for v in few:  # needed only to differ from t variables: t + 1 of its values with the rest of a row are enough
+            most = 1 + sum(w not in part.ends and self.kind(w) == self.kind(v) for w in later)
+            rest = [column(w) for w in kept if w != v]
+            df = df.withColumn("nth", F.row_number().over(Window.partitionBy(*rest).orderBy(column(v)))).where(F.col("nth") <= most).drop("nth")
+            rows = min(rows, most * prod(part.ends[w] for w in kept if w != v))
+        return _Part(df, {v: min(part.ends[v], rows) for v in kept}, rows, part.edges, False)
 
     def forget(self, mask: int) -> None:
         """Deletes what was stored for the pattern."""
-        if (held := self.held.pop(mask, None)) is not None:
+        if mask in self.alone:
+            held = (self.alone.pop(mask), 0)
+        else:
+            held = self.held.pop(mask, None)
+        if held is not None:
             held[0].unpersist() if self.materialize == "persist" else dropped(held[0]) if self.materialize == "parquet" else None
 
     def close(self) -> None:
-        for mask in list(self.held):
+        for mask in [*self.held, *self.alone]:
             self.forget(mask)
