@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import gc
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tuplescout.session import shared_folder, shared_path, stored
+from tuplescout.session import BROADCAST_BYTES, shared_folder, shared_path, stored
 
-__all__ = ["WORD", "cut", "rows_of", "shared_path", "steady", "table", "unused", "whole_text"]
+__all__ = ["WORD", "cut", "freed", "only", "rows_of", "shared_path", "steady", "table", "unused", "whole_text"]
 
 #: Words are runs of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -23,6 +25,24 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def freed(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of plans that nobody holds any more; else they stay until the driver's heap is full."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def only(df: DataFrame, places: DataFrame, name: str) -> DataFrame:
+    """Rows of df whose place (a long, in the column `name`) is the uid of a row of places.
+
+    64 places are one broadcast row, so df isn't shuffled; above BROADCAST_BYTES of these rows the two are joined."""
+    own, bits, bit = unused(df, "own"), unused(df, "bits"), F.col("uid").bitwiseAND(63).cast("int")
+    words = cut(places.groupBy(F.shiftright("uid", 6).alias(own)).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), bit)).alias(bits)))
+    if words.count() * 32 > BROADCAST_BYTES:
+        return df.join(places.select(F.col("uid").alias(name)), name, "left_semi").select(*df.columns)
+    at = F.call_function("shiftright", F.col(bits), F.col(name).bitwiseAND(63).cast("int"))
+    return df.withColumn(own, F.shiftright(name, 6)).join(F.broadcast(words), own).where(at.bitwiseAND(1) == 1).select(*df.columns)
+
+
 def unused(df: DataFrame, name: str) -> str:
     """A column name that df doesn't have."""
     while name.lower() in {c.lower() for c in df.columns}:

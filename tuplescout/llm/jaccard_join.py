@@ -32,7 +32,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.llm.arrays import LOWER, NOT_SPACE, U, groups_of, mixed, utf8, word_hashes, words
-from tuplescout.llm.common import cut, rows_of
+from tuplescout.llm.common import cut, freed, only, rows_of
 from tuplescout.llm.components import Forest, connected, forest_of, roots_of_pairs
 
 N, PERCENT = 4, 85
@@ -44,6 +44,8 @@ BUCKET_BITS = 10  # at least; more where more tasks meet
 #: Packed keys of about so many bytes meet in one task; a larger task issues fewer edges more than once.
 MEETING_BYTES = 32 << 20
 BROADCAST_BYTES = 8 << 20
+#: Sets that are multiplied in tiles are written in rounds of at most so many times their bytes, or so many bytes.
+TILE_COPIES, TILE_BYTES = 2, 1 << 28
 
 
 # --- n-gram sets -------------------------------------------------------------------------------------------------
@@ -406,11 +408,22 @@ def _oversized(sets: DataFrame, percent: int) -> DataFrame:
     odd = labelled.join(largest, "block").withColumn("out", F.col("label") != F.col("top.label"))
     odd = odd.withColumn("n_out", F.col("all") - F.col("top.m")).where("n_out > 0")
     outs, alls = _parts(F.col("n_out"), F.col("all_held") - F.col("top.held")), _parts(F.col("all"), F.col("all_held"))
-    own = F.xxhash64("uid")
-    rows = odd.where("out").select("block", "uid", "grams", "label", F.lit(0).alias("side"), F.pmod(own, outs).cast("int").alias("i"), F.explode(F.sequence(F.lit(0), alls - 1)).alias("j"))
-    columns = odd.select("block", "uid", "grams", "label", F.lit(1).alias("side"), F.explode(F.sequence(F.lit(0), outs - 1)).alias("i"), F.pmod(own, alls).cast("int").alias("j"))
-    tiles = rows.unionByName(columns.select(*rows.columns)).repartition("block", "i", "j").sortWithinPartitions("block", "i", "j")
-    return links.unionByName(tiles.mapInArrow(_per_block(_solve_tile(percent), ["block", "i", "j"], ["a", "b"]), "a long, b long"))
+    odd = cut(odd.select("block", "uid", "grams", "label", "out", outs.alias("outs"), alls.alias("alls")))
+    size = F.length("grams")
+    once, copied = odd.agg(F.sum(size), F.sum(size * (F.col("outs") + F.when(F.col("out"), F.col("alls")).otherwise(0)))).first()
+    if not once:
+        return links
+    # a set goes to many tiles: no round writes more than some times what the sets hold, and its files go before the next
+    own, rounds = F.xxhash64("uid"), -(-copied // max(TILE_COPIES * once, TILE_BYTES))
+    for r in range(rounds):
+        mine = F.pmod(F.xxhash64("block", "i", "j"), F.lit(rounds)) == r
+        rows = odd.where("out").select("block", "uid", "grams", "label", F.lit(0).alias("side"), F.pmod(own, "outs").cast("int").alias("i"), F.explode(F.expr("sequence(0, alls - 1)")).alias("j")).where(mine)
+        columns = odd.select("block", "uid", "grams", "label", F.lit(1).alias("side"), F.explode(F.expr("sequence(0, outs - 1)")).alias("i"), F.pmod(own, "alls").cast("int").alias("j")).where(mine)
+        tiles = rows.unionByName(columns.select(*rows.columns)).repartition("block", "i", "j").sortWithinPartitions("block", "i", "j")
+        links = links.unionByName(cut(tiles.mapInArrow(_per_block(_solve_tile(percent), ["block", "i", "j"], ["a", "b"]), "a long, b long")))
+        del rows, columns, tiles
+        freed(sets.sparkSession)
+    return links
 
 
 def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> DataFrame:
@@ -432,18 +445,23 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     edges = edges.join(to_rep.select(F.col("uid").alias("a"), F.col("rep").alias("ra")), "a").join(
         to_rep.select(F.col("uid").alias("b"), F.col("rep").alias("rb")), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
     blocks = cut(connected(edges).select(F.col("node").alias("uid"), F.col("root").alias("block")))
+    del packed, edges
+    freed(docs.sparkSession)  # the keys' files are as large as the input
     held = blocks.join(members.select("uid", F.col("n").alias("grams")), "uid").groupBy("block").agg(_parts(F.count(F.lit(1)), F.sum("grams")).alias("parts"))
     wanted = cut(blocks.join(cut(held), "block"))
     n_wanted, n_large = wanted.agg(F.count(F.lit(1)), F.count_if(F.col("parts") > 1)).first()
-    wanted = F.broadcast(wanted) if n_wanted * 32 <= BROADCAST_BYTES else wanted
-    component = _solved(_with_sets(texts, wanted.where("parts = 1").select("block", "uid"), n), percent)
+    few = n_wanted * 32 <= BROADCAST_BYTES
+    component = cut(_solved(_with_sets(texts, wanted.where("parts = 1").select("block", "uid"), n, few), percent))
+    freed(docs.sparkSession)
     if n_large:  # smaller blocks by rare n-grams first; what is still large is cut and tiled
-        sets = cut(_with_sets(texts, wanted.where("parts > 1").select("block", "uid"), n))
+        sets = cut(_with_sets(texts, wanted.where("parts > 1").select("block", "uid"), n, few))
         finer = cut(connected(_by_rare_grams(sets, percent)).select(F.col("node").alias("uid"), F.col("root").alias("finer")))
         sets = cut(sets.drop("block").join(finer, "uid").withColumnRenamed("finer", "block").select("block", "uid", "grams"))
         sets = sets.join(cut(_parts_by(sets, "block").select("block", "parts")), "block")
-        component = component.unionByName(_solved(sets.where("parts = 1").drop("parts"), percent))
+        component = component.unionByName(cut(_solved(sets.where("parts = 1").drop("parts"), percent)))
         large = cut(sets.where("parts > 1").drop("parts"))
+        del sets, finer
+        freed(docs.sparkSession)
         if not large.isEmpty():
             found = connected(_oversized(large, percent))
             component = component.unionByName(found.select(F.col("node").alias("uid"), "root"))
@@ -459,40 +477,60 @@ def _solved(sets: DataFrame, percent: int) -> DataFrame:
         _per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"]), "block long, uid long, root long, pivot long").select("uid", "root")
 
 
-SLOT_BITS = 20
+#: Of the table of slots: at least, and at most (16 MB, a byte a slot); between, a slot has 16 n-grams on average.
+SLOT_BITS, MOST_SLOT_BITS = 20, 24
 
 
-def _slot_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _slot_bits(grams: int) -> int:
+    return min(MOST_SLOT_BITS, max(SLOT_BITS, (grams >> 4).bit_length()))
+
+
+def _slot_counts(bits: int):
     """How many n-grams of the task's sets fall into each of a fixed number of slots, in 16 pieces, filled slots only."""
-    counts = np.zeros(1 << SLOT_BITS, np.int64)
-    for batch in batches:
-        for g in batch.column("grams"):
-            counts += np.bincount((np.frombuffer(g.as_py(), U) >> U(64 - SLOT_BITS)).astype(np.int64), minlength=counts.size)
-    slots = np.flatnonzero(counts)
-    at = np.searchsorted(slots, np.arange(17) << (SLOT_BITS - 4))
-    yield pa.RecordBatch.from_arrays([pa.array(range(16), pa.int32()), pa.array([slots[a:b].astype(np.int32).tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary()),
-                                      pa.array([counts[slots[a:b]].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary())], names=["piece", "slots", "counts"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        slots, counts, fresh, held = np.zeros(0, np.int32), np.zeros(0, np.int64), [], 0
 
+        def merged() -> tuple[np.ndarray, np.ndarray]:
+            every, at = np.unique(np.concatenate([slots, *fresh]), return_inverse=True)
+            return every, np.bincount(at, np.concatenate([counts, np.ones(held, np.int64)]), every.size).astype(np.int64)
 
-def _summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    sums: dict[int, np.ndarray] = {}
-    for batch in batches:
-        for piece, slots, counts in zip(*(batch.column(c).to_pylist() for c in ("piece", "slots", "counts"))):
-            here = sums.setdefault(piece, np.zeros(1 << (SLOT_BITS - 4), np.int64))
-            here[np.frombuffer(slots, np.int32) - (piece << (SLOT_BITS - 4))] += np.frombuffer(counts, np.int64)
-    if sums:
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([c.tobytes() for c in sums.values()], pa.binary())], names=["piece", "counts"])
+        for batch in batches:
+            for g in batch.column("grams"):
+                fresh.append((np.frombuffer(g.as_py(), U) >> U(64 - bits)).astype(np.int32))
+                held += fresh[-1].size
+                if held > 1 << 21:
+                    slots, counts = merged()
+                    fresh, held = [], 0
+        slots, counts = merged()
+        at = np.searchsorted(slots, np.arange(17) << (bits - 4))
+        yield pa.RecordBatch.from_arrays([pa.array(range(16), pa.int32()), pa.array([slots[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary()),
+                                          pa.array([counts[a:b].tobytes() for a, b in zip(at[:-1], at[1:])], pa.binary())], names=["piece", "slots", "counts"])
+    return run
+
+
+def _levels(bits: int):
+    """The logarithm of each slot's count, a byte each, by piece."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for piece, slots, counts in zip(*(batch.column(c).to_pylist() for c in ("piece", "slots", "counts"))):
+                here = sums.setdefault(piece, np.zeros(1 << (bits - 4), np.int64))
+                here[np.frombuffer(slots, np.int32) - (piece << (bits - 4))] += np.frombuffer(counts, np.int64)
+        if sums:
+            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.log2(c + 1).astype(np.uint8).tobytes() for c in sums.values()], pa.binary())], names=["piece", "levels"])
+    return run
 
 
 def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
     """Edges between sets of blocks that share an n-gram among their rarest.
 
     Linked sets of n and more share one of the first n - ceil(t n) + 1 n-grams of each in any fixed order. The order is
-    by how full an n-gram's slot is (a table of fixed size), so what thousands of sets have in common comes last."""
-    pieces = sets.mapInArrow(_slot_counts, "piece int, slots binary, counts binary").repartition(16, "piece").mapInArrow(_summed, "piece int, counts binary").collect()
-    full = np.concatenate([np.frombuffer(r["counts"], np.int64) for r in sorted(pieces, key=lambda r: r["piece"])])
-    level = sets.sparkSession.sparkContext.broadcast(np.log2(full + 1).astype(np.uint8))  # a byte a slot
-    tasks = max(1, int(full.sum()) * 16 // 5 // MEETING_BYTES)
+    by how full an n-gram's slot is (the table grows with the sets), so what thousands of sets have in common comes last."""
+    grams = int(sets.agg(F.sum(F.length("grams") / 8)).first()[0] or 0)
+    slot_bits = _slot_bits(grams)
+    pieces = sets.mapInArrow(_slot_counts(slot_bits), "piece int, slots binary, counts binary").repartition(16, "piece").mapInArrow(_levels(slot_bits), "piece int, levels binary").collect()
+    level = sets.sparkSession.sparkContext.broadcast(np.concatenate([np.frombuffer(r["levels"], np.uint8) for r in sorted(pieces, key=lambda r: r["piece"])]))
+    tasks = max(1, grams * 16 // 5 // MEETING_BYTES)
     bits = max(BUCKET_BITS, tasks.bit_length() + 3)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -500,7 +538,7 @@ def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
             keys, owner = [], []
             for i, (block, g) in enumerate(zip(batch.column("block").to_pylist(), batch.column("grams"))):
                 g = np.frombuffer(g.as_py(), U)
-                order = np.lexsort((g, level.value[(g >> U(64 - SLOT_BITS)).astype(np.int64)]))
+                order = np.lexsort((g, level.value[(g >> U(64 - slot_bits)).astype(np.int64)]))
                 head = g[order[: g.size - -(-percent * g.size // 100) + 1]]
                 keys.append(mixed(head ^ mixed(np.array([block], np.int64).view(U))))
                 owner.append(np.full(head.size, i))
@@ -515,8 +553,10 @@ def _met(packed: DataFrame, tasks: int) -> DataFrame:
     return packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long").distinct()
 
 
-def _with_sets(texts: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
-    return texts.join(wanted, "uid").select("block", "uid", "text").mapInArrow(_grams(n), "block long, uid long, grams binary")
+def _with_sets(texts: DataFrame, wanted: DataFrame, n: int, few: bool) -> DataFrame:
+    """block, uid and n-grams of the wanted rows; of texts only those are shuffled, or none if wanted has few rows."""
+    joined = texts.join(F.broadcast(wanted), "uid") if few else only(texts, wanted, "uid").join(wanted, "uid")
+    return joined.select("block", "uid", "text").mapInArrow(_grams(n), "block long, uid long, grams binary")
 
 
 def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT) -> DataFrame:
