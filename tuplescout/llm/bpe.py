@@ -4,7 +4,8 @@ The words that a partition has not met yet form one linked sequence of symbols.
 its positions there. Active ranks (pairs that occur and have a merge) are applied in ascending order from a heap; a
 merge takes the pair's list, joins what is still in place from left to right, and updates the lists of the pairs to
 the left and right of each join. Merges never cross words, so this equals the greedy rule word by word. Known words
-keep their ids in a bounded table.
+keep their ids in a table of bounded bytes. Texts are taken in pieces, long ones too, so a worker's memory depends
+neither on the texts' lengths nor on how many words they have (a single word is always merged whole).
 
 Null texts count as empty; any text, special strings included, decodes to itself; an empty table gives an empty result.
 The vocabulary file is a parameter: its content is read where the job starts and goes along with the function.
@@ -12,24 +13,31 @@ The vocabulary file is a parameter: its content is read where the job starts and
 
 from __future__ import annotations
 
+import codecs
 import gc
 import hashlib
 import heapq
 import json
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
+from tuplescout.llm.arrays import trimmed
 from tuplescout.llm.common import whole_text
 
 #: Fixed value: how the vocabulary's format splits texts into words.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: A word table holds at most this many words; then it starts anew.
-KNOWN_WORDS = 250_000
+#: A word table starts anew once it holds about so many bytes.
+KNOWN_BYTES = 24 << 20
+#: New words are merged together up to so many bytes; a byte takes about 150 in the index.
+LEARN_BYTES = 1 << 17
+#: Words are looked up in pieces of a text, or groups of texts, of about so many characters.
+GROUP_CHARS = 1 << 19
 
 
 def printable_bytes() -> dict[int, str]:
@@ -136,50 +144,108 @@ class Vocabulary:
 
 
 class Encoder:
-    """Encodes lists of texts; keeps a bounded table of words."""
+    """Encodes texts; keeps a table of words of bounded bytes."""
 
     def __init__(self, vocabulary: Vocabulary):
-        self.v, self.words = vocabulary, regex.compile(SPLIT).findall
+        split = regex.compile(SPLIT)
+        self.v, self.words, self.each = vocabulary, split.findall, split.finditer
         self.known: dict[str, tuple[str, int, bytes]] = {}
+        self.held = 0
         self.parts = regex.compile("(" + "|".join(map(regex.escape, sorted(vocabulary.special, key=len, reverse=True))) + ")") if vocabulary.special else None
 
-    def split(self, text: str) -> list[str]:
-        if self.parts and any(s in text for s in self.v.special):
-            return [w for k, part in enumerate(self.parts.split(text)) for w in ([part] if k % 2 else self.words(part))]
-        return self.words(text)
-
-    def learn(self, words: list[str]) -> None:
-        written, spelled = self.v.written.__getitem__, self.v.spelled.__getitem__
-        special = {w: [self.v.special[w]] for w in words if w in self.v.special}
-        plain = [w for w in words if w not in special]
-        for w, ids in [*special.items(), *zip(plain, self.v.encode_words([w.encode() for w in plain]))]:
-            self.known[w] = (",".join(map(written, ids)), len(ids), b"".join(map(spelled, ids)))
+    def pieces(self, text: str) -> Iterator[list[str]]:
+        """The words of a text in order; of a long one at most GROUP_CHARS // 4 at once."""
+        special = self.parts and any(s in text for s in self.v.special)
+        for k, part in enumerate(self.parts.split(text) if special else [text]):
+            if k % 2:
+                yield [part]
+            elif len(part) <= GROUP_CHARS:
+                yield self.words(part)
+            else:
+                words = (m.group() for m in self.each(part))
+                while piece := list(islice(words, GROUP_CHARS // 4)):
+                    yield piece
+
+    def learn(self, words: Iterable[str]) -> None:
+        """Adds words to the table, so many at once that the index of their pairs stays small."""
+        if self.held > KNOWN_BYTES:
+            self.known, self.held = {}, 0
+        some, held = [], 0
+        for w in words:
+            if w in self.v.special:
+                self._know(w, [self.v.special[w]])
+                continue
+            some.append(w)
+            held += len(w)
+            if held > LEARN_BYTES:
+                self._merge(some)
+                some, held = [], 0
+        self._merge(some)
+
+    def _merge(self, words: list[str]) -> None:
+        for w, ids in zip(words, self.v.encode_words([w.encode() for w in words])):
+            self._know(w, ids)
+
+    def _know(self, word: str, ids: list[int]) -> None:
+        self.known[word] = found = (",".join(map(self.v.written.__getitem__, ids)), len(ids), b"".join(map(self.v.spelled.__getitem__, ids)))
+        self.held += 320 + len(word) + len(found[0]) + len(found[2])  # 320: the objects and their place in the table
 
     def encode(self, text: str) -> list[int]:
-        words = self.split(text)
-        self.learn([w for w in dict.fromkeys(words) if w not in self.known])
-        return [int(i) for w in words for i in self.known[w][0].split(",") if i]
+        out = []
+        for words in self.pieces(text):
+            self.learn(self.fresh(words))
+            out += [int(i) for w in words for i in self.known[w][0].split(",") if i]
+        return out
+
+    def fresh(self, words: Iterable[str]) -> list[str]:
+        """Each word that the table doesn't hold, once; all of them where the table is about to start anew."""
+        return sorted(set(words) if self.held > KNOWN_BYTES else set(words).difference(self.known))
 
-    def digests(self, texts: list[str]) -> Iterator[tuple[int, str, str]]:
+    def digests(self, texts: Iterable[str]) -> Iterator[tuple[int, str, str]]:
         """For each text the number of ids and the digests of the ids and of what they decode to."""
-        if len(self.known) > KNOWN_WORDS:
-            self.known = {}
-        split = list(map(self.split, texts))
-        fresh: set[str] = set()
-        for words in split:
-            fresh.update(words)
-        self.learn([w for w in sorted(fresh.difference(self.known))])
+        group, held = [], 0  # pieces whose words are learned together, each with the digest of its text
+        for text in texts:
+            digest = Digest()
+            for words in self.pieces(text):
+                group.append((digest, words))
+                held += sum(map(len, words))
+                if held > GROUP_CHARS:
+                    yield from self._taken(group)
+                    group, held = [], 0
+            group.append((digest, None))
+        yield from self._taken(group)
+
+    def _taken(self, group: list[tuple[Digest, list[str] | None]]) -> Iterator[tuple[int, str, str]]:
+        self.learn(self.fresh(w for _, words in group for w in words or ()))
         known = self.known
-        for words in split:
-            found = [known[w] for w in words]
-            decoded = b"".join([f[2] for f in found]).decode("utf-8", "replace")
-            yield (sum([f[1] for f in found]), hashlib.sha256(",".join([f[0] for f in found]).encode()).hexdigest(),
-                   hashlib.sha256(decoded.encode()).hexdigest())
+        for digest, words in group:
+            if words is None:
+                yield digest.end()
+            else:
+                digest.add([known[w] for w in words])
+
+
+class Digest:
+    """Number of ids of a text and the digests of the ids and of what they decode to, piece by piece."""
+
+    def __init__(self):
+        self.n, self.ids, self.decoded = 0, hashlib.sha256(), hashlib.sha256()
+        self.decode = codecs.getincrementaldecoder("utf-8")("replace").decode
+
+    def add(self, found: list[tuple[str, int, bytes]]) -> None:
+        if found:
+            self.ids.update((("," if self.n else "") + ",".join([f[0] for f in found])).encode())
+            self.decoded.update(self.decode(b"".join([f[2] for f in found])).encode())
+            self.n += sum([f[1] for f in found])
+
+    def end(self) -> tuple[int, str, str]:
+        self.decoded.update(self.decode(b"", True).encode())
+        return self.n, self.ids.hexdigest(), self.decoded.hexdigest()
 
 
 _encoders: dict[str, Encoder] = {}
-#: Texts are taken in groups of about so many characters.
-GROUP_CHARS = 4 << 20
+#: Rows that leave a worker at once.
+ROWS = 4096
 
 
 def encode_digests(docs: DataFrame, vocabulary_path: str) -> DataFrame:
@@ -187,31 +253,23 @@ def encode_digests(docs: DataFrame, vocabulary_path: str) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(vocabulary_path))  # a file of fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        # one for all tasks of a Python worker: its table of words doesn't depend on the documents
+        # one for all tasks of a Python worker
         if vocabulary_path not in _encoders:
             _encoders[vocabulary_path] = Encoder(shared.value)
         encoder = _encoders[vocabulary_path]
 
-        def out(ids: list, texts: list[str]) -> pa.RecordBatch:
-            n, a, b = zip(*encoder.digests(texts))
-            return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(a), pa.array(b)],
-                                              names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
         gc.disable()  # words and ids make many small objects and no cycles
         try:
-            ids, texts, held = [], [], 0
             for batch in batches:
-                for i, t in zip(batch.column("doc_id"), batch.column("text")):
-                    ids.append(i.as_py())
-                    texts.append(t.as_py())
-                    held += len(texts[-1])
-                    if held > GROUP_CHARS:
-                        yield out(ids, texts)
-                        ids, texts, held = [], [], 0
-            if ids:
-                yield out(ids, texts)
+                # one row at a time becomes a string of Python's
+                found = encoder.digests(t.as_py() for t in batch.column("text"))
+                for a in range(0, batch.num_rows, ROWS):
+                    n, ids, decoded = zip(*islice(found, min(ROWS, batch.num_rows - a)))
+                    yield pa.RecordBatch.from_arrays([batch.column("doc_id")[a : a + len(n)].cast(pa.int64()), pa.array(n, pa.int64()), pa.array(ids), pa.array(decoded)],
+                                                     names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
         finally:
             gc.enable()
+            encoder.known, encoder.held = {}, 0  # a worker that waits needn't hold them
 
     return docs.select("doc_id", whole_text().alias("text")).mapInArrow(
-        run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+        trimmed(run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

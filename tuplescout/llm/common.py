@@ -9,10 +9,21 @@ from pyspark.sql import functions as F
 
 from tuplescout.session import BROADCAST_BYTES, shared_folder, shared_path, stored
 
-__all__ = ["WORD", "cut", "freed", "only", "rows_of", "shared_path", "steady", "table", "unused", "whole_text"]
+__all__ = ["WORD", "cut", "freed", "only", "rows_of", "shared_path", "small_batches", "steady", "table", "unused", "whole_text"]
 
 #: Words are runs of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
+#: Rows go to Python's workers in batches of about so many bytes.
+BATCH_BYTES = 4 << 20
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Bounds the bytes of the batches that plans run from now on give to Python, where the session sets no bound itself.
+
+    Spark's own bound is 10,000 rows or 64 MB: both ends of each task hold that, as often as it is copied."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(name, None) is None:
+        spark.conf.set(name, BATCH_BYTES)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

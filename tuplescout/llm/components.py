@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tuplescout.llm.arrays import trimmed
 from tuplescout.llm.common import cut
 
 #: Edges that one task thins to a spanning forest.
@@ -77,7 +78,7 @@ def connected(edges: DataFrame) -> DataFrame:
     A hub's edges stay spread: its minimum is a partial aggregate and is joined back to them, never gathered."""
     pairs = cut(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
     tasks = -(-max(1, pairs.count()) // LOCAL_EDGES)
-    pairs = cut(pairs.coalesce(tasks).mapInArrow(_thinned, "a long, b long"))
+    pairs = cut(pairs.coalesce(tasks).mapInArrow(trimmed(_thinned), "a long, b long"))
     seen = None
     while tasks > 1:  # one task's forest is the answer already
         # large-star: a node's larger neighbours go to the smallest of its neighbours and itself

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tuplescout.llm.arrays import LOWER, NOT_SPACE, U, groups_of, mixed, utf8, word_hashes, words
+from tuplescout.llm.arrays import LOWER, NOT_SPACE, U, groups_of, mixed, trimmed, utf8, word_hashes, words
 from tuplescout.llm.common import cut, freed, only, rows_of
 from tuplescout.llm.components import Forest, connected, forest_of, roots_of_pairs
 
@@ -386,7 +386,7 @@ def _oversized(sets: DataFrame, percent: int) -> DataFrame:
     while True:
         dealt = active.join(_parts_by(active, "block"), "block").withColumn("sub", F.pmod(F.xxhash64("uid", F.col("m")), F.col("parts")))
         local = cut(dealt.select("block", "sub", "uid", "grams").repartition("block", "sub").sortWithinPartitions("block", "sub", "uid").mapInArrow(
-            _per_block(_solve(percent), ["block", "sub"], ["block", "uid", "root", "pivot"]), solved))
+            trimmed(_per_block(_solve(percent), ["block", "sub"], ["block", "uid", "root", "pivot"])), solved))
         # a row's link to its root stands for its component, so it suffices for the pivots of each part to meet
         links = local.select("uid", "root") if links is None else links.unionByName(local.select("uid", "root"))
         heads = local.where("pivot = 1").select("block", "uid")
@@ -398,7 +398,7 @@ def _oversized(sets: DataFrame, percent: int) -> DataFrame:
         count = now
     if most <= 1:
         last = active.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
-            _per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"]), solved)
+            trimmed(_per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"])), solved)
         links = links.unionByName(last.select("uid", "root"))
     links = cut(links.select(F.col("uid").alias("a"), F.col("root").alias("b")))
     label = connected(links)
@@ -420,7 +420,7 @@ def _oversized(sets: DataFrame, percent: int) -> DataFrame:
         rows = odd.where("out").select("block", "uid", "grams", "label", F.lit(0).alias("side"), F.pmod(own, "outs").cast("int").alias("i"), F.explode(F.expr("sequence(0, alls - 1)")).alias("j")).where(mine)
         columns = odd.select("block", "uid", "grams", "label", F.lit(1).alias("side"), F.explode(F.expr("sequence(0, outs - 1)")).alias("i"), F.pmod(own, "alls").cast("int").alias("j")).where(mine)
         tiles = rows.unionByName(columns.select(*rows.columns)).repartition("block", "i", "j").sortWithinPartitions("block", "i", "j")
-        links = links.unionByName(cut(tiles.mapInArrow(_per_block(_solve_tile(percent), ["block", "i", "j"], ["a", "b"]), "a long, b long")))
+        links = links.unionByName(cut(tiles.mapInArrow(trimmed(_per_block(_solve_tile(percent), ["block", "i", "j"], ["a", "b"])), "a long, b long")))
         del rows, columns, tiles
         freed(sets.sparkSession)
     return links
@@ -430,14 +430,14 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     """doc_id, n_shingles, component_id and kept-row marker `first` (one row of each component) for each row."""
     rows = rows_of(docs)
     texts = rows.select("uid", "text")
-    classes = texts.mapInArrow(_classes(n), "uid long, n long, name_a long, name_b long")
+    classes = texts.mapInArrow(trimmed(_classes(n)), "uid long, n long, name_a long, name_b long")
     members = cut(rows.select("uid", "doc_id").join(classes, "uid"))
     # aggregates are written before they are joined back, so that a crowded key's rows can be split over tasks
     first = cut(members.where("n > 0").groupBy("name_a", "name_b").agg(F.min("uid").alias("rep")))
     grams = members.agg(F.sum("n")).first()[0] or 0
     tasks = max(1, grams * 16 // 3 // MEETING_BYTES)  # about a third as many keys as n-grams, 16 bytes each
     # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
-    packed = texts.mapInArrow(_packed_keys(n, percent, max(BUCKET_BITS, tasks.bit_length() + 3)), "bucket int, keys binary, uids binary")
+    packed = texts.mapInArrow(trimmed(_packed_keys(n, percent, max(BUCKET_BITS, tasks.bit_length() + 3))), "bucket int, keys binary, uids binary")
     edges = _met(packed, tasks)
     # from rows to class representatives
     to_rep = members.where("n > 0").join(first, ["name_a", "name_b"]).select("uid", "rep")
@@ -474,7 +474,7 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
 def _solved(sets: DataFrame, percent: int) -> DataFrame:
     """(uid, root) for blocks that fit into one task."""
     return sets.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
-        _per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"]), "block long, uid long, root long, pivot long").select("uid", "root")
+        trimmed(_per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"])), "block long, uid long, root long, pivot long").select("uid", "root")
 
 
 #: Of the table of slots: at least, and at most (16 MB, a byte a slot); between, a slot has 16 n-grams on average.
@@ -528,7 +528,7 @@ def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
     by how full an n-gram's slot is (the table grows with the sets), so what thousands of sets have in common comes last."""
     grams = int(sets.agg(F.sum(F.length("grams") / 8)).first()[0] or 0)
     slot_bits = _slot_bits(grams)
-    pieces = sets.mapInArrow(_slot_counts(slot_bits), "piece int, slots binary, counts binary").repartition(16, "piece").mapInArrow(_levels(slot_bits), "piece int, levels binary").collect()
+    pieces = sets.mapInArrow(trimmed(_slot_counts(slot_bits)), "piece int, slots binary, counts binary").repartition(16, "piece").mapInArrow(trimmed(_levels(slot_bits)), "piece int, levels binary").collect()
     level = sets.sparkSession.sparkContext.broadcast(np.concatenate([np.frombuffer(r["levels"], np.uint8) for r in sorted(pieces, key=lambda r: r["piece"])]))
     tasks = max(1, grams * 16 // 5 // MEETING_BYTES)
     bits = max(BUCKET_BITS, tasks.bit_length() + 3)
@@ -544,19 +544,19 @@ def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
                 owner.append(np.full(head.size, i))
             yield from _packed(keys, owner, batch.column("uid").to_pylist(), bits)
 
-    packed = sets.mapInArrow(run, "bucket int, keys binary, uids binary")
+    packed = sets.mapInArrow(trimmed(run), "bucket int, keys binary, uids binary")
     return _met(packed, tasks)
 
 
 def _met(packed: DataFrame, tasks: int) -> DataFrame:
     spread = F.when(F.col("bucket") < 0, F.xxhash64("uids")).otherwise(F.col("bucket").cast("long"))
-    return packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(_meet, "a long, b long").distinct()
+    return packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(trimmed(_meet), "a long, b long").distinct()
 
 
 def _with_sets(texts: DataFrame, wanted: DataFrame, n: int, few: bool) -> DataFrame:
     """block, uid and n-grams of the wanted rows; of texts only those are shuffled, or none if wanted has few rows."""
     joined = texts.join(F.broadcast(wanted), "uid") if few else only(texts, wanted, "uid").join(wanted, "uid")
-    return joined.select("block", "uid", "text").mapInArrow(_grams(n), "block long, uid long, grams binary")
+    return joined.select("block", "uid", "text").mapInArrow(trimmed(_grams(n)), "block long, uid long, grams binary")
 
 
 def jaccard_join(docs: DataFrame, n: int = N, percent: int = PERCENT) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.llm import samples
-from tuplescout.llm.arrays import groups_of, utf8
+from tuplescout.llm.arrays import groups_of, trimmed, utf8
 from tuplescout.llm.common import unused, whole_text
 
 CHUNK, OVERLAP, STEP = 512, 64, 4
@@ -186,7 +186,7 @@ def score_column(docs: DataFrame, model: Network | float, keep: tuple[str, ...]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(scores, pa.float64())], names=[*keep, name])
 
     schema = ", ".join(f"`{k.name}` {k.dataType.simpleString()}" for k in kinds) + f", `{name}` double"
-    return base.mapInArrow(run, schema)
+    return base.mapInArrow(trimmed(run), schema)
 
 
 def quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
