@@ -27,10 +27,11 @@ def mixed(x: np.ndarray) -> np.ndarray:
     """A bijective mix of 64 bits."""
     with np.errstate(over="ignore"):
         x = x ^ (x >> U(30))
-        x = x * U(0xBF58476D1CE4E5B9)
-        x = x ^ (x >> U(27))
-        x = x * U(0x94D049BB133111EB)
-        return x ^ (x >> U(31))
+        x *= U(0xBF58476D1CE4E5B9)
+        x ^= x >> U(27)
+        x *= U(0x94D049BB133111EB)
+        x ^= x >> U(31)
+        return x
 
 
 BASE = U(0x9E3779B97F4A7C15 | 5)

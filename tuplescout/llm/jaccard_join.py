@@ -24,7 +24,9 @@ null); an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import struct
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
@@ -43,6 +45,8 @@ MOST_GRAMS = 1 << 22
 BUCKET_BITS = 10  # at least; more where more tasks meet
 #: Packed keys of about so many bytes meet in one task; a larger task issues fewer edges more than once.
 MEETING_BYTES = 32 << 20
+#: Bytes of text that one n-gram stands for, about; only the number of tasks depends on it.
+GRAM_BYTES = 6
 BROADCAST_BYTES = 8 << 20
 #: Sets that are multiplied in tiles are written in rounds of at most so many times their bytes, or so many bytes.
 TILE_COPIES, TILE_BYTES = 2, 1 << 28
@@ -61,7 +65,7 @@ def ngram_sets(data: np.ndarray, offsets: np.ndarray, n: int = N) -> list[np.nda
         whole = _chained(whole, h[k : k + whole.size])
     for a, b in zip(at[:-1].tolist(), at[1:].tolist()):
         if b - a >= n:
-            out.append(np.unique(whole[a : b - n + 1]))
+            out.append(_distinct(whole[a : b - n + 1]))
         elif b > a:
             x = np.array([b - a], U)
             for w in h[a:b]:
@@ -72,6 +76,15 @@ def ngram_sets(data: np.ndarray, offsets: np.ndarray, n: int = N) -> list[np.nda
     return out
 
 
+def _distinct(x: np.ndarray) -> np.ndarray:
+    """Sorted and once each; for arrays of this size faster than np.unique, which hashes first."""
+    x = np.sort(x)
+    new = np.empty(x.size, bool)
+    new[:1] = True
+    np.not_equal(x[1:], x[:-1], out=new[1:])
+    return x[new]
+
+
 def _chained(x: np.ndarray, h: np.ndarray) -> np.ndarray:
     with np.errstate(over="ignore"):
         return mixed(x * U(0x9FB21C651E98DF25) + h)
@@ -79,9 +92,7 @@ def _chained(x: np.ndarray, h: np.ndarray) -> np.ndarray:
 
 def name_of(s: np.ndarray) -> tuple[int, int]:
     """128 bits that name a set."""
-    with np.errstate(over="ignore"):
-        x = np.array([s.sum(dtype=U), mixed(s ^ U(0xA5A5A5A5)).sum(dtype=U) + U(s.size)], U)
-    return tuple(mixed(x).view(np.int64).tolist())
+    return struct.unpack("<qq", blake2b(s, digest_size=16).digest())
 
 
 # --- keys --------------------------------------------------------------------------------------------------------
@@ -117,11 +128,10 @@ def keys_of(s: np.ndarray, percent: int = PERCENT) -> np.ndarray:
         with np.errstate(over="ignore"):
             salted = mixed(s + U(k + 1) * U(0xD1342543DE82EF95))
             part = ((salted >> U(32)) * U(parts) >> U(32)).astype(np.int64)
-            order = np.argsort(part, kind="stable")
             count = np.bincount(part, minlength=parts)
-            first = np.cumsum(count) - count
-            sums = np.concatenate([[U(0)], np.cumsum(salted[order], dtype=U)])
-            key = mixed(sums[first + count] - sums[first] + U(k) * U(1 << 40) + np.arange(parts).astype(U))
+            sums = np.arange(U(k) * U(1 << 40), U(k) * U(1 << 40) + U(parts), dtype=U)
+            np.add.at(sums, part, salted)
+            key = mixed(sums)
         light = count < (2 if most else 1)
         partner = min(top, n * 100 // percent)
         if light.sum() <= parts - 1 - differing(n, partner, percent):
@@ -139,27 +149,21 @@ def _buffers(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, np.ndarr
             yield uids[a:b], data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a]
 
 
-def _classes(n: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for uids, data, offsets in _buffers(batches):
-            sets = [x for a, b in groups_of(offsets, 1 << 20) for x in ngram_sets(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], n)]
-            names = [name_of(s) for s in sets]
-            yield pa.RecordBatch.from_arrays([pa.array(uids, pa.int64()), pa.array([s.size for s in sets], pa.int64()),
-                                              pa.array([x[0] for x in names], pa.int64()), pa.array([x[1] for x in names], pa.int64())],
-                                             names=["uid", "n", "name_a", "name_b"])
-    return run
-
-
 def _packed_keys(n: int, percent: int, bits: int):
-    """Per buffer and bucket: keys (once each) with the smallest uid that has them; and edges between equal keys."""
+    """Per buffer and bucket: keys (once each) with the smallest uid that has them; and edges between equal keys. Rows of
+    bucket -2 hold sizes and names of the sets, so that texts are cut into n-grams once for both."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for uids, data, offsets in _buffers(batches):
-            keys, owner, seen = [], [], {}
+            keys, owner, seen, classes = [], [], {}, []
             sets = (x for a, b in groups_of(offsets, 1 << 20) for x in ngram_sets(data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], n))
             for i, s in enumerate(sets):
-                if s.size and seen.setdefault(name_of(s), i) == i:  # equal sets are one class anyway
+                name = name_of(s)
+                classes.append((s.size, *name))
+                if s.size and seen.setdefault(name, i) == i:  # equal sets are one class anyway
                     keys.append(keys_of(s, percent))
                     owner.append(np.full(keys[-1].size, i))
+            yield pa.RecordBatch.from_arrays([pa.array([-2], pa.int32()), pa.array([np.array(classes, np.int64).tobytes()], pa.binary()), pa.array([np.array(uids, np.int64).tobytes()], pa.binary())],
+                                             names=["bucket", "keys", "uids"])
             yield from _packed(keys, owner, uids, bits)
     return run
 
@@ -188,10 +192,20 @@ def _packed(keys: list[np.ndarray], owner: list[np.ndarray], uids: list[int], bi
     ], names=["bucket", "keys", "uids"])
 
 
+#: What `_meet` gives: edges (a, b), or of a row a its set's size and name.
+MET = "a long, b long, n long, name_a long, name_b long"
+
+
 def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows come sorted by bucket: equal keys of a bucket become edges; edges are thinned to a forest now and then."""
+    """Rows come sorted by bucket: equal keys of a bucket become edges; edges are thinned to a forest now and then. Sizes
+    and names of sets pass through."""
     pairs_a, pairs_b, held = [], [], 0
     keys, uids, last = [], [], None
+    names = ["a", "b", "n", "name_a", "name_b"]
+
+    def edges() -> Iterator[pa.RecordBatch]:
+        for b in forest_of(np.concatenate(pairs_a), np.concatenate(pairs_b)):
+            yield pa.RecordBatch.from_arrays([*b.columns, *[pa.nulls(b.num_rows, pa.int64())] * 3], names=names)
 
     def close() -> None:
         nonlocal held
@@ -211,6 +225,10 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for batch in batches:
         for bucket, k, u in zip(*(batch.column(c).to_pylist() for c in ("bucket", "keys", "uids"))):
+            if bucket == -2:
+                of, ids = np.frombuffer(k, np.int64).reshape(-1, 3), np.frombuffer(u, np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.nulls(ids.size, pa.int64()), *map(pa.array, of.T.copy())], names=names)
+                continue
             if bucket < 0:
                 pairs_a.append(np.frombuffer(k, np.int64))
                 pairs_b.append(np.frombuffer(u, np.int64))
@@ -222,11 +240,11 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             keys.append(k)
             uids.append(u)
             if held > 1 << 21:
-                yield from forest_of(np.concatenate(pairs_a), np.concatenate(pairs_b))
+                yield from edges()
                 pairs_a, pairs_b, held = [], [], 0
     close()
     if pairs_a:
-        yield from forest_of(np.concatenate(pairs_a), np.concatenate(pairs_b))
+        yield from edges()
 
 
 # --- products ----------------------------------------------------------------------------------------------------
@@ -397,7 +415,7 @@ def _oversized(sets: DataFrame, percent: int) -> DataFrame:
             break
         count = now
     if most <= 1:
-        last = active.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
+        last = active.repartition(F.xxhash64("block")).sortWithinPartitions("block", "uid").mapInArrow(
             trimmed(_per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"])), solved)
         links = links.unionByName(last.select("uid", "root"))
     links = cut(links.select(F.col("uid").alias("a"), F.col("root").alias("b")))
@@ -430,23 +448,25 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
     """doc_id, n_shingles, component_id and kept-row marker `first` (one row of each component) for each row."""
     rows = rows_of(docs)
     texts = rows.select("uid", "text")
-    classes = texts.mapInArrow(trimmed(_classes(n)), "uid long, n long, name_a long, name_b long")
+    held = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    tasks = max(1, held // GRAM_BYTES * 16 // 3 // MEETING_BYTES)  # about a third as many keys as n-grams, 16 bytes each
+    # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
+    packed = texts.mapInArrow(trimmed(_packed_keys(n, percent, max(BUCKET_BITS, tasks.bit_length() + 3))), "bucket int, keys binary, uids binary")
+    met = cut(_met(packed, tasks))
+    del packed
+    freed(docs.sparkSession)  # the keys' files are as large as the input
+    edges, classes = met.where("n is null").select("a", "b").distinct(), met.where("n is not null").select(F.col("a").alias("uid"), "n", "name_a", "name_b")
     members = cut(rows.select("uid", "doc_id").join(classes, "uid"))
     # aggregates are written before they are joined back, so that a crowded key's rows can be split over tasks
     first = cut(members.where("n > 0").groupBy("name_a", "name_b").agg(F.min("uid").alias("rep")))
-    grams = members.agg(F.sum("n")).first()[0] or 0
-    tasks = max(1, grams * 16 // 3 // MEETING_BYTES)  # about a third as many keys as n-grams, 16 bytes each
-    # keys are issued for every row's set; a key row names the row, so links between rows of a class are harmless
-    packed = texts.mapInArrow(trimmed(_packed_keys(n, percent, max(BUCKET_BITS, tasks.bit_length() + 3))), "bucket int, keys binary, uids binary")
-    edges = _met(packed, tasks)
     # from rows to class representatives
     to_rep = members.where("n > 0").join(first, ["name_a", "name_b"]).select("uid", "rep")
     to_rep = cut(to_rep)
     edges = edges.join(to_rep.select(F.col("uid").alias("a"), F.col("rep").alias("ra")), "a").join(
         to_rep.select(F.col("uid").alias("b"), F.col("rep").alias("rb")), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
     blocks = cut(connected(edges).select(F.col("node").alias("uid"), F.col("root").alias("block")))
-    del packed, edges
-    freed(docs.sparkSession)  # the keys' files are as large as the input
+    del met, edges, classes
+    freed(docs.sparkSession)
     held = blocks.join(members.select("uid", F.col("n").alias("grams")), "uid").groupBy("block").agg(_parts(F.count(F.lit(1)), F.sum("grams")).alias("parts"))
     wanted = cut(blocks.join(cut(held), "block"))
     n_wanted, n_large = wanted.agg(F.count(F.lit(1)), F.count_if(F.col("parts") > 1)).first()
@@ -472,8 +492,11 @@ def jaccard_components(docs: DataFrame, n: int = N, percent: int = PERCENT) -> D
 
 
 def _solved(sets: DataFrame, percent: int) -> DataFrame:
-    """(uid, root) for blocks that fit into one task."""
-    return sets.repartition("block").sortWithinPartitions("block", "uid").mapInArrow(
+    """(uid, root) for blocks that fit into one task.
+
+    By a hash of the block: after a join by block Spark would drop a shuffle by the block itself as done already, and at
+    run time make the join one without a shuffle, so that a block's sets are solved apart and lose their links."""
+    return sets.repartition(F.xxhash64("block")).sortWithinPartitions("block", "uid").mapInArrow(
         trimmed(_per_block(_solve(percent), ["block"], ["block", "uid", "root", "pivot"])), "block long, uid long, root long, pivot long").select("uid", "root")
 
 
@@ -545,12 +568,12 @@ def _by_rare_grams(sets: DataFrame, percent: int) -> DataFrame:
             yield from _packed(keys, owner, batch.column("uid").to_pylist(), bits)
 
     packed = sets.mapInArrow(trimmed(run), "bucket int, keys binary, uids binary")
-    return _met(packed, tasks)
+    return _met(packed, tasks).select("a", "b").distinct()
 
 
 def _met(packed: DataFrame, tasks: int) -> DataFrame:
     spread = F.when(F.col("bucket") < 0, F.xxhash64("uids")).otherwise(F.col("bucket").cast("long"))
-    return packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(trimmed(_meet), "a long, b long").distinct()
+    return packed.repartition(tasks, spread).sortWithinPartitions("bucket").mapInArrow(trimmed(_meet), MET)
 
 
 def _with_sets(texts: DataFrame, wanted: DataFrame, n: int, few: bool) -> DataFrame:
