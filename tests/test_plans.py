@@ -295,3 +295,28 @@ def test_answers_alone_equal_those_of_stored_rows(spark, monkeypatch):
     monkeypatch.setattr(evaluate, "MOST_ROWS", 0)
     alone = best_first(g, intent, 5)
     assert alone.rows == stored and stored
+
+
+@pytest.mark.parametrize("listed", [64, 1])
+def test_wide_patterns_answers_are_not_shuffled(spark, monkeypatch, listed):
+    """All customers and suppliers of a nation are answers; those with orders are found from the orders' side."""
+    from tuplescout.operators.baselines import PatternSpec
+    from tuplescout.plans import explore
+
+    rng = random.Random(7)
+    rows = {(f"c{i}", "cn", f"n{i % 3}") for i in range(30)} | {(f"s{i}", "sn", f"n{i % 4}") for i in range(24)}
+    rows |= {(f"o{i}", "by", f"c{rng.randrange(12)}") for i in range(80)} | {(f"o{rng.randrange(80)}", "of", f"s{rng.randrange(24)}") for _ in range(160)} | {(f"c{i}", "buys", "k") for i in range(0, 30, 2)}
+    by = {o: c for o, p, c in sorted(rows) if p == "by"}
+    rows = {r for r in rows if r[1] != "by"} | {(o, "by", c) for o, c in by.items()}
+    g = DataGraph.from_triples(spark.createDataFrame(sorted(rows), "subj string, prop string, obj string"))
+    g.kinds = {"cn": ("customer", "nation"), "sn": ("supplier", "nation"), "by": ("order", "customer"), "of": ("order", "supplier"), "buys": ("customer", "key")}
+    g.keyed = frozenset({"cn", "sn", "by"})
+    monkeypatch.setattr(Evaluator, "answer_kinds", lambda self: {})
+    intent = PatternSpec("c", "s").edge("c", "cn", "n").edge("s", "sn", "n").edge("o", "by", "c").edge("o", "of", "s").edge("c", "buys", "k").intent(g)
+    want = sorted(map(tuple, explore.exhaustive_answers(g, intent).collect()))
+    monkeypatch.setattr(explore, "WIDE_ROWS", 0)
+    monkeypatch.setattr(explore, "LISTED", listed)
+    found = explore.exhaustive_answers(g, intent, digits=6)
+    assert sorted(map(tuple, found.collect())) == want and len({r[:2] for r in want}) == len(want) > 100
+    cuts = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "have" in cuts and "Round" not in cuts

@@ -115,7 +115,7 @@ class Evaluator:
     def _differ(self, df: DataFrame, new: list[int]) -> DataFrame:
         if not self.injective:
             return df
-        have = [int(c[1:]) for c in df.columns]
+        have = [int(c[1:]) for c in df.columns if c.startswith("v")]
         clashes = [F.col(column(a)) != F.col(column(b)) for a in new for b in have if a != b and self.kind(a) == self.kind(b) and not (b in new and b < a)]
         return df.where(reduce(lambda a, b: a & b, clashes)) if clashes else df
 
@@ -255,6 +255,26 @@ class Evaluator:
         Loose edges become existence tests; of the rest, the two relations whose join is smallest by the counts of labels
         and of their ends are joined next, and what no later step needs is dropped at once, so that a hub's crowd is not
         multiplied with another's. marks: edges outside the pattern by anchor; boolean m<i> says whether the row has one."""
+        left = self._relations(mask, marks)
+        while len(left) > 1:
+            left = self._nearer(left)
+        return self._dropped(left[0], set()).df
+
+    def halves(self, mask: int, marks: dict[int, int] | None = None) -> tuple[_Part, _Part] | None:
+        """The last two relations of `bindings`, the larger one first, if each row of their join is an answer of its own and
+        the smaller one adds one answer variable; else none."""
+        left = self._relations(mask, marks)
+        while len(left) > 2:
+            left = self._nearer(left)
+        if len(left) < 2:
+            return None
+        large, small = sorted(left, key=lambda p: -p.rows)
+        known = self._determined({v for p in left for v in p.ends if v < self.intent.arity}, large.edges + small.edges)
+        added = [v for v in small.ends if v < self.intent.arity and v not in large.ends]
+        return (large, small) if known >= {*large.ends, *small.ends} and len(added) == 1 and any(v < self.intent.arity for v in large.ends) else None
+
+    def _relations(self, mask: int, marks: dict[int, int] | None) -> list[_Part]:
+        """The pattern's edges as relations, loose ones as tests of others."""
         rest, parts = [i for i in range(len(self.intent.edges)) if mask >> i & 1], {}
         ends = self.graph.ends([self.intent.edges[i].prop for i in [*rest, *(marks or {})]])
         for i in rest:
@@ -269,12 +289,21 @@ class Evaluator:
             prop, at = self.intent.edges[i].prop, min((p for p in parts.values() if anchor in p.ends), key=lambda p: p.rows)
             has = _Part(self._edge(i), {}, 0, [i], self.graph.counts().get(prop, 0) * 16 <= BROADCAST_BYTES)
             at.df = at.df.join(_hinted(has, column(anchor)).withColumn(f"m{i}", F.lit(True)), column(anchor), "left").withColumn(f"m{i}", F.coalesce(f"m{i}", F.lit(False)))
-        left = list(parts.values())
-        while len(left) > 1:
-            a, b = min(((a, b) for n, a in enumerate(left) for b in left[n + 1 :] if set(a.ends) & set(b.ends)), key=lambda ab: ab[0].joined(ab[1]))
-            left = [p for p in left if p is not a and p is not b]
-            left.append(self._merged(a, b, {v for p in left for v in p.ends}))
-        return self._dropped(left[0], set()).df
+        return list(parts.values())
+
+    def _nearer(self, left: list[_Part]) -> list[_Part]:
+        """The relations with those two joined whose join is smallest."""
+        a, b = min(((a, b) for n, a in enumerate(left) for b in left[n + 1 :] if set(a.ends) & set(b.ends)), key=lambda ab: ab[0].joined(ab[1]))
+        left = [p for p in left if p is not a and p is not b]
+        return [*left, self._merged(a, b, {v for p in left for v in p.ends})]
+
+    def _determined(self, known: set[int], edges: list[int]) -> set[int]:
+        """The variables whose values follow from those of the known ones, by keyed labels."""
+        known, fixed = set(known), -1
+        while len(known) > fixed:
+            fixed = len(known)
+            known |= {e.obj for i in edges if (e := self.intent.edges[i]).prop in self.graph.keyed and e.subj in known}
+        return known
 
     def _merged(self, a: _Part, b: _Part, later: set[int]) -> _Part:
         small, large = (a, b) if a.rows <= b.rows else (b, a)
@@ -289,10 +318,7 @@ class Evaluator:
         few = [v for v in kept if v >= self.intent.arity and v not in later and v not in self.pin]
         if len(kept) == len(part.ends) and not few:
             return part
-        known, fixed = set(kept), -1
-        while len(known) > fixed:
-            fixed = len(known)
-            known |= {e.obj for i in part.edges if (e := self.intent.edges[i]).prop in self.graph.keyed and e.subj in known}
+        known = self._determined(set(kept), part.edges)
         df = part.df.select(*map(column, kept), *[c for c in part.df.columns if c.startswith("m")])
         rows = min(part.rows, prod(part.ends[v] for v in kept))
         df = df if known >= set(part.ends) else df.distinct()

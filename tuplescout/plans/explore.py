@@ -8,12 +8,13 @@ from functools import reduce
 from math import log
 from time import perf_counter
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tuplescout.plans.evaluate import Evaluator
 from tuplescout.plans.intent import IntentGraph
 from tuplescout.plans.lattice import Bounds, RelaxationLattice
+from tuplescout.session import stored
 from tuplescout.sources.graph import DataGraph
 
 
@@ -142,10 +143,17 @@ def _fetch(graph: DataGraph, evaluator: Evaluator, mask: int, k: int, held: dict
     return [tuple(r) for r in rows]
 
 
-def exhaustive_answers(graph: DataGraph, intent: IntentGraph, **options) -> DataFrame:
-    """Baseline: every pattern from scratch, without bounds or reuse; each answer with its best score.
+#: A pattern of more answers, by an estimate, is joined with the others' answers before its own are made.
+WIDE_ROWS = 5_000_000
+#: Answers of the wide pattern that one task makes, about; known answers of a row that are looked for in a list.
+TASK_ROWS, LISTED = 4_000_000, 64
 
-    Patterns that differ only in tests at answer variables are one relation with the tests' outcomes."""
+
+def exhaustive_answers(graph: DataGraph, intent: IntentGraph, digits: int | None = None, **options) -> DataFrame:
+    """Baseline: every pattern from scratch, without bounds or reuse; each answer with its best score, rounded to digits.
+
+    Patterns that differ only in tests at answer variables are one relation with the tests' outcomes. The widest relation's
+    answers (all pairs of a nation, say) are not shuffled: see `_beside`."""
     lattice, evaluator = RelaxationLattice(intent), Evaluator(graph, intent, reuse=False, **options)
     columns = [f"a{i}" for i in range(intent.arity)]
     ranked = sorted(lattice.patterns(), key=lambda m: (lattice.score(m), m))
@@ -155,15 +163,61 @@ def exhaustive_answers(graph: DataGraph, intent: IntentGraph, **options) -> Data
     for at, mask in enumerate(ranked):
         core, tests = evaluator.core(mask)
         groups.setdefault(core, []).append((at, tests))
+    marks = {core: {i: a for _, tests in members for i, a in tests.items()} for core, members in groups.items()}
+    halves = {core: h for core in groups if (h := evaluator.halves(core, marks[core])) is not None and h[0].joined(h[1]) > WIDE_ROWS}
+    wide = max(halves, key=lambda core: halves[core][0].joined(halves[core][1]), default=None)
+
+    def best_of(members: list[tuple[int, dict[int, int]]]) -> Column:
+        met = [F.when(reduce(lambda x, y: x & y, (F.col(f"m{i}") for i in tests), F.lit(True)), F.lit(at)).otherwise(F.lit(-1)) for at, tests in members]
+        return (F.greatest(*met) if len(met) > 1 else met[0]).alias("at")
+
     parts = []
     for core, members in groups.items():
-        rows = evaluator.bindings(core, {i: a for _, tests in members for i, a in tests.items()})
-        met = [F.when(reduce(lambda x, y: x & y, (F.col(f"m{i}") for i in tests), F.lit(True)), F.lit(at)).otherwise(F.lit(-1)) for at, tests in members]
-        parts.append(rows.select(*[F.col(f"v{i}").alias(f"a{i}") for i in range(intent.arity)], (F.greatest(*met) if len(met) > 1 else met[0]).alias("at")))
-    best = reduce(DataFrame.unionByName, parts).groupBy(*columns).agg(F.max("at").alias("at"))
-    of = lambda values: F.element_at(F.array(*map(F.lit, values)), F.col("at") + 1)
-    best = best.select(*columns, of([float(lattice.score(m)) for m in ranked]).alias("score"), of(ranked).cast("long").alias("mask"))
-    return graph.named(best, *columns, kinds=evaluator.answer_kinds())
+        if core != wide:
+            parts.append(evaluator.bindings(core, marks[core]).select(*[F.col(f"v{i}").alias(f"a{i}") for i in range(intent.arity)], best_of(members)))
+    best = reduce(DataFrame.unionByName, parts).groupBy(*columns).agg(F.max("at").alias("at")) if parts else graph.spark.createDataFrame([], ", ".join(f"{c} long" for c in columns) + ", at int")
+    kinds = evaluator.answer_kinds()
+    if wide is None:
+        out = graph.named(best, *columns, kinds=kinds)
+    else:
+        known, others = _beside(evaluator, best, halves[wide], best_of(groups[wide]), columns, kinds)
+        out = graph.named(known, *columns, kinds=kinds).unionByName(others)
+    of = lambda values: F.element_at(F.array(*values), F.col("at") + 1)
+    scores = [F.lit(float(lattice.score(m))) for m in ranked]
+    return out.select(*columns, of([F.round(s, digits) for s in scores] if digits is not None else scores).alias("score"), of([F.lit(m) for m in ranked]).cast("long").alias("mask"))
+
+
+def _beside(evaluator: Evaluator, best: DataFrame, halves: tuple, at: Column, columns: list[str], kinds: dict[str, str]) -> tuple[DataFrame, DataFrame]:
+    """(answers of the other patterns, with the better of both places; named answers of the wide pattern alone).
+
+    The wide pattern's answers are rows of a join of two relations, each one once. Those that others have are found from
+    the others' side. A row of the larger relation lists which of its answers these are, and the join leaves them out; rows
+    of longer lists are joined apart, and theirs are taken away by a join. So what is shuffled are the other answers."""
+    graph, (large, small) = evaluator.graph, halves
+    name = lambda v: f"v{v}"
+    shared = [name(v) for v in large.ends if v in small.ends]
+    own = [v for v in large.ends if v < evaluator.intent.arity]
+    added = next(v for v in small.ends if v < evaluator.intent.arity and v not in large.ends)
+    keys, new = [name(v) for v in own], [v for v in small.ends if v not in large.ends]
+    near = lambda df: F.broadcast(df) if small.broadcast else df
+    best, _ = stored(best, "answers")
+    rows = best.select(*[F.col(c).alias(name(c[1:])) for c in columns])
+    both = evaluator._differ(rows.join(large.df, keys).join(near(small.df), [*shared, name(added)]), new)
+    both, _ = stored(both.select(*[F.col(name(c[1:])).alias(c) for c in columns], at), "both")
+    known = best.unionByName(both.select(*best.columns)).groupBy(*columns).agg(F.max("at").alias("at"))
+    listed = both.groupBy(*[F.col(f"a{v}").alias(name(v)) for v in own]).agg(F.count(F.lit(1)).alias("n_have"), F.slice(F.collect_list(f"a{added}"), 1, LISTED).alias("have"))
+
+    def named(df: DataFrame, answers: list[int]) -> DataFrame:
+        return graph.named(df.select("*", *[F.col(name(v)).alias(f"a{v}") for v in answers]), *[f"a{v}" for v in answers], kinds=kinds)
+
+    tasks = max(1, large.joined(small) // TASK_ROWS)
+    left = named(large.df, own).join(listed, keys, "left").repartition(tasks, F.xxhash64(*keys))
+    right = near(named(small.df, [added]))
+    few = left.where(F.col("n_have").isNull() | (F.col("n_have") <= LISTED)).join(right, shared)
+    few = evaluator._differ(few, new).where(F.col("have").isNull() | ~F.array_contains("have", F.col(name(added))))
+    many = evaluator._differ(left.where(F.col("n_have") > LISTED).join(right, shared), new)
+    many = many.join(both.select(*[F.col(c).alias(name(c[1:])) for c in columns]), [name(c[1:]) for c in columns], "left_anti")
+    return known, few.select(*columns, at).unionByName(many.select(*columns, at))
 
 
 def exhaustive(graph: DataGraph, intent: IntentGraph, k: int = 20, keep_examples: bool = False, **options) -> Ranking:
