@@ -320,3 +320,16 @@ def test_wide_patterns_answers_are_not_shuffled(spark, monkeypatch, listed):
     assert sorted(map(tuple, found.collect())) == want and len({r[:2] for r in want}) == len(want) > 100
     cuts = found._jdf.queryExecution().optimizedPlan().toString()
     assert "have" in cuts and "Round" not in cuts
+
+
+def test_a_tuple_of_two_searches_is_discovered_once(monkeypatch):
+    from tuplescout.workloads import intents
+
+    asked, merged = [], []
+    monkeypatch.setattr(intents, "discovered", lambda graph, names, *more: (asked.append(tuple(names)), tuple(names))[1])
+    monkeypatch.setattr(intents, "merge_intents", lambda found, m, how: (merged.append(found), "both")[1])
+    monkeypatch.setattr(intents, "best_first", lambda graph, intent, k, **options: (intent, options))
+    known = {}
+    assert intents.search(None, [["a", "b"]], known=known) == (("a", "b"), {})
+    assert intents.search(None, [["a", "b"], ["c", "d"]], known=known) == ("both", {})
+    assert asked == [("a", "b"), ("c", "d")] and merged == [[("a", "b"), ("c", "d")]]
